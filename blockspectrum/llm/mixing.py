@@ -11,7 +11,7 @@ then each slice or range is finished in its own task. A source with a third of a
 as its size asks for.
 
 Nulls: a null text has no words, a null source is a source of its own (last in order), a null doc_id is hashed as
-the word null. Rows that agree in doc_id, source and size are interchangeable. Documents without words are taken
+the word null. Rows that agree in doc_id, source and size are taken alike. Documents without words are taken
 once as they cost nothing, unless their source's words are all 0, in which case nothing is taken from it.
 Empty tables give empty results. Other columns pass through; the operator's own names start with `m_`.
 """

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, packing, quality
+from . import lines, mixing, near, packing, quality
 from .common import materialize
 from .sql import ORACLE  # noqa: F401
 
@@ -28,12 +28,24 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return x.select("doc_id", *[F.col(f"q_{c}").alias(c) for c in counts])
 
 
+def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = lines.dedup_lines(_table(spark, sf_dir, "documents"))
+    return x.select("doc_id", F.col("l_n_lines").cast("long").alias("n_lines"), F.col("l_n_removed").cast("long").alias("n_removed"), F.sha2(F.coalesce("l_kept", F.lit("")), 256).alias("kept_sha256"))
+
+
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.digests(packing.pack(_table(spark, sf_dir, "documents")))
 
 
+def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = near.near_join(_table(spark, sf_dir, "documents"))
+    return x.select("doc_id", "class_id", "links", "class_size")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_mix_sources": op3_mix_sources,
     "op5_quality_rules": op5_quality_rules,
+    "op7_line_dedup": op7_line_dedup,
     "op8_best_fit_packing": op8_best_fit_packing,
+    "op10_ngram_jaccard_join": op10_ngram_jaccard_join,
 }

@@ -66,4 +66,17 @@ WITH q_in AS (SELECT *, row_number() OVER () AS rid FROM documents), {QUALITY_CT
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept FROM q_out
 """
 
-ORACLE: dict[str, str] = {"op3_mix_sources": OP3, "op5_quality_rules": OP5}
+OP7 = r"""
+WITH d AS (SELECT *, row_number() OVER () AS rid, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
+w AS (SELECT rid, doc_id, sha256(coalesce(text, '')) AS th, p, [ls[p], ls[p + 1], ls[p + 2]] AS win
+      FROM (SELECT *, unnest(range(1, len(ls) - 1)) AS p FROM d)),
+v AS (SELECT * FROM w WHERE len(list_filter(win, lambda x: regexp_matches(x, '[^\x20\x09-\x0D]'))) > 0),
+o AS (SELECT *, rank() OVER (PARTITION BY win ORDER BY doc_id NULLS LAST, th, p) AS k FROM v),
+g AS (SELECT rid, list_distinct(flatten(list([p, p + 1, p + 2]))) AS gone FROM o WHERE k > 1 GROUP BY rid),
+r AS (SELECT d.doc_id, d.text, ls, gone, CASE WHEN gone IS NULL THEN coalesce(text, '')
+             ELSE array_to_string(list_transform(list_filter(range(1, len(ls) + 1), lambda i: NOT list_contains(gone, i)), lambda i: ls[i]), chr(10)) END AS kept
+      FROM d LEFT JOIN g USING (rid))
+SELECT doc_id, len(ls) AS n_lines, coalesce(len(gone), 0) AS n_removed, sha256(kept) AS kept_sha256 FROM r
+"""
+
+ORACLE: dict[str, str] = {"op3_mix_sources": OP3, "op5_quality_rules": OP5, "op7_line_dedup": OP7}
