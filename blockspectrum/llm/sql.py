@@ -79,4 +79,10 @@ r AS (SELECT d.doc_id, d.text, ls, gone, CASE WHEN gone IS NULL THEN coalesce(te
 SELECT doc_id, len(ls) AS n_lines, coalesce(len(gone), 0) AS n_removed, sha256(kept) AS kept_sha256 FROM r
 """
 
-ORACLE: dict[str, str] = {"op3_mix_sources": OP3, "op5_quality_rules": OP5, "op7_line_dedup": OP7}
+OP2 = """
+SELECT doc_id, max(doc_id) OVER t AS keep_id, count(*) OVER t AS group_size, row_number() OVER (t ORDER BY doc_id DESC NULLS LAST) = 1 AS kept,
+       sha256(coalesce(text, '')) AS text_sha256
+FROM documents WINDOW t AS (PARTITION BY coalesce(text, ''))
+"""
+
+ORACLE: dict[str, str] = {"op2_exact_dedup": OP2, "op3_mix_sources": OP3, "op5_quality_rules": OP5, "op7_line_dedup": OP7}
