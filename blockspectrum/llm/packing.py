@@ -6,7 +6,7 @@ space is the least that holds it. When a piece fits nowhere and no bin is left t
 task's memory is bounded by its open bins and one batch, nothing is shuffled, and a task that is run anew packs alike.
 
 Tokenizing goes by units: a text is cut before each lone space (one that stands between two characters that are not
-white space), where the pre-tokenizer always starts a new token. Each unit that a task has not met is tokenized once by
+white space), where the pre-tokenizer always starts a new token. Each unit that a worker has not met is tokenized once by
 the library and then looked up by its 64-bit hash; the rest is array work.
 
 Nulls: a null text is empty and gives one piece that holds the end id alone. A null doc_id passes through. Repeated
@@ -28,8 +28,8 @@ from .common import bytes_of, pieces, span_hash
 
 VOCABULARY = "byte_bpe_50k.json"
 OPEN_BINS = 256
-#: Units kept by a task before it starts afresh; bounds its memory.
-KEPT_UNITS = 400_000
+#: Units kept by a worker before it starts afresh; bounds its memory.
+KEPT_UNITS = 1_000_000
 LEADS = np.array([0xC2, 0xE1, 0xE2, 0xE3], np.uint8)
 
 
@@ -54,13 +54,41 @@ def unit_starts(buf: np.ndarray, off: np.ndarray) -> np.ndarray:
     return np.flatnonzero(mark)
 
 
+def ranks_of(vocabulary: dict) -> dict[bytes, int]:
+    """Rank of each byte string of a byte-level vocabulary whose ids follow its merges."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    letter = {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(b for b in range(256) if b not in plain)}
+    back = {c: b for b, c in letter.items()}
+    model = vocabulary["model"]
+    for i, pair in enumerate(model["merges"]):
+        assert model["vocab"]["".join(pair if isinstance(pair, list) else pair.split(" "))] == 256 + i, "ids don't follow merges"
+    special = {t["content"] for t in vocabulary["added_tokens"]}
+    return {bytes(back[c] for c in t): i for t, i in model["vocab"].items() if t not in special}
+
+
 class Encoder:
-    """Token ids of whole texts; remembers units."""
+    """Token ids of whole texts; remembers units.
+
+    New units that begin with a space are tokenized in one run, since their own spaces keep them apart; the lengths of the
+    tokens tell where each ends. A text's first unit, and one with a special token's name in it, is tokenized by itself.
+    The run uses a second library over the same vocabulary, several times as fast; tests hold it to the first.
+    """
 
     def __init__(self, path: str, kept: int = KEPT_UNITS):
+        import json
+
+        import tiktoken
+        from blockspectrum._tokenizer_assets import PATTERN
         from tokenizers import Tokenizer
 
         self.tokenizer, self.kept = Tokenizer.from_file(path), kept
+        with open(path) as f:
+            vocabulary = json.load(f)
+        ranks = ranks_of(vocabulary)
+        self.special = [t["content"].encode() for t in vocabulary["added_tokens"]]
+        self.run = tiktoken.Encoding("units", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+        self.bytes = np.zeros(max(ranks.values()) + 1, np.int64)
+        self.bytes[list(ranks.values())] = [len(k) for k in ranks]
         self.clear()
 
     def clear(self) -> None:
@@ -68,6 +96,43 @@ class Encoder:
         self.ids, self.used = np.zeros(1 << 16, np.uint32), 0
         self.first, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64)
 
+    def _alone(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        got = [e.ids for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+        return np.array([x for g in got for x in g], np.uint32), np.fromiter(map(len, got), np.int64, len(got))
+
+    def _keep(self, flat: np.ndarray, count: np.ndarray) -> np.ndarray:
+        """Slots of new units."""
+        while self.used + len(flat) > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
+        self.ids[self.used : self.used + len(flat)] = flat
+        slots = len(self.first) + np.arange(len(count))
+        self.first = np.concatenate([self.first, self.used + np.cumsum(count) - count])
+        self.count = np.concatenate([self.count, count])
+        self.used += len(flat)
+        return slots
+
+    def _learn(self, buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        slots = np.zeros(len(start), np.int64)
+        spaced = buf[start] == 0x20
+        spaced[spaced] = (end - start)[spaced] > 1
+        size = (end - start)[spaced]
+        upto = np.cumsum(size)
+        joined = buf[np.repeat(start[spaced] - upto + size, size) + np.arange(upto[-1] if len(upto) else 0)].tobytes()
+        if any(s in joined for s in self.special):
+            raw = buf.tobytes()
+            spaced &= ~np.array([any(s in raw[a:b] for s in self.special) for a, b in zip(start, end)])
+            size = (end - start)[spaced]
+            upto = np.cumsum(size)
+            joined = b"".join(raw[a:b] for a, b in zip(start[spaced], end[spaced]))
+        if len(size):
+            flat = np.array(self.run(joined.decode()), np.uint32)
+            ends = np.searchsorted(np.cumsum(self.bytes[flat]), upto) + 1
+            slots[spaced] = self._keep(flat, np.diff(ends, prepend=0))
+        rest = np.flatnonzero(~spaced)
+        if len(rest):
+            slots[rest] = self._keep(*self._alone([buf[start[k] : end[k]].tobytes().decode() for k in rest]))
+        return slots
+
     def encode(self, buf: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All ids, and each text's start among them (one more at the end)."""
         start = unit_starts(buf, off)
@@ -79,20 +144,7 @@ class Encoder:
         slots = np.array([get(k, -1) for k in keys], np.int64)
         new = np.flatnonzero(slots < 0)
         if len(new):
-            raw = buf.tobytes()
-            text = [raw[a:b].decode() for a, b in zip(start[at[new]].tolist(), end[at[new]].tolist())]
-            got = []
-            for i in range(0, len(text), 20_000):
-                got += [e.ids for e in self.tokenizer.encode_batch(text[i : i + 20_000], add_special_tokens=False)]
-            count = np.fromiter(map(len, got), np.int64, len(got))
-            flat = np.fromiter((x for g in got for x in g), np.uint32, int(count.sum()))
-            while self.used + len(flat) > len(self.ids):
-                self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
-            self.ids[self.used : self.used + len(flat)] = flat
-            slots[new] = len(self.first) + np.arange(len(new))
-            self.first = np.concatenate([self.first, self.used + np.cumsum(count) - count])
-            self.count = np.concatenate([self.count, count])
-            self.used += len(flat)
+            slots[new] = self._learn(buf, start[at[new]], end[at[new]])
             self.slot.update(zip(uniq[new].tolist(), slots[new].tolist()))
         unit = slots[inv]
         count = self.count[unit]
@@ -101,6 +153,16 @@ class Encoder:
         return ids, upto[np.searchsorted(start, off)]
 
 
+_ENCODERS: dict[str, Encoder] = {}
+
+
+def encoder_of(path: str) -> Encoder:
+    """One encoder for each Python worker: what a task has learnt about units serves the next."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = Encoder(path)
+    return _ENCODERS[path]
+
+
 class OpenBins:
     """Online best fit over a fixed number of open bins."""
 
@@ -153,7 +215,7 @@ def pack(docs: DataFrame, vocabulary: str | None = None, size: int = 2048, open_
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        encoder, bins, base = Encoder(vocabulary), OpenBins(size, open_bins), TaskContext.get().partitionId() << 40
+        encoder, bins, base = encoder_of(vocabulary), OpenBins(size, open_bins), TaskContext.get().partitionId() << 40
         for batch in batches:
             for i, j in pieces(batch.column(1)):
                 buf, off = bytes_of(batch.column(1).slice(i, j - i))

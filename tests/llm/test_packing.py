@@ -20,6 +20,16 @@ def test_unit_ids_equal_whole_text_ids():
         assert ids[a:b].tolist() == plain.encode(t or "", add_special_tokens=False).ids, t
 
 
+def test_tables_equal_library_ids():
+    import pyarrow.parquet as pq
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    texts = pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["text"])["text"].combine_chunks()
+    ids, at = Encoder(path, kept=20_000).encode(*bytes_of(texts))
+    want = Tokenizer.from_file(path).encode_batch(texts.to_pylist(), add_special_tokens=False)
+    assert ids.tolist() == [x for e in want for x in e.ids] and np.diff(at).tolist() == [len(e.ids) for e in want]
+
+
 def test_units_start_at_every_text():
     buf, off = bytes_of(pa.array(["", "a b", None, "", "c  d"]))
     assert unit_starts(buf, off).tolist() == [0, 1, 3]
