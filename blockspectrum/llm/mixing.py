@@ -47,7 +47,9 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, percent: int =
     every = Window.orderBy("ratio").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     x = x.withColumn("budget", F.sum("m_source_size").over(every) * percent / 100.0)
     x = x.withColumn("try", (F.col("budget") - F.coalesce(F.sum("top").over(before), F.lit(0.0))) / F.sum("w").over(after))
-    x = x.withColumn("level", F.min(F.when(F.col("try") <= F.col("ratio"), F.col("try"))).over(every))
+    # the level is what remains where, from the lowest cap on, the remaining sources first stay below theirs
+    x = x.withColumn("n", F.row_number().over(fill))
+    x = x.withColumn("level", F.min(F.when(F.col("try") <= F.col("ratio"), F.struct("n", "try"))).over(every)["try"])
     return x.withColumn("m_target", F.when(F.col("level").isNull(), F.col("top")).otherwise(F.least("top", F.col("w") * F.col("level")))).select("m_source", "m_source_size", "m_docs", "m_target")
 
 

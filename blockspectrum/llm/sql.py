@@ -14,7 +14,7 @@ r AS (SELECT *, CAST([3, 1, 2][1 + (row_number() OVER (ORDER BY source NULLS LAS
 f AS (SELECT *, sum(source_size) OVER () * 150 / 100.0 AS budget,
              coalesce(sum(top) OVER (ORDER BY top / w, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS below,
              sum(w) OVER (ORDER BY top / w, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS wsum FROM r),
-l AS (SELECT *, min(CASE WHEN (budget - below) / wsum <= top / w THEN (budget - below) / wsum END) OVER () AS level FROM f),
+l AS (SELECT *, first_value(CASE WHEN (budget - below) / wsum <= top / w THEN (budget - below) / wsum END IGNORE NULLS) OVER (ORDER BY top / w, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS level FROM f),
 t AS (SELECT source, source_size, CASE WHEN level IS NULL THEN top ELSE least(top, w * level) END AS target FROM l),
 b AS (SELECT sum(target) AS budget FROM t),
 c AS (SELECT d.doc_id, d.source, d.id, d.size, d.place, t.source_size, t.target, e.epoch,
