@@ -1,10 +1,15 @@
-"""A training-data pipeline over `documents`: each stage is one of the text operators."""
+"""A training-data pipeline over `documents`: each stage is one of the text operators.
+
+Every stage takes what its predecessor kept, as a table, and returns rows with the columns of documents; the last returns
+packed pieces. Nulls, empty texts, repeated rows and empty tables are treated as each operator's docstring says; columns
+beside those of documents pass through all stages but the last.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from blockspectrum.llm import mixing, packing, quality
+from blockspectrum.llm import lines, mixing, near, packing, quality
 from blockspectrum.llm.common import materialize
 
 
@@ -13,6 +18,16 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return quality.keep_good(docs)
 
 
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, without the passages that repeat an earlier one."""
+    return lines.without_repeats(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near copies."""
+    return near.one_of_each(docs)
+
+
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix of sources takes them."""
     return mixing.mixed(docs)
@@ -23,9 +38,9 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return packing.digests(packing.pack(docs))
 
 
-STAGES = [("quality rules", quality_rules), ("mixing", mix), ("packing", pack)]
+STAGES = [("quality rules", quality_rules), ("line dedup", line_dedup), ("n-gram Jaccard join", near_duplicates), ("mixing", mix), ("packing", pack)]
 
-#: The last stage tokenizes, which SQL cannot express.
+#: Near copies by signatures and tokenizing are beyond SQL; tests hold each stage to a brute-force version.
 ORACLE_SQL = None
 
 
