@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact, lines, mixing, near, packing, quality, toxicity
+from . import exact, lines, lm, mixing, near, packing, quality, toxicity
 from .common import materialize
 from .sql import ORACLE  # noqa: F401
 
@@ -16,6 +16,12 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = lm.backoff_scores(_table(spark, sf_dir, "documents"))
+    mean = F.when(F.col("n_tokens") > 0, F.round(F.col("log_score") / F.col("n_tokens"), 6) + 0.0)
+    return x.select("doc_id", "n_tokens", "n_backed_off", (F.round("log_score", 4) + 0.0).alias("log_score"), mean.alias("mean_log_score"))
+
+
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact.find_copies(_table(spark, sf_dir, "documents"))
 
@@ -54,6 +60,7 @@ def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_lm_scoring": op1_lm_scoring,
     "op2_exact_dedup": op2_exact_dedup,
     "op3_mix_sources": op3_mix_sources,
     "op5_quality_rules": op5_quality_rules,

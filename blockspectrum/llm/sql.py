@@ -85,4 +85,28 @@ SELECT doc_id, max(doc_id) OVER t AS keep_id, count(*) OVER t AS group_size, row
 FROM documents WINDOW t AS (PARTITION BY coalesce(text, ''))
 """
 
-ORACLE: dict[str, str] = {"op2_exact_dedup": OP2, "op3_mix_sources": OP3, "op5_quality_rules": OP5, "op7_line_dedup": OP7}
+OP1 = rf"""
+WITH d AS (SELECT doc_id, row_number() OVER () AS rid, {WORDS} AS ws FROM documents),
+t AS (SELECT rid, i, ws[i] AS w, CASE WHEN i > 1 THEN ws[i - 1] END AS p, CASE WHEN i > 2 THEN ws[i - 2] END AS q
+      FROM (SELECT rid, ws, unnest(range(1, len(ws) + 1)) AS i FROM d)),
+n0 AS (SELECT count(*) AS n FROM t), o0 AS (SELECT rid, count(*) AS n FROM t GROUP BY rid),
+n1 AS (SELECT w, count(*) AS n FROM t GROUP BY w), o1 AS (SELECT rid, w, count(*) AS n FROM t GROUP BY ALL),
+n2 AS (SELECT p, w, count(*) AS n FROM t WHERE i > 1 GROUP BY ALL), o2 AS (SELECT rid, p, w, count(*) AS n FROM t WHERE i > 1 GROUP BY ALL),
+n3 AS (SELECT q, p, w, count(*) AS n FROM t WHERE i > 2 GROUP BY ALL), o3 AS (SELECT rid, q, p, w, count(*) AS n FROM t WHERE i > 2 GROUP BY ALL),
+c AS (
+  SELECT t.rid, t.i, n0.n - o0.n AS c0, n1.n - o1.n AS c1, n2.n - o2.n AS c2, n3.n - o3.n AS c3, np.n - op.n AS ctx1, nq.n - oq.n AS ctx2
+  FROM t CROSS JOIN n0 JOIN o0 USING (rid) JOIN n1 ON n1.w = t.w JOIN o1 ON o1.rid = t.rid AND o1.w = t.w
+  LEFT JOIN n2 ON n2.p = t.p AND n2.w = t.w LEFT JOIN o2 ON o2.rid = t.rid AND o2.p = t.p AND o2.w = t.w
+  LEFT JOIN n3 ON n3.q = t.q AND n3.p = t.p AND n3.w = t.w LEFT JOIN o3 ON o3.rid = t.rid AND o3.q = t.q AND o3.p = t.p AND o3.w = t.w
+  LEFT JOIN n1 np ON np.w = t.p LEFT JOIN o1 op ON op.rid = t.rid AND op.w = t.p
+  LEFT JOIN n2 nq ON nq.p = t.q AND nq.w = t.p LEFT JOIN o2 oq ON oq.rid = t.rid AND oq.p = t.q AND oq.w = t.p),
+s AS (
+  SELECT rid, CASE WHEN i > 2 AND c3 > 0 THEN 0 WHEN i > 1 AND c2 > 0 THEN least(i, 3) - 2 WHEN c1 > 0 THEN least(i, 3) - 1 ELSE least(i, 3) END AS steps,
+         CASE WHEN i > 2 AND c3 > 0 THEN ln(c3 / ctx2) WHEN i > 1 AND c2 > 0 THEN ln(c2 / ctx1) WHEN c1 > 0 THEN ln(c1 / c0) ELSE -ln(greatest(c0, 1)) END AS l FROM c),
+r AS (SELECT rid, sum(l + steps * ln(0.4)) AS score, count(*) FILTER (WHERE steps > 0) AS backed FROM s GROUP BY rid)
+SELECT doc_id, len(ws) AS n_tokens, coalesce(backed, 0) AS n_backed_off, round(coalesce(score, 0.0), 4) + 0.0 AS log_score,
+       CASE WHEN len(ws) > 0 THEN round(score / len(ws), 6) + 0.0 END AS mean_log_score
+FROM d LEFT JOIN r USING (rid)
+"""
+
+ORACLE: dict[str, str] = {"op1_lm_scoring": OP1, "op2_exact_dedup": OP2, "op3_mix_sources": OP3, "op5_quality_rules": OP5, "op7_line_dedup": OP7}
