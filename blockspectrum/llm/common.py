@@ -46,8 +46,12 @@ def checked_broadcast(df: DataFrame, most_rows: int = 100_000) -> DataFrame:
 
 
 def plan_bytes(df: DataFrame) -> int:
-    """The optimizer's estimate of the input's bytes: only sizes partition counts, never decides about rows."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """The optimizer's estimate of the input's bytes, or a count where it has none: only sizes partitions, never decides about rows."""
+    known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if known < 1 << 60:
+        return known
+    wide = [F.octet_length(c) for c, kind in df.dtypes if kind in ("string", "binary")]
+    return int(df.agg(F.coalesce(F.sum(sum((F.coalesce(x, F.lit(0)) for x in wide), F.lit(8 * len(df.columns)).cast("long"))), F.lit(0))).first()[0])
 
 
 def partitions_for(df: DataFrame, bytes_each: int, least: int = 8, most: int = 1 << 20) -> int:
