@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact, lines, lm, mixing, near, packing, quality, toxicity
+from . import exact, lines, lm, mixing, near, packing, quality, secrets, toxicity
 from .common import materialize
 from .sql import ORACLE  # noqa: F401
 
@@ -38,6 +38,10 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return x.select("doc_id", *[F.col(f"q_{c}").alias(c) for c in counts])
 
 
+def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.report(secrets.find_secrets(_table(spark, sf_dir, "documents")))
+
+
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = lines.dedup_lines(_table(spark, sf_dir, "documents"))
     return x.select("doc_id", F.col("l_n_lines").cast("long").alias("n_lines"), F.col("l_n_removed").cast("long").alias("n_removed"), F.sha2(F.coalesce("l_kept", F.lit("")), 256).alias("kept_sha256"))
@@ -64,6 +68,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_exact_dedup": op2_exact_dedup,
     "op3_mix_sources": op3_mix_sources,
     "op5_quality_rules": op5_quality_rules,
+    "op6_secret_scan": op6_secret_scan,
     "op7_line_dedup": op7_line_dedup,
     "op8_best_fit_packing": op8_best_fit_packing,
     "op9_toxicity": op9_toxicity,
