@@ -26,7 +26,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from .common import bytes_of, materialize, mix, partitions_for, pieces, span_hash, text_of, word_spans
 from .components import connected
@@ -86,10 +85,10 @@ def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             small = low[:, ::2].astype(np.uint8)
             yield pa.RecordBatch.from_arrays(
                 [
-                    batch.column(0).slice(i, j - i), pa.array([set_key(s) for s in sets], pa.binary()), pa.array(size),
+                    batch.column(0).slice(i, j - i), batch.column(2).slice(i, j - i), pa.array([set_key(s) for s in sets], pa.binary()), pa.array(size),
                     pa.array([r.tobytes() for r in low.astype(">u4")], pa.binary()), pa.array([r.tobytes() for r in small], pa.binary()),
                 ],
-                ["doc_id", "set_key", "n_shingles", "minima", "small"],
+                ["doc_id", "text_hash", "set_key", "n_shingles", "minima", "small"],
             )
 
 
@@ -231,9 +230,8 @@ def _shingles(width: int):
             for i, j in pieces(texts):
                 sets = shingle_sets(*bytes_of(texts.slice(i, j - i)), width)
                 cols = {n: batch.column(k).slice(i, j - i) for k, n in enumerate(batch.schema.names) if n != "text"}
-                ok = pa.array([set_key(s) == k for s, k in zip(sets, cols["set_key"].to_pylist())], pa.bool_())
                 cols["shingles"] = pa.array([s.tobytes() for s in sets], pa.binary())
-                yield pa.RecordBatch.from_pydict(cols).filter(ok)
+                yield pa.RecordBatch.from_pydict(cols)
 
     return run
 
@@ -243,12 +241,13 @@ BLOCK_SETS, BLOCK_SHINGLES = 4096, 3_000_000
 
 
 def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float = RECALL) -> tuple[DataFrame, DataFrame]:
-    """(members, classes). members: one row for each row of docs (doc_id, set_key, n_shingles). classes: (set_key, root, links) for each set that is near another."""
-    rows = docs.select("doc_id", text_of().alias("text"))
+    """(members, classes). members: one row for each row of docs (doc_id, text_hash, set_key). classes: (set_key, root, links) for each set that is near another."""
+    rows = docs.select("doc_id", text_of().alias("text"), F.xxhash64(text_of()).alias("text_hash"))
     kind = rows.schema["doc_id"].dataType.simpleString()
-    signed = materialize(rows.mapInArrow(signatures, f"doc_id {kind}, set_key binary, n_shingles long, minima binary, small binary"))
-    members = signed.select("doc_id", "set_key", "n_shingles")
-    sets = signed.filter("n_shingles > 0").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("n_shingles"), F.first("minima").alias("minima"), F.first("small").alias("small"))
+    signed = materialize(rows.mapInArrow(signatures, f"doc_id {kind}, text_hash long, set_key binary, n_shingles long, minima binary, small binary"))
+    members = signed.select("doc_id", "text_hash", "set_key")
+    full = signed.filter("n_shingles > 0")
+    sets = full.groupBy("set_key").agg(F.first("minima").alias("minima"), F.first("small").alias("small"))
     stop = stop_depth(recall, near[0] / near[1])
     shards = partitions_for(signed, 2 << 20, least=1)
     trees = sets.select("set_key", "small", "minima", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree"))
@@ -256,8 +255,8 @@ def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float =
     trees = trees.withColumn("shard", F.col("tree") * shards + F.pmod(F.xxhash64(F.expr(f"substring(prefix, 1, {4 * stop})")), F.lit(shards)).cast("int"))
     edges = trees.select("shard", "set_key", "prefix", "small").groupBy("shard").applyInArrow(_forest(stop), "u binary, v binary")
     comps = connected(edges)
-    reps = signed.filter("n_shingles > 0").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("n"))
-    parts = materialize(comps.join(reps, comps.node == reps.set_key).select("set_key", "rep", "n", F.col("root").alias("comp")))
+    reps = full.groupBy("set_key").agg(F.min(F.struct("doc_id", "text_hash")).alias("rep"), F.max("n_shingles").alias("n"))
+    parts = materialize(comps.join(reps, comps.node == reps.set_key).select("set_key", F.col("rep.doc_id").alias("r_id"), F.col("rep.text_hash").alias("r_hash"), "n", F.col("root").alias("comp")))
     load = parts.groupBy(F.col("comp").alias("c")).agg(F.count("*").alias("c_sets"), F.sum("n").alias("c_shingles"))
     load = load.select("c", F.greatest(F.ceil(F.col("c_sets") / BLOCK_SETS), F.ceil(F.col("c_shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     total = parts.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
@@ -269,11 +268,10 @@ def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float =
     low, high = F.least("block", "with"), F.greatest("block", "with")
     dealt = dealt.withColumn("side", F.when(F.col("block") > F.col("with"), 1).otherwise(0))
     dealt = dealt.withColumn("tile", F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("comp"), F.lit(bundles)).cast("string")).otherwise(F.concat_ws(":", F.hex("comp"), low, high)))
-    named = rows.withColumnRenamed("doc_id", "d_id")
-    texts = named.join(parts.select("set_key", "rep"), F.col("d_id").eqNullSafe(F.col("rep"))).select("set_key", "text")
-    bags = texts.mapInArrow(_shingles(WIDTH), "set_key binary, shingles binary")
-    tiles = dealt.select("tile", "comp", "side", F.col("set_key")).join(bags, "set_key")
-    found = materialize(tiles.groupBy("tile").applyInArrow(_verify(near), "u binary, v binary, links long"))
+    # one text for each set; the plan is the same at every size, since what is joined grows with the input
+    texts = rows.join(dealt.select("tile", "comp", "side", "set_key", "r_id", "r_hash").hint("merge"), F.col("doc_id").eqNullSafe(F.col("r_id")) & (F.col("text_hash") == F.col("r_hash")))
+    bags = texts.select("tile", "comp", "side", "set_key", "text").mapInArrow(_shingles(WIDTH), "tile string, comp binary, side int, set_key binary, shingles binary")
+    found = materialize(bags.groupBy("tile").applyInArrow(_verify(near), "u binary, v binary, links long"))
     links = found.groupBy(F.col("u").alias("set_key")).agg(F.sum("links").alias("links"))
     roots = connected(found.select("u", "v"))
     classes = materialize(links.join(roots, links.set_key == roots.node).select("set_key", "root", "links"))
@@ -281,36 +279,27 @@ def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float =
 
 
 def near_join(docs: DataFrame, **how) -> DataFrame:
-    """One row for each row of docs: doc_id, class_id (least doc_id of its class), links (different sets near its own), class_size, class_key and set_key."""
+    """One row for each row of docs: doc_id, class_id (least doc_id of its class), links (different sets near its own), class_size, class_key, set_key and text_hash."""
     members, classes = near_classes(docs, **how)
     classes = classes.withColumnRenamed("set_key", "c_key")
     x = members.join(classes, members.set_key == classes.c_key, "left")
-    x = x.select("doc_id", "set_key", F.coalesce("root", "set_key").alias("class_key"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
+    x = x.select("doc_id", "text_hash", "set_key", F.coalesce("root", "set_key").alias("class_key"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
     first = x.groupBy(F.col("class_key").alias("f_key")).agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size"))
-    return x.join(first, x.class_key == first.f_key).select("doc_id", "class_id", "links", "class_size", "class_key", "set_key")
-
-
-def _keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        texts = batch.column(batch.schema.get_field_index("text"))
-        keys = [set_key(s) for i, j in pieces(texts) for s in shingle_sets(*bytes_of(texts.slice(i, j - i)))]
-        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(keys, pa.binary())], [*batch.schema.names, "n_key"])
+    return x.join(first, x.class_key == first.f_key).select("doc_id", "class_id", "links", "class_size", "class_key", "set_key", "text_hash")
 
 
 def one_of_each(docs: DataFrame, **how) -> DataFrame:
     """docs without the near copies: of each class the row with the least doc_id (nulls last) stays, as it is."""
     x = near_join(docs.select("doc_id", "text"), **how)
-    here = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("set_key"))
+    here = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("text_hash"))
     best = x.groupBy(F.col("class_key").alias("b_key")).agg(F.min(here).alias("best"))
-    x = materialize(x.join(best, x.class_key == best.b_key).select("doc_id", "set_key", (here == F.col("best")).alias("stays")))
-    ids = materialize(x.groupBy(F.col("doc_id").alias("g_id")).agg(F.count("*").alias("g_n"), F.sum(F.col("stays").cast("int")).alias("g_stays")).filter("g_n > 1 OR g_stays = 0"))
-    kept = docs.join(ids, docs.doc_id.eqNullSafe(ids.g_id), "left_anti")
-    # rows that share a doc_id (repeated rows, or an id used twice) are told apart by their texts
-    shared = ids.filter("g_n > 1 AND g_stays > 0")
-    if shared.isEmpty():
-        return kept
-    wide = docs.join(shared, docs.doc_id.eqNullSafe(F.col("g_id"))).select(*docs.columns)
-    wide = wide.mapInArrow(_keyed, T.StructType([*docs.schema.fields, T.StructField("n_key", T.BinaryType())]))
-    stays = x.filter("stays").select(F.col("doc_id").alias("w_id"), F.col("set_key").alias("w_key")).distinct()
-    own = wide.join(stays, wide.doc_id.eqNullSafe(stays.w_id) & (wide.n_key == stays.w_key)).dropDuplicates(["w_id", "w_key"])
-    return kept.unionByName(own.select(*docs.columns))
+    x = x.join(best, x.class_key == best.b_key).select(F.col("doc_id").alias("g_id"), F.col("text_hash").alias("g_hash"), (here == F.col("best")).alias("stays"))
+    x = materialize(x.groupBy("g_id", "g_hash", "stays").agg(F.count("*").alias("g_n")))
+    own = docs.withColumn("o_hash", F.xxhash64(text_of()))
+    same = F.col("doc_id").eqNullSafe(F.col("g_id")) & (F.col("o_hash") == F.col("g_hash"))
+    repeated = x.filter("stays AND g_n > 1")
+    if repeated.isEmpty():
+        return own.join(x.filter("NOT stays").hint("merge"), same, "left_anti").select(*docs.columns)
+    # of rows repeated whole one stays
+    once = own.join(repeated, same).dropDuplicates(["g_id", "g_hash"]).select(*docs.columns)
+    return own.join(x.filter("NOT stays OR g_n > 1").hint("merge"), same, "left_anti").select(*docs.columns).unionByName(once)
