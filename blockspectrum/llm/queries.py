@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact, lines, lm, mixing, near, packing, quality, secrets, toxicity
+from . import exact, lines, lm, mixing, near, packing, quality, secrets, suffix, toxicity
 from .common import materialize
 from .sql import ORACLE  # noqa: F401
 
@@ -31,6 +31,10 @@ def op3_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return x.select("doc_id", F.col("m_size").alias("size"), F.col("m_source_size").alias("source_size"), F.col("m_target").alias("target"), (F.col("m_copies") * F.col("m_size")).alias("taken"))
 
 
+def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix.report(suffix.without_repeats(_table(spark, sf_dir, "documents")))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = quality.measure(_table(spark, sf_dir, "documents")).drop("text")
     x = quality.judge(materialize(x))
@@ -67,6 +71,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_lm_scoring": op1_lm_scoring,
     "op2_exact_dedup": op2_exact_dedup,
     "op3_mix_sources": op3_mix_sources,
+    "op4_suffix_dedup": op4_suffix_dedup,
     "op5_quality_rules": op5_quality_rules,
     "op6_secret_scan": op6_secret_scan,
     "op7_line_dedup": op7_line_dedup,
