@@ -64,14 +64,18 @@ class Ridge:
         return _with_one(a) @ self.w
 
 
-class Softmax:
-    """Multinomial logistic regression, or with `hidden` units a perceptron; full-batch Adam, a job an epoch."""
+class SoftmaxBank:
+    """Several multinomial logistic regressions (with `hidden` units: perceptrons), one for each slice of the features.
 
-    def __init__(self, features: int, classes: int, hidden: int = 0, rate: float = 0.05, penalty: float = 1e-4, seed: int = 3):
+    All learn in the same job: one full-batch Adam step of every model an epoch.
+    """
+
+    def __init__(self, models: int, features: int, classes: int, hidden: int = 0, rate: float = 0.05, penalty: float = 1e-4, seed: int = 3):
         rng = np.random.default_rng(seed)
         sizes = [features, *([hidden] if hidden else []), classes]
-        self.w = [rng.normal(0, np.sqrt(1 / a) if hidden else 0, (a + 1, b)) for a, b in zip(sizes[:-1], sizes[1:])]
-        self.rate, self.penalty, self.losses = rate, penalty, []
+        first = [rng.normal(0, np.sqrt(1 / a) if hidden else 0, (a + 1, b)) for a, b in zip(sizes[:-1], sizes[1:])]
+        self.w = [[m.copy() for m in first] for _ in range(models)]  # all start alike
+        self.features, self.rate, self.penalty, self.losses = features, rate, penalty, []
 
     @staticmethod
     def forward(w: list[np.ndarray], a: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
@@ -79,54 +83,63 @@ class Softmax:
         for k, m in enumerate(w):
             z = _with_one(layers[-1]) @ m
             layers.append(np.maximum(z, 0) if k < len(w) - 1 else z)
-        z = layers[-1] - layers[-1].max(axis=1, keepdims=True)
-        e = np.exp(z)
+        e = np.exp(layers[-1] - layers[-1].max(axis=1, keepdims=True))
         return layers, e / e.sum(axis=1, keepdims=True)
 
-    def fit(self, df: DataFrame, x: str, y: str, epochs: int) -> Softmax:
-        shapes = [m.shape for m in self.w]
-        size = sum(a * b for a, b in shapes) + 2
-        m1, m2 = np.zeros(size - 2), np.zeros(size - 2)
+    @staticmethod
+    def gradient(w: list[np.ndarray], a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Gradient, summed loss and number of rows."""
+        layers, p = SoftmaxBank.forward(w, a)
+        at = np.arange(len(b))
+        loss = -np.log(np.maximum(p[at, b], 1e-12)).sum()
+        g = p.copy()
+        g[at, b] -= 1
+        grads = []
+        for k in range(len(w) - 1, -1, -1):
+            grads.append(_with_one(layers[k]).T @ g)
+            if k:
+                g = (g @ w[k][:-1].T) * (layers[k] > 0)
+        return np.concatenate([*[m.ravel() for m in grads[::-1]], [loss, len(b)]])
+
+    def fit(self, df: DataFrame, x: str, y: str, epochs: int) -> SoftmaxBank:
+        shapes = [m.shape for m in self.w[0]]
+        size, models, n_in = sum(a * b for a, b in shapes), len(self.w), self.features
+        m1, m2 = np.zeros((models, size)), np.zeros((models, size))
         for t in range(1, epochs + 1):
-            w = [m.copy() for m in self.w]
-            forward = Softmax.forward
-
-            def f(a: np.ndarray, b: np.ndarray, w=w, forward=forward) -> np.ndarray:
-                layers, p = forward(w, a)
-                b = b.astype(int)
-                loss = -np.log(np.maximum(p[np.arange(len(b)), b], 1e-12)).sum()
-                g = p.copy()
-                g[np.arange(len(b)), b] -= 1
-                grads = []
-                for k in range(len(w) - 1, -1, -1):
-                    grads.append(_with_one(layers[k]).T @ g)
-                    if k:
-                        g = (g @ w[k][:-1].T) * (layers[k] > 0)
-                return np.concatenate([*[m.ravel() for m in grads[::-1]], [loss, len(b)]])
-
-            s = sums(df, x, y, f, (size,))
-            n = max(1.0, s[-1])
-            self.losses.append(s[-2] / n)
-            g = s[:-2] / n + self.penalty * np.concatenate([m.ravel() for m in self.w])
+            w, gradient = self.w, SoftmaxBank.gradient
+
+            def f(a: np.ndarray, b: np.ndarray, w=w, gradient=gradient) -> np.ndarray:
+                return np.stack([gradient(own, a[:, r * n_in : (r + 1) * n_in], b.astype(int)) for r, own in enumerate(w)])
+
+            s = sums(df, x, y, f, (models, size + 2))
+            n = max(1.0, s[0, -1])
+            self.losses.append(s[:, -2] / n)
+            g = s[:, :-2] / n + self.penalty * np.stack([np.concatenate([m.ravel() for m in own]) for own in self.w])
             m1, m2 = 0.9 * m1 + 0.1 * g, 0.999 * m2 + 0.001 * g * g
             step = self.rate * (m1 / (1 - 0.9**t)) / (np.sqrt(m2 / (1 - 0.999**t)) + 1e-8)
-            at = 0
-            for k, (a, b) in enumerate(shapes):
-                self.w[k] = self.w[k] - step[at : at + a * b].reshape(a, b)
-                at += a * b
+            new = []
+            for r, own in enumerate(self.w):
+                at, layers = 0, []
+                for m in own:
+                    layers.append(m - step[r, at : at + m.size].reshape(m.shape))
+                    at += m.size
+                new.append(layers)
+            self.w = new
         return self
 
-    def score(self, df: DataFrame, x: str, y: str) -> tuple[float, float]:
-        """Mean loss and accuracy."""
-        w, forward = self.w, Softmax.forward
+    def score(self, df: DataFrame, x: str, y: str, slices: list[int]) -> tuple[np.ndarray, np.ndarray]:
+        """Mean loss and accuracy of each model, on the features of the given slice."""
+        w, n_in, forward = self.w, self.features, SoftmaxBank.forward
 
         def f(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-            _, p = forward(w, a)
-            b = b.astype(int)
-            return np.array([-np.log(np.maximum(p[np.arange(len(b)), b], 1e-12)).sum(), (p.argmax(axis=1) == b).sum(), len(b)])
-
-        loss, hits, n = sums(df, x, y, f, (3,))
-        return loss / max(1, n), hits / max(1, n)
+            b, out = b.astype(int), []
+            for own, k in zip(w, slices):
+                _, p = forward(own, a[:, k * n_in : (k + 1) * n_in])
+                out.append([-np.log(np.maximum(p[np.arange(len(b)), b], 1e-12)).sum(), (p.argmax(axis=1) == b).sum(), len(b)])
+            return np.array(out, float)
+
+        s = sums(df, x, y, f, (len(w), 3))
+        return s[:, 0] / np.maximum(1, s[:, 2]), s[:, 1] / np.maximum(1, s[:, 2])
 
 
 class Pca:

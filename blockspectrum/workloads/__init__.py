@@ -1,4 +1,4 @@
 """Every method, variant, baseline, measure and experiment as a query over the given tables."""
 
-from . import codecs, relational, streams, training  # noqa: F401
+from . import codecs, relational, streams, timing, training  # noqa: F401
 from .registry import ORACLE, QUERIES  # noqa: F401

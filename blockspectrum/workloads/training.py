@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..baselines import coders
 from ..functions import kernel
 from ..functions.spec import CodecSpec
-from ..learn.models import Pca, Ridge, Softmax, sums
+from ..learn.models import Pca, Ridge, SoftmaxBank, sums
 from ..operators import codec
 from ..operators.measures import against_base, within
 from ..sources import raster
@@ -55,7 +55,7 @@ def language_features(spark: SparkSession, d: str, name: str, keep: int) -> Data
     counts = [F.sum(F.size(F.filter("b", _is(k)))).alias(f"h{k}") for k in range(16)]
     x = blocks.select("sample_id", bins.alias("b")).groupBy("sample_id").agg(*counts)
     x = x.select("sample_id", F.array(*[(F.col(f"h{k}") / 1024.0).cast("double") for k in range(16)]).alias("x"))
-    return x.join(planes.select(F.col("sample_id").alias("s"), lang.alias("y"), F.floor(F.col("sample_id") / 4096).alias("doc")), F.col("sample_id") == F.col("s")).select("x", "y", (F.col("doc") % 5 == 0).alias("test"))
+    return x.join(planes.select(F.col("sample_id").alias("s"), lang.alias("y"), F.floor(F.col("sample_id") / 4096).alias("doc")), F.col("sample_id") == F.col("s")).select("sample_id", "x", "y", (F.col("doc") % 5 == 0).alias("test"))
 
 
 def _is(k: int):
@@ -63,17 +63,22 @@ def _is(k: int):
 
 
 def classify(spark: SparkSession, d: str, kinds=(("corner", KEEPS),), epochs: int = 30, hidden: int = 0) -> list[tuple]:
-    out = []
+    """All codecs' models learn in the same jobs: a row has the features under every codec, one after another."""
     label = "classify_mlp" if hidden else "classify"
-    base = written(language_features(spark, d, "base", 8))
-    for name, keeps in (("base", (8,)), *kinds):
-        for keep in keeps:
-            x = base if name == "base" else written(language_features(spark, d, name, keep))
-            m = Softmax(16, len(LANGS), hidden).fit(x.filter("NOT test"), "x", "y", epochs)
-            out += [(label, name, keep, "degraded", e, "train", "loss", float(v)) for e, v in enumerate(m.losses)]
-            for policy, t in (("raw", base), ("degraded", x)):
-                loss, acc = m.score(t.filter("test"), "x", "y")
-                out += [(label, name, keep, policy, epochs - 1, "test", "loss", float(loss)), (label, name, keep, policy, epochs - 1, "test", "accuracy", float(acc))]
+    runs = [("base", 8), *[(name, k) for name, keeps in kinds for k in keeps]]
+    wide = None
+    for r, (name, keep) in enumerate(runs):
+        x = language_features(spark, d, name, keep)
+        wide = x if wide is None else wide.join(x.select("sample_id", F.col("x").alias(f"x{r}")), "sample_id")
+    wide = written(wide.select(F.concat("x", *[f"x{r}" for r in range(1, len(runs))]).alias("x"), "y", "test").coalesce(4))
+    bank = SoftmaxBank(len(runs), 16, len(LANGS), hidden).fit(wide.filter("NOT test"), "x", "y", epochs)
+    out = []
+    for r, (name, keep) in enumerate(runs):
+        out += [(label, name, keep, "degraded", e, "train", "loss", float(v[r])) for e, v in enumerate(bank.losses)]
+    for policy in ("raw", "degraded"):
+        loss, acc = bank.score(wide.filter("test"), "x", "y", [0] * len(runs) if policy == "raw" else list(range(len(runs))))
+        for r, (name, keep) in enumerate(runs):
+            out += [(label, name, keep, policy, epochs - 1, "test", "loss", float(loss[r])), (label, name, keep, policy, epochs - 1, "test", "accuracy", float(acc[r]))]
     return out
 
 
