@@ -59,7 +59,7 @@ def fixed_rate_encode(cells: np.ndarray, bits: int) -> list[bytes]:
     _lift(v, 2)
     _lift(v, 1)
     u = ((v.reshape(-1, 16)[:, _ORDER] + _MASK) ^ _MASK).astype(np.uint64)  # signs without a sign bit
-    planes = range(_FRACTION + 3, -1, -1)
+    planes = range(_FRACTION, -1, -1)
     stream = np.concatenate([((u >> np.uint64(p)) & np.uint64(1)).astype(np.uint8) for p in planes], axis=1)
     head = ((np.maximum(exponent, -1000) + 2048)[:, None] >> np.arange(_EXPONENT_BITS - 1, -1, -1)) & 1
     packed = np.packbits(np.concatenate([head.astype(np.uint8), stream], axis=1)[:, :bits], axis=1)
@@ -70,7 +70,7 @@ def fixed_rate_decode(coded: list[bytes], bits: int) -> np.ndarray:
     raw = np.unpackbits(np.frombuffer(b"".join(coded), np.uint8).reshape(len(coded), -1), axis=1)[:, :bits]
     exponent = (raw[:, :_EXPONENT_BITS].astype(int) << np.arange(_EXPONENT_BITS - 1, -1, -1)).sum(axis=1) - 2048
     u = np.zeros((len(coded), 16), np.uint64)
-    for k, p in enumerate(range(_FRACTION + 3, -1, -1)):
+    for k, p in enumerate(range(_FRACTION, -1, -1)):
         part = raw[:, _EXPONENT_BITS + 16 * k : _EXPONENT_BITS + 16 * (k + 1)]
         u[:, : part.shape[1]] |= part.astype(np.uint64) << np.uint64(p)
     v = np.empty((len(coded), 16), np.int64)

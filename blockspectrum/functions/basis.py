@@ -16,7 +16,8 @@ def basis(n: int = 8, kind: str = "dct2") -> np.ndarray:
         return np.eye(n)
     if kind == "lift4":  # the orthonormal form of the 4-point lifted transform of fixed-rate floating-point coders
         m = np.array([[4, 4, 4, 4], [5, 1, -1, -5], [-4, 4, 4, -4], [-2, 6, -6, 2]]) / 16
-        return m / np.linalg.norm(m, axis=1, keepdims=True)
+        q, r = np.linalg.qr(m.T)
+        return (q * np.sign(np.diag(r))).T
     t = np.cos(np.pi * np.outer(np.arange(n), 2 * np.arange(n) + 1) / (2 * n)) * np.sqrt(2 / n)
     t[0] /= np.sqrt(2)
     return t
