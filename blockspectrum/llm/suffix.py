@@ -3,10 +3,10 @@
 A byte goes if it lies in a string of `length` bytes that starts anywhere else too, in the same or another document.
 
 1. Equal texts are found by two 64-bit hashes; a text that stands twice is repeated whole, and one row stands for it.
-2. Every string of `length` bytes picks the anchors among its k-grams, those of least hash, so equal strings pick equal
-   anchors. An anchor's context is all that a string which picks it can reach. Anchors that occur once are done; if all
-   contexts of an anchor are equal, they are repeated whole.
-3. The other contexts, one of each kind, are dealt by anchor and put into suffix arrays by two-stage sorting: suffixes
+2. The anchor of a string of `length` bytes is the least hash of its k-grams, so equal strings have equal anchors.
+   Consecutive strings with one anchor form a run; the bytes they cover are its context. Every string is in one run.
+   Anchors that occur once are done (if once in their run, too); contexts that occur twice are repeated whole.
+3. Where an anchor has several contexts, or one in which it stands more than once, one of each kind is dealt by anchor and put into suffix arrays by two-stage sorting: suffixes
    smaller than their successors are sorted directly, the rest is induced by scanning the buckets of first bytes, whole
    buckets at a time. Adjacent suffixes with a common prefix of `length` bytes at different places are repeated.
 4. Found places go back to all occurrences of a context; per text they merge into removed runs.
@@ -27,12 +27,14 @@ from pyspark.sql import functions as F
 
 from .common import bytes_of, materialize, mix, pieces, text_of
 
-LENGTH, GRAM = 400, 128
+LENGTH, GRAM = 400, 256
+#: Strings in a run at most, so that contexts are short.
+MOST_RUN = 256
 _BASE = 0x9E6C63D0876A9A47 | 1
 _tables: list[np.ndarray] = []
 SEGMENT = 1 << 20
 #: Bytes of contexts that a suffix array is planned for.
-ARRAY_BYTES = 3 << 20
+ARRAY_BYTES = 2 << 20
 
 
 def _power_tables(n: int) -> list[np.ndarray]:
@@ -77,51 +79,49 @@ def sliding(values: np.ndarray, width: int, what: np.ufunc, fill: int) -> np.nda
     return what(tail[:n], head[width - 1 : width - 1 + n])
 
 
-def anchors(buf: np.ndarray, off: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
-    """(text number, place in buf, hash, context's start, context's end, context's hash) of all anchors. off: starts of the texts, one more at the end."""
-    width = length - gram + 1
+def window_runs(buf: np.ndarray, off: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    """(text number, first string's place in buf, number of strings, anchor, context's hash, whether the anchor stands in it more than once) of all runs. off: starts of the texts, one more at the end."""
     roll = Rolling(buf)
-    h = roll.grams(gram)
-    least = sliding(h, width, np.minimum, (1 << 64) - 1)
-    owner = np.repeat(np.arange(len(off) - 1), np.diff(off))
+    grams, width = roll.grams(gram), length - gram + 1
+    least = sliding(grams, width, np.minimum, (1 << 64) - 1)
     n = len(least)
-    fits = owner[:n] == owner[length - 1 : length - 1 + n] if n else np.zeros(0, bool)
-    least = np.where(fits, least, 0)
-    # an anchor is the least of some string that holds it: the largest of those minima is its own hash
+    owner = np.repeat(np.arange(len(off) - 1), np.diff(off))
+    at = np.flatnonzero(owner[:n] == owner[length - 1 : length - 1 + n]) if n else np.zeros(0, np.int64)
+    if not len(at):
+        return at, at, at, at.astype(np.uint64), at.astype(np.uint64), at > 0
+    new = np.concatenate([[True], (np.diff(at) > 1) | (least[at[1:]] != least[at[:-1]]) | (owner[at[1:]] != owner[at[:-1]])])
+    first = np.maximum.accumulate(np.where(new, np.arange(len(at)), 0))
+    new |= (np.arange(len(at)) - first) % MOST_RUN == 0
+    heads = np.flatnonzero(new)
+    start, count = at[heads], np.diff(np.append(heads, len(at)))
+    # grams that are the least of a string; a second one with the same hash inside a run can make its strings equal
     pad = np.zeros(width - 1, np.uint64)
-    best = sliding(np.concatenate([pad, least, pad]), width, np.maximum, 0)
-    at = np.flatnonzero((best == h) & (best > 0)) if n else np.zeros(0, np.int64)
-    doc = owner[at]
-    start, end = np.maximum(at - width + 1, off[doc]), np.minimum(at + length, off[doc + 1])
-    return doc, at, h[at], start, end, roll.spans(start, end) ^ mix((at - start).astype(np.uint64) * np.uint64(1 << 20) + (end - at).astype(np.uint64))
+    picked = np.flatnonzero(sliding(np.concatenate([pad, least, pad]), width, np.maximum, 0) == grams)
+    picked = picked[np.argsort(grams[picked], kind="stable")]
+    values, number = np.unique(grams[picked], return_inverse=True)
+    wide = len(buf) + 1
+    place, want = number * wide + picked, np.searchsorted(values, least[start]) * wide
+    second = np.searchsorted(place, want + start) + 1
+    tied = (second < len(place)) & (place[np.minimum(second, len(place) - 1)] <= want + start + count - 1 + width - 1)
+    return owner[start], start, count, least[start], roll.spans(start, start + count - 1 + length), tied
 
 
-def _all_anchors(length: int, gram: int):
-    names = ["k1", "k2", "pos", "anchor", "context", "before", "after"]
+def _all_runs(length: int, gram: int):
+    names = ["k1", "k2", "pos", "anchor", "context", "size", "tied"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             k1, k2 = (batch.column(c).to_numpy() for c in (0, 1))
             for i, j in pieces(batch.column(2), SEGMENT):
                 buf, off = bytes_of(batch.column(2).slice(i, j - i))
-                if j - i > 1 or len(buf) <= 2 * SEGMENT:
-                    parts = [(anchors(buf, off, length, gram), 0)]
-                else:  # one long text: segments that overlap by all that a context reaches
-                    parts, reach = [], 2 * length
-                    for s in range(0, len(buf), SEGMENT):
-                        lo, hi = max(0, s - reach), min(len(buf), s + SEGMENT + length + reach)
-                        got = anchors(buf[lo:hi], np.array([0, hi - lo]), length, gram)
-                        inner = (got[1] + lo >= s) & (got[1] + lo < s + SEGMENT + length)
-                        # where a segment ends, contexts would be cut short; the next one has those anchors
-                        inner &= ((got[3] > 0) | (lo == 0)) & ((got[4] < hi - lo) | (hi == len(buf)))
-                        parts.append((tuple(x[inner] for x in got), lo))
-                doc, at, h, start, end, ctx = (np.concatenate([(p[c] + lo if c in (1, 3, 4) else p[c]) for p, lo in parts]) for c in range(6))
-                place = at - off[doc]
-                if len(parts) > 1:
-                    _, once = np.unique(place, return_index=True)
-                    doc, at, h, start, end, ctx, place = (x[once] for x in (doc, at, h, start, end, ctx, place))
-                cols = (k1[i:j][doc], k2[i:j][doc], place, h.view(np.int64), ctx.view(np.int64), (at - start).astype(np.int32), (end - at).astype(np.int32))
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names)
+                if j - i > 1:
+                    parts = [(buf, off, 0)]
+                else:  # a long text goes in segments, each with all bytes of the strings that start in it
+                    parts = [(own, np.array([0, len(own)]), lo) for lo in range(0, len(buf), SEGMENT) for own in [buf[lo : lo + SEGMENT + length - 1]]]
+                for own, at, lo in parts:
+                    doc, start, count, anchor, context, tied = window_runs(own, at, length, gram)
+                    cols = (k1[i:j][doc], k2[i:j][doc], start - at[doc] + lo, anchor.view(np.int64), context.view(np.int64), (count - 1 + length).astype(np.int32), tied)
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names)
 
     return run
 
@@ -137,12 +137,15 @@ class SuffixArray:
         for k in range(8):
             keys = (keys << np.uint64(8)) | text[k : k + self.n + depth]
         _, rank = np.unique(keys, return_inverse=True)
-        self.ranks, width = {8: rank.astype(np.int64)}, 8
+        self.ranks, width = {8: rank.astype(np.int32)}, 8
+        del keys, rank
         while width < 64 and width * 2 <= depth:  # ranks of blocks twice as long
-            r = self.ranks[width]
-            pair = (r << 32) | np.concatenate([r[width:], np.zeros(width, np.int64)])
+            r = self.ranks[width].astype(np.int64)
+            pair = r << 32
+            pair[:-width] |= r[width:]
+            del r
             width *= 2
-            self.ranks[width] = np.unique(pair, return_inverse=True)[1].astype(np.int64)
+            self.ranks[width] = np.unique(pair, return_inverse=True)[1].astype(np.int32)
         # the depth as a sum of block widths
         self.steps, at = [], 0
         while at < depth:
@@ -249,14 +252,14 @@ def _sorted_contexts(length: int):
     kind = pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))
 
     def run(table: pa.Table) -> pa.Table:
-        anchor, context, k1, pos, before, many, raw = (table.column(c).to_pylist() for c in ("anchor", "context", "k1", "pos", "before", "many", "bytes"))
+        anchor, context, k1, pos, many, raw = (table.column(c).to_pylist() for c in ("anchor", "context", "k1", "pos", "many", "bytes"))
         once = list({(a, c): i for i, (a, c) in enumerate(zip(anchor, context))}.values())
-        found = repeated_in([raw[i] for i in once], [(k1[i], pos[i] - before[i]) for i in once], [many[i] for i in once], length)
+        found = repeated_in([raw[i] for i in once], [(k1[i], pos[i]) for i in once], [many[i] for i in once], length)
         keep = [(i, runs_of(s, length)) for i, s in zip(once, found) if len(s)]
         return pa.table(
             {
                 "anchor": pa.array([anchor[i] for i, _ in keep], pa.int64()), "context": pa.array([context[i] for i, _ in keep], pa.int64()),
-                "runs": pa.array([[{"a": r["a"] - before[i], "b": r["b"] - before[i]} for r in rs] for i, rs in keep], kind),
+                "runs": pa.array([rs for _, rs in keep], kind),
             }
         )
 
@@ -272,26 +275,26 @@ def removed_runs(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Dat
     text = text_of()
     rows = docs.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("id"), *_keys(text), text.alias("text"))
     same = materialize(rows.select("k1", "k2", "id", F.octet_length("text").cast("long").alias("n")).groupBy("k1", "k2").agg(F.count("*").alias("rows"), F.min("id").alias("id"), F.max("n").alias("n")))
-    found = materialize(rows.filter(F.octet_length("text") >= length).select("k1", "k2", "text").mapInArrow(_all_anchors(length, gram), "k1 long, k2 long, pos long, anchor long, context long, before int, after int"))
-    often = found.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor")
+    found = materialize(rows.filter(F.octet_length("text") >= length).select("k1", "k2", "text").mapInArrow(_all_runs(length, gram), "k1 long, k2 long, pos long, anchor long, context long, size int, tied boolean"))
+    often = found.groupBy("anchor").agg(F.count("*").alias("n"), F.max("tied").alias("t")).filter("n > 1 OR t").select("anchor")
     some = materialize(found.join(often, "anchor"))
-    kinds = some.groupBy("anchor", "context").agg(F.min("k1").alias("k_lo"), F.max("k1").alias("k_hi"), F.min("pos").alias("p_lo"), F.max("pos").alias("p_hi"), F.min(F.struct("k1", "k2", "pos", "before", "after")).alias("one"))
-    kinds = materialize(kinds.select("anchor", "context", "one", ((F.col("k_lo") != F.col("k_hi")) | (F.col("p_lo") != F.col("p_hi"))).alias("many")))
-    several = kinds.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor")
+    kinds = some.groupBy("anchor", "context").agg(F.min("k1").alias("k_lo"), F.max("k1").alias("k_hi"), F.min("pos").alias("p_lo"), F.max("pos").alias("p_hi"), F.max("tied").alias("tied"), F.min(F.struct("k1", "k2", "pos", "size")).alias("one"))
+    kinds = materialize(kinds.select("anchor", "context", "one", "tied", ((F.col("k_lo") != F.col("k_hi")) | (F.col("p_lo") != F.col("p_hi"))).alias("many")))
+    several = kinds.groupBy("anchor").agg(F.count("*").alias("n"), F.max("tied").alias("t")).filter("n > 1 OR t").select("anchor")
     asked = materialize(kinds.join(several, "anchor").select("anchor", "context", "many", "one.*").join(same.select("k1", "k2", F.col("id").alias("rep")), ["k1", "k2"]))
-    total = asked.agg(F.coalesce(F.sum(F.col("before") + F.col("after")), F.lit(0))).first()[0]
+    total = asked.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
     buckets = max(1, -(-total // ARRAY_BYTES))
-    per_text = asked.groupBy("k1", "k2", "rep").agg(F.collect_list(F.struct("anchor", "context", "many", "pos", "before", "after")).alias("wanted"))
+    per_text = asked.groupBy("k1", "k2", "rep").agg(F.collect_list(F.struct("anchor", "context", "many", "pos", "size")).alias("wanted"))
     # one row of each text gives the bytes of the contexts; the plan is the same at every size
     cut = rows.join(per_text.select(F.col("k1").alias("j1"), F.col("k2").alias("j2"), "rep", "wanted").hint("merge"), (F.col("k1") == F.col("j1")) & (F.col("k2") == F.col("j2")) & (F.col("id") == F.col("rep")))
     cut = cut.select("k1", F.encode("text", "UTF-8").alias("raw"), F.explode("wanted").alias("w"))
-    cut = cut.select("k1", "w.*", F.expr("substring(raw, cast(w.pos - w.before + 1 as int), w.before + w.after)").alias("bytes"))
+    cut = cut.select("k1", "w.*", F.expr("substring(raw, cast(w.pos + 1 as int), w.size)").alias("bytes"))
     cut = cut.withColumn("bucket", F.pmod(F.col("anchor"), F.lit(buckets)))
     sorted_ = cut.groupBy("bucket").applyInArrow(_sorted_contexts(length), "anchor long, context long, runs array<struct<a:long,b:long>>")
     whole = kinds.filter("many").select("anchor", "context")
     part = materialize(sorted_)
     at = lambda runs: F.transform(runs, lambda r: F.struct((r["a"] + F.col("pos")).alias("a"), (r["b"] + F.col("pos")).alias("b")))
-    from_whole = some.join(whole, ["anchor", "context"]).filter(F.col("before") + F.col("after") >= length).select("k1", "k2", F.array(F.struct((F.col("pos") - F.col("before")).alias("a"), (F.col("pos") + F.col("after")).alias("b"))).alias("runs"))
+    from_whole = some.join(whole, ["anchor", "context"]).select("k1", "k2", F.array(F.struct(F.col("pos").alias("a"), (F.col("pos") + F.col("size")).alias("b"))).alias("runs"))
     from_part = some.join(part, ["anchor", "context"]).select("k1", "k2", at(F.col("runs")).alias("runs"))
     from_same = same.filter((F.col("rows") > 1) & (F.col("n") >= length)).select("k1", "k2", F.array(F.struct(F.lit(0).cast("long").alias("a"), F.col("n").alias("b"))).alias("runs"))
     every = from_whole.unionByName(from_part).unionByName(from_same)

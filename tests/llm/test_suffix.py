@@ -46,13 +46,15 @@ def test_orders_of_suffixes(seed):
     assert sa.shared(np.array([400, 20, 1]), np.array([20, 400, 1])).tolist() == [True, True, True]
 
 
-def test_anchors_of_equal_strings_are_equal():
+def test_equal_strings_have_equal_anchors_and_every_string_one_run():
     rnd = np.random.default_rng(1)
     a = rnd.integers(97, 123, 3000).astype(np.uint8)
     b = np.concatenate([rnd.integers(97, 123, 777).astype(np.uint8), a[1000:1100], rnd.integers(97, 123, 50).astype(np.uint8)])
-    got = suffix.anchors(np.concatenate([a, b]), np.array([0, 3000, 3927]), 96, 32)
-    first = {int(h) for d, h in zip(got[0], got[2]) if d == 0}
-    assert any(int(h) in first for d, h in zip(got[0], got[2]) if d == 1)
+    doc, start, count, anchor, _, tied = suffix.window_runs(np.concatenate([a, b, a[:50]]), np.array([0, 3000, 3927, 3977]), 96, 32)
+    of = {int(p): int(h) for s, c, h in zip(start, count, anchor) for p in range(s, s + c)}
+    assert sorted(of) == [*range(3000 - 95), *range(3000, 3927 - 95)] and count.sum() == len(of) and set(doc) == {0, 1}
+    assert not tied.any() and suffix.window_runs(np.full(300, 7, np.uint8), np.array([0, 300]), 96, 32)[5].all()
+    assert [of[1000 + k] for k in range(5)] == [of[3777 + k] for k in range(5)]
 
 
 def test_against_brute_force(spark):
@@ -74,14 +76,15 @@ def test_long_texts_are_read_in_segments(spark, monkeypatch):
     import pyarrow as pa
 
     batch = pa.RecordBatch.from_arrays([pa.array([1]), pa.array([2]), pa.array([buf.tobytes().decode()])], ["k1", "k2", "text"])
-    got = [b.to_pandas() for b in suffix._all_anchors(96, 32)(iter([batch]))][0]
-    want = suffix.anchors(buf, np.array([0, len(buf)]), 96, 32)
-    assert got.pos.tolist() == want[1].tolist() and got.context.tolist() == want[5].view(np.int64).tolist()
+    got = [r for b in suffix._all_runs(96, 32)(iter([batch])) for r in b.to_pylist()]
+    _, start, count, anchor, *_ = suffix.window_runs(buf, np.array([0, len(buf)]), 96, 32)
+    spread = lambda rows: {p: h for s, c, h in rows for p in range(s, s + c)}
+    assert spread((r["pos"], r["size"] - 95, r["anchor"]) for r in got) == spread(zip(start.tolist(), count.tolist(), anchor.view(np.int64).tolist()))
 
 
 def test_documents_table_against_brute_force(spark):
     t = pq.read_table("/root/testdata/sf0.001/documents.parquet", columns=["doc_id", "text"]).to_pylist()
-    check(spark, [(r["doc_id"], r["text"]) for r in t], 400, 128)
+    check(spark, [(r["doc_id"], r["text"]) for r in t], 400, 256)
 
 
 def test_empty_table(spark):
