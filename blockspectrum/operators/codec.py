@@ -65,26 +65,33 @@ def decode_column(kept: Column | str, spec: CodecSpec) -> Column:
 def to_blocks(planes: DataFrame, spec: CodecSpec = CodecSpec()) -> DataFrame:  # noqa: B008
     """One row for each block. The edge rule of the spec makes the sides fit. Narrow."""
     b = spec.block
-    step = b * spec.splits
-    if spec.edge == "strict":
-        fits = (F.col("h") % step == 0) & (F.col("w") % step == 0)
-        planes = planes.withColumn("pixels", F.when(fits, F.col("pixels")).otherwise(F.raise_error(F.lit(f"a side is no multiple of {step}"))))
-        h, w = F.col("h"), F.col("w")
-    else:
-        up = F.floor if spec.edge == "crop" else F.ceil
-        h, w = (up(F.col(c) / step).cast("int") * step for c in ("h", "w"))
-
-    def cell(y: Column, x: Column) -> Column:
-        if spec.edge == "pad_edge":
-            y, x = F.least(y, F.col("h") - 1), F.least(x, F.col("w") - 1)
-        value = F.get("pixels", y * F.col("w") + x)
-        return value if spec.edge in ("strict", "crop", "pad_edge") else F.when((y < F.col("h")) & (x < F.col("w")), value).otherwise(0.0)
-
-    at = planes.withColumn("o", F.explode(F.sequence(F.lit(0), (h / b * (w / b)).cast("int") - 1))) if spec.edge == "strict" else planes.withColumn("o", F.explode(F.filter(F.sequence(F.lit(0), F.greatest((h / b * (w / b)).cast("int") - 1, F.lit(0))), lambda o: (h > 0) & (w > 0))))
-    wide = (w / b).cast("int")
-    at = at.withColumn("by", F.floor(F.col("o") / wide).cast("int")).withColumn("bx", (F.col("o") % wide).cast("int"))
-    cells = F.transform(F.sequence(F.lit(0), F.lit(b * b - 1)), lambda p: cell(F.col("by") * b + F.floor(p / b).cast("int"), F.col("bx") * b + p % b))
-    return at.select("sample_id", "channel", "by", "bx", cells.alias("cells"))
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            ids, channels, hs, ws = (batch.column(c).to_numpy(zero_copy_only=False) for c in range(4))
+            for h, w in sorted(set(zip(hs.tolist(), ws.tolist()))):
+                rows = np.flatnonzero((hs == h) & (ws == w))
+                sides = spec.side(h), spec.side(w)
+                if not all(sides):
+                    continue
+                per = (sides[0] // b) * (sides[1] // b)
+                step = max(1, (1 << 18) // (per * b * b))  # planes at a time
+                for lo in range(0, len(rows), step):
+                    own = rows[lo : lo + step]
+                    pixels = kernel.matrix_of(batch.column(4).take(pa.array(own)))
+                    cells = kernel.blocks_of(kernel.fit_edges(pixels.reshape(-1, h, w), *sides, spec.edge), b)
+                    at = np.tile(np.arange(per), len(own))
+                    wide = sides[1] // b
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(np.repeat(ids[own], per)), pa.array(np.repeat(channels[own], per), pa.int32()), pa.array(at // wide, pa.int32()), pa.array(at % wide, pa.int32()), kernel.lists_of(cells)],
+                        ["sample_id", "channel", "by", "bx", "cells"],
+                    )
+
+    kind = planes.schema["sample_id"].dataType.simpleString()
+    x = planes.select("sample_id", F.col("channel").cast("int"), F.col("h").cast("int"), F.col("w").cast("int"), "pixels")
+    return x.mapInArrow(run, f"sample_id {kind}, channel int, by int, bx int, cells array<double>")
 
 
 def to_planes(blocks: DataFrame, block: int = 8, column: str = "cells") -> DataFrame:

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions import kernel
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -35,11 +39,24 @@ def blocks_from_pixels(pixels: DataFrame, block: int = 8) -> DataFrame:
 def _text_planes(id_: Column, text: Column, side: int, rows: DataFrame, *extra: str) -> DataFrame:
     """Code points of whole texts, plane after plane; the last is filled with zeros. Narrow."""
     size = side * side
-    x = rows.select(id_.alias("doc"), *extra, F.filter(F.split(F.coalesce(text, F.lit("")), ""), lambda c: c != "").alias("chars"))
-    x = x.filter(F.size("chars") > 0).withColumn("part", F.explode(F.sequence(F.lit(0), F.floor((F.size("chars") - 1) / size).cast("int"))))
-    own = F.transform(F.slice("chars", F.col("part") * size + 1, size), lambda c: F.ascii(c).cast("double"))
-    pixels = F.concat(own, F.array_repeat(F.lit(0.0), size - F.size(own)))
-    return x.select(F.col("doc"), *extra, "part", F.lit(0).alias("channel"), F.lit(side).alias("h"), F.lit(side).alias("w"), pixels.alias("pixels"))
+    x = rows.select(id_.cast("long").alias("doc"), *extra, F.coalesce(text, F.lit("")).alias("text"))
+
+    def run(batches):
+        for batch in batches:
+            texts = batch.column(batch.num_columns - 1)
+            for k in range(len(texts)):
+                points = np.frombuffer(texts[k].as_py().encode("utf-32-le"), "<u4").astype(np.float64)
+                if not len(points):
+                    continue
+                n = -(-len(points) // size)
+                full = np.zeros(n * size)
+                full[: len(points)] = points
+                same = [batch.column(c).slice(k, 1).take(pa.array(np.zeros(n, np.int64))) for c in range(batch.num_columns - 1)]
+                sides = pa.array(np.full(n, side, np.int32))
+                yield pa.RecordBatch.from_arrays([*same, pa.array(np.arange(n, dtype=np.int32)), pa.array(np.zeros(n, np.int32)), sides, sides, kernel.lists_of(full.reshape(n, size))], [*batch.schema.names[:-1], "part", "channel", "h", "w", "pixels"])
+
+    more = "".join(f", {c} {x.schema[c].dataType.simpleString()}" for c in extra)
+    return x.mapInArrow(run, f"doc long{more}, part int, channel int, h int, w int, pixels array<double>")
 
 
 def text_rasters(spark: SparkSession, sf_dir: str, side: int = 32) -> DataFrame:
