@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+from ..functions import kernel
 from ..functions.spec import CodecSpec
-from ..operators.codec import compress
 
 
 def sweep(blocks: DataFrame, keeps: tuple[int, ...] = tuple(range(1, 9)), triangle: bool = False) -> DataFrame:
@@ -14,14 +16,18 @@ def sweep(blocks: DataFrame, keeps: tuple[int, ...] = tuple(range(1, 9)), triang
 
     (sample_id, channel, by, bx, cf, kept, sq_error); nothing is decoded, and no codec is run twice.
     """
-    full = compress(blocks, CodecSpec(keep=8))
-    inside = (lambda p, k: F.floor(p / 8) + p % 8 < k) if triangle else (lambda p, k: F.greatest(F.floor(p / 8), p % 8) < k)
-
-    def dropped(k: int) -> Column:
-        return F.aggregate(F.transform("kept", lambda c, p: F.when(inside(p, k), 0.0).otherwise(c * c)), F.lit(0.0), lambda a, x: a + x)
-
-    rows = F.array(*[F.struct(F.lit(k).alias("cf"), F.lit(k * (k + 1) // 2 if triangle else k * k).alias("kept"), dropped(k).alias("sq_error")) for k in keeps])
-    return full.select("sample_id", "channel", "by", "bx", F.inline(rows))
+    i, j = np.divmod(np.arange(64), 8)
+    order = i + j if triangle else np.maximum(i, j)
+    out = np.stack([order >= k for k in keeps], axis=1).astype(float)  # what each codec drops
+
+    def f(m: np.ndarray) -> np.ndarray:
+        return kernel.encode(m, CodecSpec(keep=8)) ** 2 @ out
+
+    x = blocks.select("sample_id", "channel", "by", "bx", "cells")
+    fields = [T.StructField("dropped", T.ArrayType(T.DoubleType())) if c.name == "cells" else c for c in x.schema.fields]
+    x = x.mapInArrow(kernel.array_map("cells", "dropped", f), T.StructType(fields)).select("sample_id", "channel", "by", "bx", F.posexplode("dropped").alias("p", "sq_error"))
+    of = lambda values: F.get(F.array(*[F.lit(int(v)) for v in values]), F.col("p"))
+    return x.select("sample_id", "channel", "by", "bx", of(keeps).alias("cf"), of([k * (k + 1) // 2 if triangle else k * k for k in keeps]).alias("kept"), "sq_error")
 
 
 def least_keep(blocks: DataFrame, most_mse: float) -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -23,17 +24,32 @@ def vector_tiles(spark: SparkSession, sf_dir: str) -> DataFrame:
 def planes_from_pixels(pixels: DataFrame, h: int, w: int) -> DataFrame:
     """Dense planes from long pixels (sample_id, channel, y, x, value); pixels that are missing are 0."""
     pos = (F.col("y") * w + F.col("x")).cast("int")
-    x = pixels.groupBy("sample_id", "channel").agg(F.map_from_entries(F.collect_list(F.struct(pos, F.col("value").cast("double")))).alias("m"))
-    dense = F.transform(F.sequence(F.lit(0), F.lit(h * w - 1)), lambda p: F.coalesce(F.element_at("m", p), F.lit(0.0)))
-    return x.select("sample_id", "channel", F.lit(h).alias("h"), F.lit(w).alias("w"), dense.alias("pixels"))
+    x = pixels.groupBy("sample_id", "channel").agg(F.collect_list(F.struct(pos.alias("p"), F.col("value").cast("double").alias("v"))).alias("m"))
+    return _dense(x, h * w, ["sample_id", "channel"]).select("sample_id", "channel", F.lit(h).alias("h"), F.lit(w).alias("w"), F.col("dense").alias("pixels"))
+
+
+def _dense(rows: DataFrame, size: int, keys: list[str]) -> DataFrame:
+    """rows: keys and m, a list of (place, value); gives `dense`, an array of that size with zeros elsewhere."""
+
+    def run(batches):
+        for batch in batches:
+            m = batch.column(batch.num_columns - 1)
+            flat = m.flatten()
+            owner = np.repeat(np.arange(len(m)), np.asarray(pc.list_value_length(m)))
+            full = np.zeros((len(m), size))
+            full[owner, flat.field("p").to_numpy(zero_copy_only=False)] = flat.field("v").to_numpy(zero_copy_only=False)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], kernel.lists_of(full)], [*keys, "dense"])
+
+    schema = ", ".join(f"`{k}` {rows.schema[k].dataType.simpleString()}" for k in keys)
+    return rows.select(*keys, "m").mapInArrow(run, f"{schema}, dense array<double>")
 
 
 def blocks_from_pixels(pixels: DataFrame, block: int = 8) -> DataFrame:
     """Dense blocks straight from long pixels: only blocks that have a pixel; one shuffle of at most 64 pixels a group."""
     by, bx = (F.floor(F.col(c) / block).cast("int") for c in ("y", "x"))
     pos = (F.col("y") % block * block + F.col("x") % block).cast("int")
-    x = pixels.groupBy("sample_id", "channel", by.alias("by"), bx.alias("bx")).agg(F.map_from_entries(F.collect_list(F.struct(pos, F.col("value").cast("double")))).alias("m"))
-    return x.select("sample_id", "channel", "by", "bx", F.transform(F.sequence(F.lit(0), F.lit(block * block - 1)), lambda p: F.coalesce(F.element_at("m", p), F.lit(0.0))).alias("cells"))
+    x = pixels.groupBy("sample_id", "channel", by.alias("by"), bx.alias("bx")).agg(F.collect_list(F.struct(pos.alias("p"), F.col("value").cast("double").alias("v"))).alias("m"))
+    return _dense(x, block * block, ["sample_id", "channel", "by", "bx"]).withColumnRenamed("dense", "cells")
 
 
 def _text_planes(id_: Column, text: Column, side: int, rows: DataFrame, *extra: str) -> DataFrame:
