@@ -487,3 +487,21 @@ def prefactor_ratio(spark, d):
         a = np.random.default_rng(1).random((n, n))
         rows.append((n, round(float((B.transform_pointwise(a) * n / 2 / np.sqrt(2 * n))[1, 1] / (B.basis(n) @ a @ B.basis(n).T)[1, 1]), 6)))
     return constant(spark, rows, "n int, ratio double")
+
+
+@query()
+def jpegish_nonzero_heatmap(spark, d):
+    """Share of blocks with a nonzero level at each place, per channel of the supplier mosaics and quality."""
+    planes = raster.normalised(raster.planes_from_pixels(raster.supplier_pixels(spark, d), 32, 32))
+    blocks = codec.to_blocks(planes.withColumn("pixels", F.transform("pixels", lambda v: F.round(v * 255))))
+    out = None
+    for q in (10, 25, 50, 75, 90):
+        x = quantised.quantised_dct(blocks, q).select("channel", F.lit(q).alias("quality"), F.posexplode("levels").alias("p", "level"))
+        out = x if out is None else out.unionByName(x)
+    g = out.groupBy("channel", "quality", F.floor(F.col("p") / 8).cast("int").alias("i"), (F.col("p") % 8).cast("int").alias("j"))
+    return g.agg(rnd(F.avg((F.col("level") != 0).cast("int"))).alias("share"))
+
+
+@query("SELECT event_id // 1024 AS sample_id, count(*) AS pixels, round(max(r) / 100.0, 2) + 0.0 AS top FROM (SELECT event_id, sum(CAST(round(value * 100) AS BIGINT)) OVER (ORDER BY event_id) AS r FROM events) GROUP BY 1")
+def raster_running(spark, d):
+    return raster.running_pixels(spark, d).groupBy("sample_id").agg(F.count("*").alias("pixels"), rnd(F.max("value"), 2).alias("top"))
