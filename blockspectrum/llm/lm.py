@@ -42,13 +42,25 @@ def layout(docs: DataFrame) -> tuple[int, int, int]:
     return blocks, (blocks - 1).bit_length(), bits
 
 
+def squeezed(numbers: np.ndarray) -> bytes:
+    """64-bit numbers as byte planes, entropy-coded: the high planes are nearly empty, the one below them is skewed."""
+    raw = np.ascontiguousarray(numbers.astype("<u8").view(np.uint8).reshape(-1, 8).T).tobytes()
+    return len(numbers).to_bytes(8, "little") + pa.compress(raw, "zstd", asbytes=True)
+
+
+def unsqueezed(raw: bytes) -> np.ndarray:
+    n = int.from_bytes(raw[:8], "little")
+    planes = np.frombuffer(pa.decompress(raw[8:], 8 * n, "zstd", asbytes=True), np.uint8)
+    return np.ascontiguousarray(planes.reshape(8, n).T).view("<u8").ravel()
+
+
 def encoded(keys: np.ndarray) -> bytes:
-    """Sorted keys as the byte planes of their differences: the high planes are nearly empty and compress away."""
-    return np.ascontiguousarray(np.diff(keys, prepend=np.uint64(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T).tobytes()
+    """Sorted keys by their differences."""
+    return squeezed(np.diff(keys, prepend=np.uint64(0)))
 
 
 def decoded(raw: bytes) -> np.ndarray:
-    return np.cumsum(np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(8, -1).T).view("<u8").ravel(), dtype=np.uint64)
+    return np.cumsum(unsqueezed(raw), dtype=np.uint64)
 
 
 def _grams(texts: pa.ChunkedArray, order: int, bits: int) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
@@ -87,7 +99,7 @@ def _requests(order: int, bits: int, table_bits: int):
             {
                 "part": pa.array(full, pa.int32()), "block": pa.array(np.full(len(full), key[0].as_py()), pa.int32()),
                 "keys": pa.array([encoded(keys[at[t] : at[t + 1]]) for t in full], pa.binary()),
-                "counts": pa.array([counts[at[t] : at[t + 1]].astype("<i4").tobytes() for t in full], pa.binary()),
+                "counts": pa.array([squeezed(counts[at[t] : at[t + 1]]) for t in full], pa.binary()),
             }
         )
 
@@ -96,11 +108,11 @@ def _requests(order: int, bits: int, table_bits: int):
 
 def _answers(key: tuple, table: pa.Table) -> pa.Table:
     keys = [decoded(x) for x in table.column("keys").to_pylist()]
-    counts = np.concatenate([np.frombuffer(x, "<i4") for x in table.column("counts").to_pylist()])
+    counts = np.concatenate([unsqueezed(x) for x in table.column("counts").to_pylist()])
     _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-    total = np.bincount(inverse, counts)[inverse].astype("<i8")
+    total = np.bincount(inverse, counts)[inverse]
     cut = np.cumsum([0, *map(len, keys)])
-    planes = [np.ascontiguousarray(total[a:b].view(np.uint8).reshape(-1, 8).T).tobytes() for a, b in zip(cut[:-1], cut[1:])]
+    planes = [squeezed(total[a:b]) for a, b in zip(cut[:-1], cut[1:])]
     return pa.table({"block": table.column("block"), "part": table.column("part"), "totals": pa.array(planes, pa.binary())})
 
 
@@ -117,7 +129,7 @@ def _scores(order: int, alpha: float, bits: int):
         upto, grams, place = _grams(docs.column("text"), order, bits)
         keys, _ = _distinct(grams, place)
         raw = [x for _, x in sorted(zip(answers.column("part").to_pylist(), answers.column("totals").to_pylist()))]
-        totals = np.concatenate([np.zeros(0, np.int64), *[np.ascontiguousarray(np.frombuffer(x, np.uint8).reshape(8, -1).T).view("<i8").ravel() for x in raw]])
+        totals = np.concatenate([np.zeros(0, np.int64), *[unsqueezed(x).astype(np.int64) for x in raw]])
         n = len(place)
         doc = np.repeat(np.arange(len(upto) - 1), np.diff(upto))
         seen = [elsewhere(g, place >= max(0, k - 1), doc, keys, totals) for k, g in enumerate(grams)]
