@@ -199,7 +199,7 @@ def exact_links(left: list[np.ndarray], right: list[np.ndarray] | None, near: tu
 
 def _verify(near: tuple[int, int]):
     def run(table: pa.Table) -> pa.Table:
-        comp, key, side = (table.column(c).to_pylist() for c in ("comp", "set_key", "side"))
+        comp, key, side, cross = (table.column(c).to_pylist() for c in ("comp", "set_key", "side", "cross"))
         sets = [np.frombuffer(x, np.uint64) for x in table.column("shingles").to_pylist()]
         groups: dict[bytes, dict[bytes, int]] = {}
         for i, (c, k) in enumerate(zip(comp, key)):
@@ -208,9 +208,10 @@ def _verify(near: tuple[int, int]):
         for members in groups.values():
             own = sorted(members.values(), key=lambda i: key[i])
             left, right = [i for i in own if side[i] == 0], [i for i in own if side[i] == 1]
-            if len(own) < 2 or not left:
+            # a block may have got no set: the pairs inside the other block are those of its own tile
+            if len(own) < 2 or not left or (cross[own[0]] and not right):
                 continue
-            links, found = exact_links([sets[i] for i in left], [sets[i] for i in right] if right else None, near)
+            links, found = exact_links([sets[i] for i in left], [sets[i] for i in right] if cross[own[0]] else None, near)
             every = left + right
             root: dict[int, int] = {}
             for p, i in enumerate(every):
@@ -266,11 +267,11 @@ def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float =
     # a block meets itself and each other block once; the lower number is the left side
     dealt = dealt.withColumn("block", block).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     low, high = F.least("block", "with"), F.greatest("block", "with")
-    dealt = dealt.withColumn("side", F.when(F.col("block") > F.col("with"), 1).otherwise(0))
+    dealt = dealt.withColumn("side", F.when(F.col("block") > F.col("with"), 1).otherwise(0)).withColumn("cross", F.col("block") != F.col("with"))
     dealt = dealt.withColumn("tile", F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("comp"), F.lit(bundles)).cast("string")).otherwise(F.concat_ws(":", F.hex("comp"), low, high)))
     # one text for each set; the plan is the same at every size, since what is joined grows with the input
-    texts = rows.join(dealt.select("tile", "comp", "side", "set_key", "r_id", "r_hash").hint("merge"), F.col("doc_id").eqNullSafe(F.col("r_id")) & (F.col("text_hash") == F.col("r_hash")))
-    bags = texts.select("tile", "comp", "side", "set_key", "text").mapInArrow(_shingles(WIDTH), "tile string, comp binary, side int, set_key binary, shingles binary")
+    texts = rows.join(dealt.select("tile", "comp", "side", "cross", "set_key", "r_id", "r_hash").hint("merge"), F.col("doc_id").eqNullSafe(F.col("r_id")) & (F.col("text_hash") == F.col("r_hash")))
+    bags = texts.select("tile", "comp", "side", "cross", "set_key", "text").mapInArrow(_shingles(WIDTH), "tile string, comp binary, side int, cross boolean, set_key binary, shingles binary")
     found = materialize(bags.groupBy("tile").applyInArrow(_verify(near), "u binary, v binary, links long"))
     links = found.groupBy(F.col("u").alias("set_key")).agg(F.sum("links").alias("links"))
     roots = connected(found.select("u", "v"))

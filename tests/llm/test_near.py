@@ -71,6 +71,13 @@ def test_tiles_lose_no_link(spark, monkeypatch):
     assert sorted((r.doc_id, r.class_id, r.links) for r in near.near_join(docs).collect()) == brute(rows)
 
 
+def test_empty_blocks_count_no_link_twice(spark, monkeypatch):
+    monkeypatch.setattr(near, "BLOCK_SHINGLES", 300)  # more blocks than a component has sets
+    rows = corpus()
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted((r.doc_id, r.class_id, r.links) for r in near.near_join(docs).collect()) == brute(rows)
+
+
 def test_one_of_each_class_stays(spark):
     rows = corpus()
     docs = spark.createDataFrame([(t, d, "s") for d, t in rows] + [("only null id", None, "s")] * 2, "text string, doc_id long, source string")
