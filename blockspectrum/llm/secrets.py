@@ -1,13 +1,16 @@
 """Secret scanning: three fixed patterns, and character Markov models that find random strings the patterns miss.
 
 Base spans are pattern matches (assignments of a value to a telling name, access keys, runs of hexadecimal digits) of a
-least length. Candidates are other long runs of identifier characters. Two first-order Markov models, one of random
-strings and one of ordinary identifiers, give the log-likelihood ratio of a candidate; a mean ratio per transition
-above a threshold makes it a span of kind `random`.
+least length. Candidates are all other runs of identifier characters from the least length of an assigned value on; of a
+run that base spans cover in part, each piece they leave is a candidate, however short. Two first-order Markov models,
+one of random strings and one of ordinary identifiers, give the log-likelihood ratio of a candidate. Nothing else
+decides: it is a span of kind `random` if its mean ratio per transition reaches THRESHOLD and its summed ratio reaches
+EVIDENCE, which only matters for short ones.
 
 Training samples are labelled by where they come from: values of base spans and digests in three alphabets are random;
-words and compounds of words from documents are ordinary. most_values values and most_docs documents (by hash) bound the
-samples. The transition counts are a fixed-size table, so the models travel as a literal.
+words, compounds of words and other runs too short to be candidates are ordinary, as are counted numbers, dates and
+rules of one repeated sign, so digits alone do not make a string random. most_values values and most_docs documents (by
+hash) bound the samples. The transition counts are a fixed-size table, so the models travel as a literal.
 
 Nulls: a null text is empty and has no spans; null doc_ids pass through. Repeated rows are scanned alike. Whole texts are
 scanned, however long. Empty tables give empty results and leave the digest samples to train from. Only doc_id and text
@@ -31,8 +34,11 @@ BASE = (
     ("access", r"AKIA[A-Z0-9]{14,}", r"AKIA", 0, 18),
     ("hex", r"[0-9a-f]{16,}", r"[0-9a-f]{16}", 0, 16),
 )
-CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
-THRESHOLD = 1.0
+IDENTIFIER = "[A-Za-z0-9+/_=-]"
+LEAST = 12
+CANDIDATE = f"{IDENTIFIER}{{{LEAST},}}"
+#: Least mean ratio of a transition, and least sum over a string: what 20 characters of the least mean ratio have.
+THRESHOLD, EVIDENCE = 1.0, 19.0
 _CODES = 128
 
 
@@ -56,13 +62,27 @@ def found(text: Column, pattern: str, quick: str, group: int, least: int) -> Col
 
 
 def scan(docs: DataFrame) -> DataFrame:
-    """doc_id, an array of spans for each base kind, and `candidate`, the long runs that overlap none of them."""
+    """doc_id, an array of spans for each base kind, and `candidate`, the long runs without what base spans cover of them."""
     text = text_of()
-    x = docs.select("doc_id", *[found(text, *rest).alias(kind) for kind, *rest in BASE], found(text, CANDIDATE, CANDIDATE, 0, 20).alias("candidate"))
+    x = docs.select("doc_id", *[found(text, *rest).alias(kind) for kind, *rest in BASE], found(text, CANDIDATE, CANDIDATE, 0, LEAST).alias("candidate"))
     base = F.concat(*[kind for kind, *_ in BASE])
-    apart = F.filter("candidate", lambda c: ~F.exists(base, lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"])))
-    mixed = F.filter(apart, lambda c: c["value"].rlike("[0-9]") & c["value"].rlike("[A-Za-z]"))
-    return x.withColumn("candidate", mixed)
+    return x.withColumn("candidate", F.flatten(F.transform("candidate", lambda c: _left(c, base))))
+
+
+def _left(run: Column, base: Column) -> Column:
+    """The pieces of a run, (start, end, value), that no span of base covers."""
+    nothing = F.array().cast("array<struct<start:int,end:int,value:string>>")
+
+    def piece(start: Column, end: Column) -> Column:
+        value = F.substring(run["value"], start - run["start"] + 1, end - start)
+        return F.when(end > start, F.array(F.struct(start.alias("start"), end.alias("end"), value.alias("value")))).otherwise(nothing)
+
+    def cut(acc: Column, b: Column) -> Column:
+        return F.struct(F.greatest(acc["at"], b["end"]).alias("at"), F.concat(acc["out"], piece(acc["at"], b["start"])).alias("out"))
+
+    over = F.array_sort(F.filter(base, lambda b: (b["start"] < run["end"]) & (run["start"] < b["end"])))
+    pieces = F.aggregate(over, F.struct(run["start"].alias("at"), nothing.alias("out")), cut, lambda acc: F.concat(acc["out"], piece(acc["at"], run["end"])))
+    return F.when(F.size(over) == 0, F.array(run)).otherwise(pieces)
 
 
 def samples(scanned: DataFrame, docs: DataFrame, most_values: int = 20_000, most_docs: int = 2_000, digests: int = 3_000) -> DataFrame:
@@ -75,10 +95,14 @@ def samples(scanned: DataFrame, docs: DataFrame, most_values: int = 20_000, most
     kinds = (F.substring(raw, 1, 40), F.translate(F.base64(F.unhex(raw)), "=", ""), F.upper(F.conv(F.substring(raw, 1, 15), 16, 36)))
     made = n.select(F.explode(F.array(*kinds)).alias("value"))
     some = docs.filter(F.col("text").isNotNull()).select("doc_id", "text").orderBy(F.xxhash64("doc_id", F.col("text")), "doc_id").limit(most_docs)
-    words = F.regexp_extract_all("text", F.lit("[A-Za-z]{3,}"), F.lit(0))
-    pairs = lambda x, i: F.array(x, F.concat_ws("_", x, F.get("w", i + 1)), F.concat(x, F.initcap(F.coalesce(F.get("w", i + 1), F.lit(""))), F.lit("s")))
-    plain = some.select(words.alias("w")).select(F.explode(F.flatten(F.transform("w", pairs))).alias("value"))
-    plain = plain.unionByName(n.select(F.explode(F.array(*[F.lit(s) for s in ("max_value", "getElementById", "user_name_1", "node-type-2", "utf8", "index2", "/usr/local/lib/", "row_count_10")])).alias("value")))
+    # nothing that could be a candidate itself is taken for ordinary
+    alone = lambda of: F.regexp_extract_all("text", F.lit(f"(?<!{IDENTIFIER}){of}(?!{IDENTIFIER})"), F.lit(0))
+    words, short = alone(f"[A-Za-z]{{3,{LEAST - 1}}}"), alone(f"{IDENTIFIER}{{2,{LEAST - 1}}}")
+    pairs = lambda x, i: F.array(x, *[F.concat_ws(by, x, F.get("w", i + 1)) for by in "_-/"], F.concat(x, F.initcap(F.coalesce(F.get("w", i + 1), F.lit(""))), F.lit("s")))
+    plain = some.select(words.alias("w"), short.alias("short")).select(F.explode(F.concat(F.flatten(F.transform("w", pairs)), "short")).alias("value"))
+    day = F.date_add(F.lit("1995-01-01").cast("date"), (F.col("id") * 5 % 14_600).cast("int")).cast("string")
+    plain = plain.unionByName(n.select(F.explode(F.array(F.pmod(F.xxhash64("id"), F.lit(10**13)).cast("string"), F.concat(day, F.lit("T"), F.lpad((F.col("id") % 24).cast("string"), 2, "0")))).alias("value")))
+    plain = plain.unionByName(n.select(F.explode(F.array(*[F.lit(s) for s in ("max_value", "getElementById", "user_name_1", "node-type-2", "utf8", "index2", "/usr/local/lib/", "row_count_10", "----", "____", "====", "++++", "////")])).alias("value")))
     return values.unionByName(made).select("value", F.lit(True).alias("secret")).unionByName(plain.select("value", F.lit(False).alias("secret")))
 
 
@@ -104,18 +128,22 @@ def ratios(labelled: DataFrame) -> list[float]:
     return out
 
 
-def mean_ratio(value: Column, table: list[float]) -> Column:
+def summed_ratio(value: Column, table: list[float]) -> Column:
     literal = F.split(F.lit(",".join(f"{x:.6g}" for x in table)), ",").cast("array<double>")  # folded into a literal
     codes = _codes(value)
-    total = F.aggregate(codes, F.struct(F.lit(-1).alias("last"), F.lit(0.0).alias("sum")), lambda acc, c: F.struct(c.alias("last"), (acc["sum"] + F.when(acc["last"] >= 0, F.get(literal, acc["last"] * _CODES + c)).otherwise(0.0)).alias("sum")), lambda acc: acc["sum"])
-    return total / F.greatest(F.length(value) - 1, F.lit(1))
+    return F.aggregate(codes, F.struct(F.lit(-1).alias("last"), F.lit(0.0).alias("sum")), lambda acc, c: F.struct(c.alias("last"), (acc["sum"] + F.when(acc["last"] >= 0, F.get(literal, acc["last"] * _CODES + c)).otherwise(0.0)).alias("sum")), lambda acc: acc["sum"])
+
+
+def mean_ratio(value: Column, table: list[float]) -> Column:
+    return summed_ratio(value, table) / F.greatest(F.length(value) - 1, F.lit(1))
 
 
 def find_secrets(docs: DataFrame, threshold: float = THRESHOLD, **how) -> DataFrame:
     """One row for each row of docs: doc_id and `spans`, an array of (start, rank, end, kind, value), by start and kind. Places count code points; ends are exclusive."""
     scanned = materialize(scan(docs))
     table = ratios(samples(scanned, docs, **how))
-    random = F.filter("candidate", lambda c: mean_ratio(c["value"], table) >= threshold)
+    least = lambda c: F.greatest(threshold * (F.length(c["value"]) - 1), F.lit(EVIDENCE))
+    random = F.filter("candidate", lambda c: summed_ratio(c["value"], table) >= least(c))
 
     def named(rank: int, kind: str, spans: Column) -> Column:
         return F.transform(spans, lambda s: F.struct(s["start"].alias("start"), F.lit(rank).alias("rank"), s["end"].alias("end"), F.lit(kind).alias("kind"), s["value"].alias("value")))

@@ -53,5 +53,18 @@ def test_models_tell_random_from_ordinary(spark):
     assert min(a, b) > secrets.THRESHOLD > max(c, d)
 
 
+def test_likelihood_alone_decides_on_runs_and_on_what_base_spans_leave_of_them(spark):
+    keys = ["x9Kd82nQ0zLw71Vb", "Zq8RkLmXvB9t", "ZqKRkLmXvBWtYwQHsNxpQe", "QZXKVWJPBGFM"]
+    head, tail = "Zq8Rk2LmX0vB", "YwQHsNxpQeKv"
+    plainly = ["internationalization", "state-of-the-art", "170000000000012", "2024-01-15T10", "-" * 30, "_" * 12, "=" * 20, "anotherOrdinaryName"]
+    texts = [f"see {k} here" for k in keys] + [f"({head}0123456789abcdef{tail})"] + [f"see {w} here" for w in plainly]
+    prose = pq.read_table("/root/testdata/sf0.001/documents.parquet", columns=["text"])["text"].to_pylist()
+    docs = spark.createDataFrame(list(enumerate(texts + prose)), "doc_id long, text string")
+    by = {r.doc_id: r.spans for r in secrets.report(secrets.find_secrets(docs)).collect()}
+    assert [by[i] for i in range(len(keys))] == [f"random:4:{4 + len(k)}" for k in keys]
+    assert by[len(keys)] == "random:1:13,hex:13:29,random:29:41"
+    assert all(by[i] == "" for i in range(len(keys) + 1, len(texts))), by
+
+
 def test_empty_table(spark):
     assert secrets.find_secrets(spark.createDataFrame([], "doc_id long, text string")).count() == 0
