@@ -53,44 +53,45 @@ def rows_of(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, SCHEMA)
 
 
-#: (side, samples): as many samples as keep a run short on one machine.
-RESOLUTIONS = [(32, 100), (64, 100), (128, 50), (256, 20), (512, 5)]
-BATCHES = [(64, 10), (64, 50), (64, 100), (64, 200)]
+#: (side, samples) of the sweeps over resolution and over the batch, and the kept corners: a series for each ratio.
+RESOLUTIONS = [(n, 100) for n in (32, 64, 128, 256, 512)]
+BATCHES = [(64, n) for n in (10, 50, 100, 500, 1000, 2000, 5000)]
+KEEPS = (2, 3, 4, 5, 6, 7)
 
 
 @query()
 def bench_res_compress(spark, d):
-    return rows_of(spark, codec_rows(spark, d, "resolution", RESOLUTIONS, (4,), "compress"))
+    return rows_of(spark, codec_rows(spark, d, "resolution", RESOLUTIONS, KEEPS, "compress"))
 
 
 @query()
 def bench_res_decompress(spark, d):
-    return rows_of(spark, codec_rows(spark, d, "resolution", RESOLUTIONS, (4,), "decompress"))
+    return rows_of(spark, codec_rows(spark, d, "resolution", RESOLUTIONS, KEEPS, "decompress"))
 
 
 @query()
 def bench_bd_compress(spark, d):
-    return rows_of(spark, codec_rows(spark, d, "batch", BATCHES, (4,), "compress"))
+    return rows_of(spark, codec_rows(spark, d, "batch", BATCHES, KEEPS, "compress"))
 
 
 @query()
 def bench_bd_decompress(spark, d):
-    return rows_of(spark, codec_rows(spark, d, "batch", BATCHES, (4,), "decompress"))
+    return rows_of(spark, codec_rows(spark, d, "batch", BATCHES, KEEPS, "decompress"))
 
 
 @query()
 def bench_engines(spark, d):
     out = []
     for engine in ("arrow", "sql", "dense"):
-        out += codec_rows(spark, d, "engine", [(64, 50)], (4,), "decompress", engine)
+        out += codec_rows(spark, d, "engine", RESOLUTIONS, KEEPS, "decompress", engine)
     return rows_of(spark, out)
 
 
 @query()
 def bench_serial(spark, d):
-    """Planes of 256 with and without 2 x 2 sub-tiles, against planes of 128."""
-    out = codec_rows(spark, d, "serial", [(256, 8)], (7, 4, 2), "decompress", "dense", (1, 2))
-    return rows_of(spark, out + codec_rows(spark, d, "serial", [(128, 8)], (7, 4, 2), "decompress", "dense"))
+    """Planes of 512 with and without 2 x 2 sub-tiles, against planes of 256."""
+    out = codec_rows(spark, d, "serial", [(512, 100)], KEEPS[::-1], "decompress", "dense", (1, 2))
+    return rows_of(spark, out + codec_rows(spark, d, "serial", [(256, 100)], KEEPS[::-1], "decompress", "dense"))
 
 
 @query()
