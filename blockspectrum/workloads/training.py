@@ -168,7 +168,7 @@ def train_classify(spark, d):
 
 @query()
 def train_classify_mlp(spark, d):
-    return rows_of(spark, classify(spark, d, (("corner", (2, 5)),), hidden=12))
+    return rows_of(spark, classify(spark, d, hidden=12))
 
 
 @query()
@@ -188,20 +188,20 @@ def train_segment(spark, d):
 
 @query()
 def train_triangle(spark, d):
-    kinds = (("corner", (2, 5, 7)), ("triangle", (2, 5, 7)))
-    return rows_of(spark, classify(spark, d, kinds, epochs=15) + denoise(spark, d, kinds, (40,)) + reconstruct(spark, d, kinds) + segment(spark, d, kinds))
+    kinds = (("corner", KEEPS), ("triangle", KEEPS))
+    return rows_of(spark, classify(spark, d, kinds) + denoise(spark, d, kinds) + reconstruct(spark, d, kinds) + segment(spark, d, kinds))
 
 
 @query()
 def compare_fixed_rate(spark, d):
-    kinds = (("corner", (2, 5)), ("fixed_rate", (2, 5)))
-    return rows_of(spark, classify(spark, d, kinds, epochs=15) + denoise(spark, d, kinds, (40,)))
+    kinds = (("corner", KEEPS), ("fixed_rate", KEEPS))
+    return rows_of(spark, classify(spark, d, kinds) + denoise(spark, d, kinds))
 
 
 @query()
 def curves_of_training(spark, d):
     """Differences from the base run, and whether they are within three percent."""
-    m = rows_of(spark, reconstruct(spark, d) + denoise(spark, d, amplitudes=(40,))).withColumn("metric", F.concat_ws(":", "metric", "test_policy")).drop("test_policy")
+    m = rows_of(spark, classify(spark, d) + denoise(spark, d) + reconstruct(spark, d) + segment(spark, d)).withColumn("metric", F.concat_ws(":", "metric", "test_policy")).drop("test_policy")
     return within(against_base(m))
 
 
