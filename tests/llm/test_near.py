@@ -3,6 +3,7 @@ import random
 import re
 
 import numpy as np
+import pytest
 
 from blockspectrum.llm import near
 from blockspectrum.llm.components import connected
@@ -115,3 +116,9 @@ def test_components(spark):
             if a != b:
                 root[a] = root[b] = min(root[a], root[b])
     assert got == root
+
+
+def test_components_do_not_end_unsettled_in_silence(spark):
+    chain = spark.createDataFrame([(i, i + 1) for i in range(100)], "u long, v long")
+    with pytest.raises(RuntimeError, match="3 rounds"):
+        connected(chain, most_rounds=3)
