@@ -45,6 +45,24 @@ def checked_broadcast(df: DataFrame, most_rows: int = 100_000) -> DataFrame:
     return F.broadcast(df) if df.count() <= most_rows else df
 
 
+#: A key with at most so many rows is no burden for a task.
+HOT_ROWS = 10_000
+
+
+def spread_join(rows: DataFrame, per_key: DataFrame, key: str, count: str, total: int, least: int = HOT_ROWS) -> DataFrame:
+    """Inner join of rows with per_key (one row for each key; count: how many of `rows` have it; total: their sum).
+
+    Keys that more than a thousandth of all rows have, so fewer than a thousand keys at any size, are broadcast; the rest
+    is joined by a shuffle, in which no key is large.
+    """
+    limit = max(least, total // 1000)
+    if total <= limit:
+        return rows.join(per_key.drop(count), key)
+    hot = per_key.filter(F.col(count) > limit).drop(count)
+    rest = rows.join(F.broadcast(hot.select(key)), key, "left_anti").join(per_key.filter(F.col(count) <= limit).drop(count), key)
+    return rows.join(F.broadcast(hot), key).unionByName(rest)
+
+
 def plan_bytes(df: DataFrame) -> int:
     """The optimizer's estimate of the input's bytes, or a count where it has none: only sizes partitions, never decides about rows."""
     known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
@@ -58,6 +76,24 @@ def partitions_for(df: DataFrame, bytes_each: int, least: int = 8, most: int = 1
     return max(least, min(most, -(-plan_bytes(df) // bytes_each)))
 
 
+def named(column: str) -> Column:
+    """The column of that very name, whatever signs are in it."""
+    return F.col("`" + column.replace("`", "``") + "`")
+
+
+def boxed(docs: DataFrame, *read: str) -> DataFrame:
+    """The caller's columns in one struct, `own`, and those that an operator reads, so that no name of the operator's clashes."""
+    return docs.select(F.struct(*[named(c) for c in docs.columns]).alias("own"), *[named(c) for c in read])
+
+
+def unboxed(df: DataFrame, columns: list[str], made: dict[str, Column] | None = None, replaced: dict[str, Column] | None = None) -> DataFrame:
+    """The caller's columns again, some with new values (replaced), and those that the operator adds (made), which take the place of the caller's of the same name."""
+    made, replaced = made or {}, replaced or {}
+    lower = {k.lower() for k in made}
+    kept = [replaced.get(c, F.col("own").getField(c)).alias(c) for c in columns if c.lower() not in lower]
+    return df.select(*kept, *[v.alias(k) for k, v in made.items()])
+
+
 def text_of(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 

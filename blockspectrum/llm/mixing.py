@@ -13,7 +13,8 @@ as its size asks for.
 Nulls: a null text has no words, a null source is a source of its own (last in order), a null doc_id is hashed as
 the word null. Rows that agree in doc_id, source and size are taken alike. Documents without words are taken
 once as they cost nothing, unless their source's words are all 0, in which case nothing is taken from it.
-Empty tables give empty results. Other columns pass through; the operator's own names start with `m_`.
+Empty tables give empty results. Other columns pass through; `mix_sources` adds m_size, m_source_size, m_target and
+m_copies, which take the place of the caller's columns of the same name, and `mixed` adds none.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
-from .common import checked_broadcast, materialize, text_of, word_count
+from .common import boxed, checked_broadcast, materialize, text_of, unboxed, word_count
 
 WEIGHTS = (3, 1, 2)
 ROWS_EACH = 50_000
@@ -86,9 +87,9 @@ def cuts(sized: DataFrame, cap: int = 2, **how) -> DataFrame:
     return materialize(per.join(last, F.col("m_source").eqNullSafe(F.col("c_source")), "left").drop("c_source"))
 
 
-def mix_sources(docs: DataFrame, cap: int = 2, **how) -> DataFrame:
-    """docs with m_size, m_source_size, m_target and m_copies (how often the mix takes the document: 0 to cap)."""
-    x = docs.withColumn("m_size", word_count(text_of())).withColumn("m_place", place()).withColumn("m_id", F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))
+def _taken(docs: DataFrame, cap: int, **how) -> DataFrame:
+    """own (the caller's columns), m_size, m_source_size, m_target and m_copies."""
+    x = boxed(docs, "doc_id", "source", "text").withColumn("m_size", word_count(text_of())).withColumn("m_place", place()).withColumn("m_id", F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))
     sized = materialize(x.select(F.col("source").alias("m_source"), "m_place", "m_id", "m_size"))
     cut = checked_broadcast(cuts(sized, cap, **how)).drop("m_docs")
     x = x.join(cut, F.col("source").eqNullSafe(F.col("m_source")), "left")
@@ -96,9 +97,15 @@ def mix_sources(docs: DataFrame, cap: int = 2, **how) -> DataFrame:
     last = F.col("m_last")
     upto = F.struct(last["m_place"].alias("m_place"), last["m_id"].alias("m_id"), last["m_size"].alias("m_size"))
     copies = F.when(last.isNull(), 0).otherwise(last["m_epoch"] + F.when(own <= upto, 1).otherwise(0))
-    return x.withColumn("m_copies", copies.cast("int")).drop("m_place", "m_id", "m_source", "m_last")
+    return x.withColumn("m_copies", copies.cast("int"))
+
+
+def mix_sources(docs: DataFrame, cap: int = 2, **how) -> DataFrame:
+    """docs with m_size, m_source_size, m_target and m_copies (how often the mix takes the document: 0 to cap)."""
+    return unboxed(_taken(docs, cap, **how), docs.columns, {c: F.col(c) for c in ("m_size", "m_source_size", "m_target", "m_copies")})
 
 
-def mixed(docs: DataFrame) -> DataFrame:
+def mixed(docs: DataFrame, cap: int = 2, **how) -> DataFrame:
     """The mix itself: each document as often as it is taken, with its own columns."""
-    return mix_sources(docs).filter("m_copies > 0").withColumn("m_copy", F.explode(F.sequence(F.lit(1), F.col("m_copies")))).select(*docs.columns)
+    x = _taken(docs, cap, **how).filter("m_copies > 0").withColumn("m_copy", F.explode(F.sequence(F.lit(1), F.col("m_copies"))))
+    return unboxed(x, docs.columns)

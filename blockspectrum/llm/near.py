@@ -8,14 +8,15 @@
 3. Inside a run of equal prefixes, signatures elect leaders instead of forming all pairs: a leader is compared with
    everything left in the run, what is likely near it is linked to it, and what is very near it leaves, as the leader
    then stands for it at every shorter prefix (distances obey the triangle inequality). A run thus gives at most one
-   edge less than it has members.
+   edge less than it has members. A shard in which a frequent prefix lies is cut by a salt; each part elects leaders by
+   itself, and the leaders that are left of all parts meet in a second election.
 4. Linked sets meet, component by component, and all their pairs are counted exactly. A component too large for a task
    is cut into tiles of two blocks each, so no pair is left out and none is emitted: a tile returns each member's number
    of links and a spanning tree.
 
 Nulls: a null text is empty; documents without words form one class without links. Null doc_ids count as the largest.
 Rows repeated whole belong to one class. Very long texts only have larger sets. Empty tables give empty results.
-Columns other than doc_id and text are not read.
+Columns other than doc_id and text are not read; `one_of_each` returns the caller's columns, whatever their names.
 """
 
 from __future__ import annotations
@@ -26,8 +27,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window
 
-from .common import bytes_of, materialize, mix, partitions_for, pieces, span_hash, text_of, word_spans
+from .common import boxed, bytes_of, materialize, mix, partitions_for, pieces, span_hash, spread_join, text_of, unboxed, word_spans
 from .components import connected
 
 WIDTH, TREES, DEPTH = 5, 16, 8
@@ -106,8 +108,8 @@ class Linker:
             self.label[np.isin(self.label, labels[new])] = self.label[leader]
 
 
-def forest_edges(keys: list[bytes], prefix: np.ndarray, small: np.ndarray, stop: int) -> list[tuple[int, int]]:
-    """prefix: minima of one tree for each set (n x DEPTH); small: the short signatures. Edges between sets that may be near."""
+def forest_edges(keys: list[bytes], prefix: np.ndarray, small: np.ndarray, stop: int) -> tuple[list[tuple[int, int]], np.ndarray]:
+    """prefix: minima of one tree for each set (n x DEPTH); small: the short signatures. Edges between sets that may be near, and the sets for which no other stands."""
     order = np.lexsort(prefix.T[::-1])
     found = Linker(len(keys))
     live = order
@@ -133,23 +135,50 @@ def forest_edges(keys: list[bytes], prefix: np.ndarray, small: np.ndarray, stop:
                 out[left[alike >= CLOSE]] = True
                 left = left[alike < CLOSE]
         live = live[~out]
-    return found.edges
+    return found.edges, live
+
+
+FOREST = "u binary, v binary, shard int, set_key binary, prefix binary, small binary"
 
 
 def _forest(stop: int):
+    """Edges, and with a `salts` above 1 the leaders that are left, as rows for the second election."""
+
     def run(table: pa.Table) -> pa.Table:
         keys = table.column("set_key").to_pylist()
         n = len(keys)
-        edges = []
-        if n > 1:
-            prefix = np.frombuffer(b"".join(table.column("prefix").to_pylist()), ">u4").reshape(n, DEPTH).astype(np.uint32)
-            small = np.frombuffer(b"".join(table.column("small").to_pylist()), np.uint8).reshape(n, -1)
-            edges = forest_edges(keys, prefix, small, stop)
-        return pa.table({"u": pa.array([keys[a] for a, _ in edges], pa.binary()), "v": pa.array([keys[b] for _, b in edges], pa.binary())})
+        prefix = np.frombuffer(b"".join(table.column("prefix").to_pylist()), ">u4").reshape(n, DEPTH).astype(np.uint32)
+        small = np.frombuffer(b"".join(table.column("small").to_pylist()), np.uint8).reshape(n, -1)
+        edges, live = forest_edges(keys, prefix, small, stop)
+        left = table.take(pa.array(np.sort(live) if table.column("salts")[0].as_py() > 1 else live[:0]))
+        none = lambda k, kind: pa.nulls(k, kind)
+        cols = {"u": pa.array([keys[a] for a, _ in edges] + [None] * len(left), pa.binary()), "v": pa.array([keys[b] for _, b in edges] + [None] * len(left), pa.binary())}
+        for name, kind in (("shard", pa.int32()), ("set_key", pa.binary()), ("prefix", pa.binary()), ("small", pa.binary())):
+            cols[name] = pa.chunked_array([none(len(edges), kind), *left.column(name).cast(kind).chunks])
+        return pa.table(cols)
 
     return run
 
 
+#: Rows of a shard from which it is cut into parts of about as many.
+SHARD_ROWS = 50_000
+
+
+def _elected(trees: DataFrame, stop: int) -> DataFrame:
+    """trees: (shard, set_key, prefix, small). Edges (u, v) of all shards."""
+    per = trees.groupBy("shard").agg(F.count("*").alias("k"))
+    # those above a thousandth of all rows or SHARD_ROWS: fewer than a thousand, at any size
+    total = F.sum("k").over(Window.partitionBy(F.lit(0)).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
+    limit = F.greatest(F.lit(SHARD_ROWS), (total / 1000).cast("long"))
+    hot = materialize(per.withColumn("limit", limit).filter("k > limit").select("shard", F.ceil(F.col("k") / SHARD_ROWS).cast("int").alias("salts")))
+    if hot.isEmpty():
+        return trees.withColumn("salts", F.lit(1)).groupBy("shard").applyInArrow(_forest(stop), FOREST).select("u", "v")
+    x = trees.join(F.broadcast(hot), "shard", "left").withColumn("salts", F.coalesce("salts", F.lit(1)))
+    first = materialize(x.withColumn("salt", F.pmod(F.xxhash64("set_key"), F.col("salts"))).groupBy("shard", "salt").applyInArrow(_forest(stop), FOREST))
+    second = first.filter("set_key IS NOT NULL").withColumn("salts", F.lit(1)).groupBy("shard").applyInArrow(_forest(stop), FOREST)
+    return first.filter("u IS NOT NULL").select("u", "v").unionByName(second.select("u", "v"))
+
+
 def _overlaps(rows: list[np.ndarray], cols: list[np.ndarray]) -> np.ndarray:
     """Sizes of all intersections, by products of 0/1 matrices over slices of the common elements."""
     size = lambda sets: np.array([len(s) for s in sets])
@@ -254,8 +283,7 @@ def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float =
     trees = sets.select("set_key", "small", "minima", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree"))
     trees = trees.select("set_key", "small", "tree", F.expr(f"substring(minima, tree * {4 * DEPTH} + 1, {4 * DEPTH})").alias("prefix"))
     trees = trees.withColumn("shard", F.col("tree") * shards + F.pmod(F.xxhash64(F.expr(f"substring(prefix, 1, {4 * stop})")), F.lit(shards)).cast("int"))
-    edges = trees.select("shard", "set_key", "prefix", "small").groupBy("shard").applyInArrow(_forest(stop), "u binary, v binary")
-    comps = connected(edges)
+    comps = connected(_elected(trees.select("shard", "set_key", "prefix", "small"), stop))
     reps = full.groupBy("set_key").agg(F.min(F.struct("doc_id", "text_hash")).alias("rep"), F.max("n_shingles").alias("n"))
     parts = materialize(comps.join(reps, comps.node == reps.set_key).select("set_key", F.col("rep.doc_id").alias("r_id"), F.col("rep.text_hash").alias("r_hash"), "n", F.col("root").alias("comp")))
     load = parts.groupBy(F.col("comp").alias("c")).agg(F.count("*").alias("c_sets"), F.sum("n").alias("c_shingles"))
@@ -280,27 +308,34 @@ def near_classes(docs: DataFrame, near: tuple[int, int] = NEAR, recall: float =
 
 
 def near_join(docs: DataFrame, **how) -> DataFrame:
-    """One row for each row of docs: doc_id, class_id (least doc_id of its class), links (different sets near its own), class_size, class_key, set_key and text_hash."""
+    """One row for each row of docs: doc_id, class_id (least doc_id of its class), links (different sets near its own), class_size, class_key, set_key and text_hash.
+
+    A set's rows are added up first, then a class's sets; the numbers go back the same way by `spread_join`, so neither a
+    set of very many copies nor a class of very many sets is one task's.
+    """
     members, classes = near_classes(docs, **how)
-    classes = classes.withColumnRenamed("set_key", "c_key")
-    x = members.join(classes, members.set_key == classes.c_key, "left")
-    x = x.select("doc_id", "text_hash", "set_key", F.coalesce("root", "set_key").alias("class_key"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
-    first = x.groupBy(F.col("class_key").alias("f_key")).agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size"))
-    return x.join(first, x.class_key == first.f_key).select("doc_id", "class_id", "links", "class_size", "class_key", "set_key", "text_hash")
+    per_set = members.groupBy("set_key").agg(F.min("doc_id").alias("least"), F.count("*").alias("s_rows"))
+    linked = classes.select(F.col("set_key").alias("c_key"), "root", "links")
+    sets = per_set.join(linked, F.col("set_key") == F.col("c_key"), "left")
+    sets = materialize(sets.select("set_key", "least", "s_rows", F.coalesce("root", "set_key").alias("class_key"), F.coalesce("links", F.lit(0)).cast("long").alias("links")))
+    n_sets, n_rows = sets.agg(F.count("*"), F.coalesce(F.sum("s_rows"), F.lit(0))).first()
+    whole = sets.groupBy("class_key").agg(F.min("least").alias("class_id"), F.sum("s_rows").alias("class_size"), F.count("*").alias("k"))
+    numbers = spread_join(sets.drop("least"), whole, "class_key", "k", n_sets)
+    return spread_join(members, numbers, "set_key", "s_rows", n_rows).select("doc_id", "class_id", "links", "class_size", "class_key", "set_key", "text_hash")
 
 
 def one_of_each(docs: DataFrame, **how) -> DataFrame:
     """docs without the near copies: of each class the row with the least doc_id (nulls last) stays, as it is."""
-    x = near_join(docs.select("doc_id", "text"), **how)
+    x = materialize(near_join(docs.select("doc_id", "text"), **how))
     here = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("text_hash"))
-    best = x.groupBy(F.col("class_key").alias("b_key")).agg(F.min(here).alias("best"))
-    x = x.join(best, x.class_key == best.b_key).select(F.col("doc_id").alias("g_id"), F.col("text_hash").alias("g_hash"), (here == F.col("best")).alias("stays"))
+    best = x.groupBy("class_key").agg(F.min(here).alias("best"), F.count("*").alias("k"))
+    x = spread_join(x, best, "class_key", "k", x.count()).select(F.col("doc_id").alias("g_id"), F.col("text_hash").alias("g_hash"), (here == F.col("best")).alias("stays"))
     x = materialize(x.groupBy("g_id", "g_hash", "stays").agg(F.count("*").alias("g_n")))
-    own = docs.withColumn("o_hash", F.xxhash64(text_of()))
+    own = boxed(docs, "doc_id", "text").select("own", "doc_id", F.xxhash64(text_of()).alias("o_hash"))
     same = F.col("doc_id").eqNullSafe(F.col("g_id")) & (F.col("o_hash") == F.col("g_hash"))
     repeated = x.filter("stays AND g_n > 1")
     if repeated.isEmpty():
-        return own.join(x.filter("NOT stays").hint("merge"), same, "left_anti").select(*docs.columns)
+        return unboxed(own.join(x.filter("NOT stays").hint("merge"), same, "left_anti"), docs.columns)
     # of rows repeated whole one stays
-    once = own.join(repeated, same).dropDuplicates(["g_id", "g_hash"]).select(*docs.columns)
-    return own.join(x.filter("NOT stays OR g_n > 1").hint("merge"), same, "left_anti").select(*docs.columns).unionByName(once)
+    once = own.join(repeated, same).dropDuplicates(["g_id", "g_hash"]).select("own")
+    return unboxed(own.join(x.filter("NOT stays OR g_n > 1").hint("merge"), same, "left_anti").select("own").unionByName(once), docs.columns)

@@ -8,7 +8,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import exact, lines, lm, mixing, near, packing, quality, secrets, suffix, toxicity
-from .common import materialize
 from .sql import ORACLE  # noqa: F401
 
 
@@ -36,8 +35,7 @@ def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    x = quality.measure(_table(spark, sf_dir, "documents")).drop("text")
-    x = quality.judge(materialize(x))
+    x = quality.judge(_table(spark, sf_dir, "documents"), columns=["doc_id"])
     counts = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
     return x.select("doc_id", *[F.col(f"q_{c}").alias(c) for c in counts])
 

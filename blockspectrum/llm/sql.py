@@ -28,7 +28,7 @@ FROM k GROUP BY doc_id, id, source, size, source_size, target
 """
 
 _SHARES = ("symbol", "dup_line", "repeat", "upper")
-_MARGIN = "CASE share WHEN 'symbol' THEN 20 WHEN 'dup_line' THEN 150 WHEN 'repeat' THEN 200 ELSE 120 END"
+_BUCKET = lambda part, whole: f"CASE WHEN {part} > 0 THEN CAST(ceil(ln(CAST({part} AS DOUBLE) / {whole}) / ln(1.02)) AS BIGINT) ELSE -1000000 END"
 
 QUALITY_CTE = rf"""
 q_words AS (
@@ -42,20 +42,16 @@ q_counts AS (
          coalesce(r.n, 0) AS n_repeat_words, len(regexp_extract_all(coalesce(text, ''), '\p{{Lu}}')) AS n_upper
   FROM q_words w LEFT JOIN q_rep r USING (rid)),
 q_shares AS (
-  SELECT *, CASE WHEN word_chars > 0 THEN n_symbols * 1000 // word_chars ELSE 0 END AS symbol,
-            CASE WHEN n_lines > 0 THEN n_dup_lines * 1000 // n_lines ELSE 0 END AS dup_line,
-            CASE WHEN n_words > 0 THEN n_repeat_words * 1000 // n_words ELSE 0 END AS repeat,
-            CASE WHEN word_chars > 0 THEN n_upper * 1000 // word_chars ELSE 0 END AS upper,
+  SELECT *, {_BUCKET("n_symbols", "word_chars")} AS symbol, {_BUCKET("n_dup_lines", "n_lines")} AS dup_line,
+            {_BUCKET("n_repeat_words", "n_words")} AS repeat, {_BUCKET("n_upper", "word_chars")} AS upper,
             n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM q_counts),
 q_long AS ({" UNION ALL ".join(f"SELECT lang, source, '{s}' AS share, {s} AS bin FROM q_shares" for s in _SHARES)}),
-q_own AS (SELECT lang, source, share, count(*) AS docs, quantile_disc(bin, 0.25) AS q25, quantile_disc(bin, 0.75) AS q75 FROM q_long GROUP BY ALL),
-q_lang AS (SELECT lang, share, count(*) AS docs, quantile_disc(bin, 0.25) AS q25, quantile_disc(bin, 0.75) AS q75 FROM q_long GROUP BY ALL),
-q_all AS (SELECT share, quantile_disc(bin, 0.25) AS q25, quantile_disc(bin, 0.75) AS q75 FROM q_long GROUP BY ALL),
+q_own AS (SELECT lang, source, share, count(*) AS docs, quantile_disc(bin, 0.96) AS top FROM q_long GROUP BY ALL),
+q_lang AS (SELECT lang, share, count(*) AS docs, quantile_disc(bin, 0.96) AS top FROM q_long GROUP BY ALL),
+q_all AS (SELECT share, quantile_disc(bin, 0.96) AS top FROM q_long GROUP BY ALL),
 q_fence AS (
-  SELECT o.lang, o.source, share, hi + 4 * (hi - lo) + {_MARGIN} AS fence FROM (
-    SELECT o.lang, o.source, o.share, CASE WHEN o.docs >= 200 THEN o.q25 WHEN l.docs >= 200 THEN l.q25 ELSE a.q25 END AS lo,
-           CASE WHEN o.docs >= 200 THEN o.q75 WHEN l.docs >= 200 THEN l.q75 ELSE a.q75 END AS hi
-    FROM q_own o JOIN q_lang l ON o.lang IS NOT DISTINCT FROM l.lang AND o.share = l.share JOIN q_all a ON o.share = a.share) o),
+  SELECT o.lang, o.source, o.share, CASE WHEN o.docs >= 50 THEN o.top WHEN l.docs >= 50 THEN l.top ELSE a.top END AS fence
+  FROM q_own o JOIN q_lang l ON o.lang IS NOT DISTINCT FROM l.lang AND o.share = l.share JOIN q_all a ON o.share = a.share),
 q_cut AS (SELECT lang, source, {", ".join(f"max(CASE WHEN share = '{s}' THEN fence END) AS f_{s}" for s in _SHARES)} FROM q_fence GROUP BY ALL),
 q_out AS (SELECT s.*, NOT base_failed AND {" AND ".join(f"{s} <= f_{s}" for s in _SHARES)} AS kept
           FROM q_shares s JOIN q_cut c ON s.lang IS NOT DISTINCT FROM c.lang AND s.source IS NOT DISTINCT FROM c.source)

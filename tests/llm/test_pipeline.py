@@ -1,6 +1,7 @@
 """The pipeline against the same steps done plainly in Python, and on odd tables."""
 
 import hashlib
+import math
 import re
 from collections import Counter
 
@@ -38,6 +39,32 @@ def plain_lines(rows):
     return {r.doc_id: "\n".join(s for p, s in enumerate(r.text.split("\n")) if p not in gone.get(r.doc_id, ())) for r in rows}
 
 
+def plain_quality(rows):
+    """Documents within the base rule and the 0.96 quantiles of the buckets (2 % wide) of their group, language or all."""
+    bucket = lambda part, whole: math.ceil(math.log(part / whole) / math.log(1.02)) if part else -1_000_000
+    shares, good = {}, set()
+    for r in rows:
+        w = WORDS.findall(r.text)
+        rep = Counter(zip(w, w[1:], w[2:]))
+        covered = len({p + k for p in range(len(w) - 2) if rep[tuple(w[p : p + 3])] > 1 for k in range(3)})
+        ls, chars = [x for x in r.text.split("\n") if WORDS.search(x)], sum(map(len, w))
+        symbols, upper = (len(re.findall(p, r.text)) for p in (r"[#*$%&|<>]", r"[A-ZÀ-ÖØ-Þ]"))
+        shares[r.doc_id] = (bucket(symbols, chars), bucket(len(ls) - len(set(ls)), len(ls)), bucket(covered, len(w)), bucket(upper, chars))
+        if len(w) >= 50 and 2 * covered <= len(w):
+            good.add(r.doc_id)
+    for k in range(4):
+        groups = {}
+        for r in rows:
+            for key in ((r.lang, r.source), (r.lang,), ()):
+                groups.setdefault(key, []).append(shares[r.doc_id][k])
+        top = {key: sorted(v)[-(-960 * len(v) // 1000) - 1] for key, v in groups.items()}
+        for r in rows:
+            key = next(x for x in ((r.lang, r.source), (r.lang,), ()) if len(groups[x]) >= 50 or not x)
+            if shares[r.doc_id][k] > top[key]:
+                good.discard(r.doc_id)
+    return good
+
+
 def plain_near(texts):
     def bag(t):
         w = WORDS.findall(t)
@@ -93,13 +120,7 @@ def test_stages_against_plain_python(spark, docs):
     kept = stage(spark, 0, docs).cache()
     assert kept.columns == docs.columns and 0 < kept.count() < docs.count()
     texts = {r.doc_id: r.text for r in docs.collect()}
-    for d in {r.doc_id for r in docs.collect()} - {r.doc_id for r in kept.collect()}:
-        w = WORDS.findall(texts[d])
-        rep = Counter(zip(w, w[1:], w[2:]))
-        covered = {p + k for p in range(len(w) - 2) if rep[tuple(w[p : p + 3])] > 1 for k in range(3)}
-        lines = [x for x in texts[d].split("\n") if WORDS.search(x)]
-        odd = sum(texts[d].count(c) for c in "#*$%&|<>") or len(lines) - len(set(lines)) or sum(c.isupper() for c in texts[d]) * 10 > len(texts[d])
-        assert len(w) < 50 or 2 * len(covered) > len(w) or odd or len(covered) * 5 > len(w), d
+    assert {r.doc_id for r in kept.collect()} == plain_quality(docs.collect())
     lined = stage(spark, 1, kept).cache()
     assert {r.doc_id: r.text for r in lined.collect()} == plain_lines(kept.collect())
     single = stage(spark, 2, lined).cache()
@@ -118,7 +139,7 @@ def test_stages_against_plain_python(spark, docs):
 
 def test_run_on_odd_tables(spark, docs, tmp_path):
     odd = spark.createDataFrame([(None, None, None, None, None), (1, "", "en", None, 0), (2, "a b c", None, "s", 5), (2, "a b c", None, "s", 5), (3, "\n\n", "en", "s", 2)], docs.schema)
-    wide = docs.limit(40).unionByName(odd).selectExpr("*", "1 AS kept", "'z' AS set_key", "2 AS tile", "3 AS m_size2")
+    wide = docs.limit(40).unionByName(odd).selectExpr("*", "1 AS kept", "'z' AS set_key", "2 AS tile", "3 AS m_size", "4 AS l_kept", "5 AS q_kept", "6 AS o_hash")
     wide.write.parquet(f"{tmp_path}/odd/documents.parquet")
     docs.limit(0).write.parquet(f"{tmp_path}/none/documents.parquet")
     assert corpus_pipeline.run(spark, f"{tmp_path}/odd").count() > 0
