@@ -2,12 +2,17 @@
 
 Every task tokenizes its documents, cuts what is longer than a sequence and packs the pieces online: a fixed number
 of bins is open, a bitset has a bit for each free space that some open bin has, and a piece goes to the bin whose free
-space is the least that holds it. When a piece fits nowhere and no bin is left to open, the fullest bin closes. So a
-task's memory is bounded by its open bins and one batch, nothing is shuffled, and a task that is run anew packs alike.
+space is the least that holds it. When a piece fits nowhere and no bin is left to open, the fullest bin closes and its
+pieces go out. So a task's memory is bounded by its open bins and one batch, and a task that is run anew packs alike.
+
+The pieces of the bins that are still open at a task's end come out marked. They are packed again, those of about
+GROUP_BINS bins of all tasks together, by best fit from the longest on; only their numbers and lengths move for that. How
+many sequences there are thus hardly depends on how the table is cut.
 
 Tokenizing goes by units: a text is cut before each lone space (one that stands between two characters that are not
 white space), where the pre-tokenizer always starts a new token. Each unit that a worker has not met is tokenized once by
-the library and then looked up by its 64-bit hash; the rest is array work.
+the library and then looked up by its 64-bit hash; the rest is array work. A worker keeps at most KEPT_UNITS units, so the
+chance that any two of them share a hash is below 3 * 10^-8 for each million units it meets.
 
 Nulls: a null text is empty and gives one piece that holds the end id alone. A null doc_id passes through. Repeated
 rows are packed each for itself. Very long texts become many full pieces, the first of which may be shorter. An empty
@@ -16,6 +21,7 @@ table gives an empty result.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bytes_of, pieces, span_hash
+from .common import bytes_of, materialize, pieces, span_hash
 
 VOCABULARY = "byte_bpe_50k.json"
 OPEN_BINS = 256
@@ -168,6 +174,7 @@ class OpenBins:
 
     def __init__(self, size: int, most: int):
         self.size, self.most, self.n, self.made = size, most, 0, 0
+        self.closed: list[int] = []
         self.free = 0  # bit f: some open bin has f free
         self.bins: list[list[tuple[int, int]]] = [[] for _ in range(size + 1)]  # by free space: (bin, used)
 
@@ -177,6 +184,8 @@ class OpenBins:
             self.bins[left].append((number, used))
             self.free |= 1 << left
             self.n += 1
+        else:
+            self.closed.append(number)
 
     def _take(self, left: int) -> tuple[int, int]:
         got = self.bins[left].pop()
@@ -192,52 +201,86 @@ class OpenBins:
             number, used = self._take(length + (fits & -fits).bit_length() - 1)
         else:
             if self.n >= self.most:
-                self._take((self.free & -self.free).bit_length() - 1)  # the fullest closes
+                self.closed.append(self._take((self.free & -self.free).bit_length() - 1)[0])  # the fullest closes
             number, used = self.made, 0
             self.made += 1
         self._open(number, used + length)
         return number, used
 
 
-SCHEMA = "piece int, start long, length long, ids binary, sequence_id long, offset long"
+#: Open bins of all tasks that are packed anew together.
+GROUP_BINS = 4096
+
+
+def _again(size: int):
+    """New bin and place for each of the pieces (row, length)."""
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        row, length = table.column("row").to_numpy(), table.column("length").to_numpy()
+        order = np.lexsort((row, -length))
+        bins = OpenBins(size, len(row) + 1)
+        to = [bins.put(int(n)) for n in length[order]]
+        first = (1 << 62) | key[0].as_py() << 32
+        return pa.table({"a_row": pa.array(row[order]), "a_sequence": pa.array([first + b for b, _ in to], pa.int64()), "a_offset": pa.array([o for _, o in to], pa.int64())})
 
+    return run
 
-def pack(docs: DataFrame, vocabulary: str | None = None, size: int = 2048, open_bins: int = OPEN_BINS, end_id: int = 0) -> DataFrame:
-    """One row for each piece: doc_id, its number, its place in the document and in its sequence, and its ids (little-endian, 32 bits each)."""
+
+def pack(docs: DataFrame, vocabulary: str | None = None, size: int = 2048, open_bins: int = OPEN_BINS, end_id: int = 0, digest: bool = False) -> DataFrame:
+    """One row for each piece: doc_id, its number, its start in the document, its length, its ids (little-endian, 32 bits each; with digest only their CRC-32 as ids_crc32), and its sequence and place there."""
     if vocabulary is None:
         from blockspectrum import _tokenizer_assets
 
         vocabulary = _tokenizer_assets.path(VOCABULARY)
     rows = docs.select("doc_id", "text")
-    schema = f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {SCHEMA}"
+    ids_name, ids_kind = ("ids_crc32", pa.int64()) if digest else ("ids", pa.binary())
+    names = ["piece", "start", "length", ids_name, "sequence_id", "offset", "row", "open"]
+    kinds = [pa.int32(), pa.int64(), pa.int64(), ids_kind, pa.int64(), pa.int64(), pa.int64(), pa.bool_()]
+    schema = f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, piece int, start long, length long, {ids_name} {'long' if digest else 'binary'}, sequence_id long, offset long, row long, open boolean"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        encoder, bins, base = encoder_of(vocabulary), OpenBins(size, open_bins), TaskContext.get().partitionId() << 40
+        encoder, bins, base, row = encoder_of(vocabulary), OpenBins(size, open_bins), TaskContext.get().partitionId() << 40, 0
+        held: dict[int, list[tuple]] = {}  # pieces of open bins, with their doc_id
+        kind = None
+
+        def rows_of(numbers: list[int], still: bool) -> pa.RecordBatch:
+            got = [(*r, still) for b in numbers for r in held.pop(b, ())]
+            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in got], t) for k, t in enumerate([kind, *kinds])], ["doc_id", *names])
+
         for batch in batches:
+            kind = batch.schema.field(0).type
             for i, j in pieces(batch.column(1)):
                 buf, off = bytes_of(batch.column(1).slice(i, j - i))
                 ids, at = encoder.encode(buf, off)
-                docs_at, out = [], {k: [] for k in ("piece", "start", "length", "ids", "sequence_id", "offset")}
-                for d, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
+                for doc, a, b in zip(batch.column(0).slice(i, j - i).to_pylist(), at[:-1].tolist(), at[1:].tolist()):
                     own = np.append(ids[a:b], np.uint32(end_id)).astype("<u4")
                     start, number = 0, 0
                     while start < len(own):
                         stop = start + ((len(own) - start) % size or size)
                         to, place = bins.put(stop - start)
-                        for k, v in zip(out, (number, start, stop - start, own[start:stop].tobytes(), base + to, place)):
-                            out[k].append(v)
-                        docs_at.append(i + d)
-                        start, number = stop, number + 1
-                columns = [batch.column(0).take(pa.array(docs_at, pa.int64()))]
-                kinds = (pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64())
-                columns += [pa.array(v, k) for v, k in zip(out.values(), kinds)]
-                yield pa.RecordBatch.from_arrays(columns, ["doc_id", *out])
-
-    return rows.mapInArrow(run, schema)
+                        raw = own[start:stop].tobytes()
+                        held.setdefault(to, []).append((doc, number, start, stop - start, zlib.crc32(raw) if digest else raw, base + to, place, base + row))
+                        start, number, row = stop, number + 1, row + 1
+                if bins.closed:
+                    yield rows_of(bins.closed, False)
+                    bins.closed = []
+        if held:
+            yield rows_of(list(held), True)
+
+    first = materialize(rows.mapInArrow(run, schema))
+    closed, left = first.filter("NOT open"), first.filter("open")
+    total = left.agg(F.coalesce(F.sum("length"), F.lit(0))).first()[0]
+    groups = max(1, round(total / (GROUP_BINS * size)))
+    dealt = left.select("row", "length", F.pmod(F.xxhash64("sequence_id"), F.lit(groups)).alias("part"))
+    anew = dealt.groupBy("part").applyInArrow(_again(size), "a_row long, a_sequence long, a_offset long")
+    moved = left.drop("sequence_id", "offset").join(anew, F.col("row") == F.col("a_row")).withColumnsRenamed({"a_sequence": "sequence_id", "a_offset": "offset"})
+    columns = ["doc_id", *names[:-2]]
+    return closed.select(columns).unionByName(moved.select(columns))
 
 
 def digests(packed: DataFrame) -> DataFrame:
-    return packed.select("doc_id", "piece", "start", "length", F.crc32("ids").alias("ids_crc32"), "sequence_id", "offset")
+    crc = F.col("ids_crc32") if "ids_crc32" in packed.columns else F.crc32("ids").alias("ids_crc32")
+    return packed.select("doc_id", "piece", "start", "length", crc, "sequence_id", "offset")

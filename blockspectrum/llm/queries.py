@@ -50,7 +50,7 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.digests(packing.pack(_table(spark, sf_dir, "documents")))
+    return packing.digests(packing.pack(_table(spark, sf_dir, "documents"), digest=True))
 
 
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

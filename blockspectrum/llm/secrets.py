@@ -8,9 +8,11 @@ decides: it is a span of kind `random` if its mean ratio per transition reaches
 EVIDENCE, which only matters for short ones.
 
 Training samples are labelled by where they come from: values of base spans and digests in three alphabets are random;
-words, compounds of words and other runs too short to be candidates are ordinary, as are counted numbers, dates and
-rules of one repeated sign, so digits alone do not make a string random. most_values values and most_docs documents (by
-hash) bound the samples. The transition counts are a fixed-size table, so the models travel as a literal.
+words of the documents, compounds and counted forms of them, and other runs too short to be candidates are ordinary, as
+are counted numbers, dates and rules of one repeated sign, so digits alone do not make a string random. Which values and
+documents are drawn is told by their hashes, with a threshold that lets about most_values and most_docs through: nothing
+is sorted or sent to one task. The transition counts are a fixed-size table, so the models travel as a literal.
+`held_out` measures the models on labelled strings that they have not seen.
 
 Nulls: a null text is empty and has no spans; null doc_ids pass through. Repeated rows are scanned alike. Whole texts are
 scanned, however long. Empty tables give empty results and leave the digest samples to train from. Only doc_id and text
@@ -85,24 +87,34 @@ def _left(run: Column, base: Column) -> Column:
     return F.when(F.size(over) == 0, F.array(run)).otherwise(pieces)
 
 
+def _drawn(of: list[Column], most: int, among: int) -> Column:
+    """Whether a row's hash is among the share of hashes that lets about `most` of `among` rows through."""
+    return F.pmod(F.xxhash64(F.lit(17), *of), F.lit(1 << 30)) < (1 << 30) * min(1.0, most / max(1, among))
+
+
 def samples(scanned: DataFrame, docs: DataFrame, most_values: int = 20_000, most_docs: int = 2_000, digests: int = 3_000) -> DataFrame:
     """(value, secret): labelled strings."""
     spark = docs.sparkSession
-    values = scanned.select(F.explode(F.concat(*[kind for kind, *_ in BASE])).alias("s")).select(F.col("s.value").alias("value")).distinct()
-    values = values.orderBy(F.xxhash64("value"), "value").limit(most_values)
+    n_docs, n_values = scanned.agg(F.count("*"), F.coalesce(F.sum(sum(F.size(kind) for kind, *_ in BASE)), F.lit(0))).first()
+    values = scanned.select(F.explode(F.concat(*[kind for kind, *_ in BASE])).alias("s")).select(F.col("s.value").alias("value"))
+    values = values.filter(_drawn([F.col("value")], most_values, n_values)).distinct()
     n = spark.range(digests)
     raw = F.sha2(F.concat(F.lit("sample "), F.col("id").cast("string")), 256)
     kinds = (F.substring(raw, 1, 40), F.translate(F.base64(F.unhex(raw)), "=", ""), F.upper(F.conv(F.substring(raw, 1, 15), 16, 36)))
     made = n.select(F.explode(F.array(*kinds)).alias("value"))
-    some = docs.filter(F.col("text").isNotNull()).select("doc_id", "text").orderBy(F.xxhash64("doc_id", F.col("text")), "doc_id").limit(most_docs)
+    some = docs.select("doc_id", text_of().alias("text")).filter(_drawn([F.col("doc_id"), F.col("text")], most_docs, n_docs))
     # nothing that could be a candidate itself is taken for ordinary
     alone = lambda of: F.regexp_extract_all("text", F.lit(f"(?<!{IDENTIFIER}){of}(?!{IDENTIFIER})"), F.lit(0))
     words, short = alone(f"[A-Za-z]{{3,{LEAST - 1}}}"), alone(f"{IDENTIFIER}{{2,{LEAST - 1}}}")
-    pairs = lambda x, i: F.array(x, *[F.concat_ws(by, x, F.get("w", i + 1)) for by in "_-/"], F.concat(x, F.initcap(F.coalesce(F.get("w", i + 1), F.lit(""))), F.lit("s")))
-    plain = some.select(words.alias("w"), short.alias("short")).select(F.explode(F.concat(F.flatten(F.transform("w", pairs)), "short")).alias("value"))
+
+    def forms(x: Column, i: Column) -> Column:
+        after, number = F.coalesce(F.get("w", i + 1), F.lit("")), (i % 100).cast("string")
+        return F.array(x, *[F.concat(x, F.lit(by), after) for by in "_-/"], F.concat(x, F.initcap(after), F.lit("s")), F.concat(x, number), F.concat(x, F.lit("_"), after, F.lit("_"), number))
+
+    plain = some.select(words.alias("w"), short.alias("short")).select(F.explode(F.concat(F.flatten(F.transform("w", forms)), "short")).alias("value"))
     day = F.date_add(F.lit("1995-01-01").cast("date"), (F.col("id") * 5 % 14_600).cast("int")).cast("string")
-    plain = plain.unionByName(n.select(F.explode(F.array(F.pmod(F.xxhash64("id"), F.lit(10**13)).cast("string"), F.concat(day, F.lit("T"), F.lpad((F.col("id") % 24).cast("string"), 2, "0")))).alias("value")))
-    plain = plain.unionByName(n.select(F.explode(F.array(*[F.lit(s) for s in ("max_value", "getElementById", "user_name_1", "node-type-2", "utf8", "index2", "/usr/local/lib/", "row_count_10", "----", "____", "====", "++++", "////")])).alias("value")))
+    counted = [F.pmod(F.xxhash64("id"), F.lit(10**13)).cast("string"), F.concat(day, F.lit("T"), F.lpad((F.col("id") % 24).cast("string"), 2, "0")), *[F.repeat(F.lit(sign), 5) for sign in "-_=+/"]]
+    plain = plain.unionByName(n.select(F.explode(F.array(*counted)).alias("value")))
     return values.unionByName(made).select("value", F.lit(True).alias("secret")).unionByName(plain.select("value", F.lit(False).alias("secret")))
 
 
@@ -138,6 +150,18 @@ def mean_ratio(value: Column, table: list[float]) -> Column:
     return summed_ratio(value, table) / F.greatest(F.length(value) - 1, F.lit(1))
 
 
+def held_out(labelled: DataFrame, threshold: float = THRESHOLD, evidence: float = EVIDENCE) -> dict[str, float]:
+    """Precision and recall, over different strings of a candidate's length, of models that have seen the other half of the
+    strings; and the least evidence at which at most one ordinary string of a thousand passes."""
+    x = materialize(labelled.distinct().withColumn("seen", F.pmod(F.xxhash64(F.lit(5), "value"), F.lit(2)) == 0))
+    table = ratios(x.filter("seen"))
+    new = x.filter(~F.col("seen") & (F.length("value") >= LEAST)).select("secret", summed_ratio(F.col("value"), table).alias("sum"), (threshold * (F.length("value") - 1)).alias("mean"))
+    hit = F.col("sum") >= F.greatest(F.col("mean"), F.lit(evidence))
+    count = lambda of: F.count(F.when(of, 1))
+    r = new.agg(count(hit & F.col("secret")).alias("caught"), count(F.col("secret")).alias("secrets"), count(hit).alias("hits"), F.percentile_approx(F.when(~F.col("secret"), F.col("sum")), 0.999, 10_000).alias("least")).first()
+    return {"precision": r.caught / max(1, r.hits), "recall": r.caught / max(1, r.secrets), "least_evidence": r.least}
+
+
 def find_secrets(docs: DataFrame, threshold: float = THRESHOLD, **how) -> DataFrame:
     """One row for each row of docs: doc_id and `spans`, an array of (start, rank, end, kind, value), by start and kind. Places count code points; ends are exclusive."""
     scanned = materialize(scan(docs))

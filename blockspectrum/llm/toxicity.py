@@ -8,7 +8,8 @@ sample, are averaged (in log-odds, so that the average is one linear classifier
 
 Inputs of a score are the lower-cased words of the whole text and their beginnings, hashed; nothing else. Labels are read from rows whose
 crc32(doc_id as text) mod 3 is not 1 only. Training uses a bounded sample (most_positive, most_unlabelled rows, by hash
-of doc_id), scoring reads every row.
+of doc_id, and of a row with more than MOST_FEATURES features as many, by hash of the feature), so what the driver gets
+has a fixed bound in bytes; scoring reads every row and all of its features.
 
 Nulls: a null or empty text has no words and gets the score of the intercept; a null doc_id counts as the empty text
 in the fold and cannot be labelled. Documents labelled more than once are toxic if any label says so. Without any
@@ -25,11 +26,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bytes_of, pieces, span_hash, text_of
+from .common import bytes_of, mix, pieces, span_hash, text_of
 
 BITS = 22
 #: Lengths in bytes of the word beginnings that are features beside the word.
 HEADS = (5, 6, 7, 8)
+#: Features of a training row that the fit uses.
+MOST_FEATURES = 4096
 _LETTER = np.zeros(256, bool)
 _LETTER[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -69,7 +72,13 @@ def _featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for i, j in pieces(batch.column(1)):
             flat, at = features(batch.column(1).slice(i, j - i))
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array([flat[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary())], ["role", "buckets"])
+            bags = [thinned(flat[a:b]) for a, b in zip(at[:-1], at[1:])]
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array([b.tobytes() for b in bags], pa.binary())], ["role", "buckets"])
+
+
+def thinned(bag: np.ndarray, most: int = MOST_FEATURES) -> np.ndarray:
+    """The `most` features with the least hashes, in order."""
+    return bag if len(bag) <= most else np.sort(bag[np.argpartition(mix(bag.astype(np.uint64)), most)[:most]])
 
 
 @dataclass

@@ -1,8 +1,10 @@
+import random
 import zlib
 
 import numpy as np
 from blockspectrum import _tokenizer_assets
 import pyarrow as pa
+import pytest
 from tokenizers import Tokenizer
 
 from blockspectrum.llm.common import bytes_of
@@ -67,5 +69,37 @@ def test_pieces_round_trip(spark):
     assert one.ids_crc32 == zlib.crc32(np.array([*plain.encode("a b", add_special_tokens=False).ids, 0], "<u4").tobytes())
 
 
+@pytest.mark.parametrize("parts", [1, 16, 64, 211])
+def test_sequences_hardly_depend_on_partitions(spark, parts):
+    got = pack(spark.read.parquet("/root/testdata/sf0.01/documents.parquet").repartition(parts), digest=True).selectExpr("sequence_id", "offset", "length").collect()
+    total, bins = sum(r.length for r in got), {}
+    for r in got:
+        bins.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for places in bins.values():
+        places.sort()
+        assert [o for o, _ in places] == np.cumsum([0, *[n for _, n in places]])[:-1].tolist() and sum(n for _, n in places) <= 2048
+    print(parts, len(bins), -(-total // 2048))
+    assert len(bins) <= 1.02 * -(-total // 2048)
+
+
+def test_best_fit_against_plain_search():
+    rnd = random.Random(8)
+    bins, open_, made = OpenBins(50, 5), {}, 0
+    for _ in range(2000):
+        n = rnd.randint(1, 50)
+        to, place = bins.put(n)
+        fits = [u for u in open_.values() if u + n <= 50]
+        if fits:  # the fullest bin that holds the piece
+            assert open_[to] == max(fits) == place
+        else:
+            assert to == made and place == 0
+            made += 1
+            if len(open_) == 5:
+                del open_[next(b for b in bins.closed[::-1] if b in open_ and open_[b] == max(open_.values()))]
+        open_[to] = place + n
+        if open_[to] == 50:
+            del open_[to]
+
+
 def test_empty_table(spark):
     assert pack(spark.createDataFrame([], "doc_id long, text string")).count() == 0

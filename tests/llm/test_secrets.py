@@ -66,5 +66,18 @@ def test_likelihood_alone_decides_on_runs_and_on_what_base_spans_leave_of_them(s
     assert all(by[i] == "" for i in range(len(keys) + 1, len(texts))), by
 
 
+def test_held_out_precision_and_recall(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = secrets.held_out(secrets.samples(secrets.scan(docs), docs))
+    assert got["precision"] > 0.995 and got["recall"] > 0.9 and got["least_evidence"] <= secrets.EVIDENCE, got
+    print(got)
+
+
+def test_drawn_shares_follow_their_bounds(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    n = docs.filter(secrets._drawn([docs.doc_id, docs.text], 500, docs.count())).count()
+    assert 350 < n < 650
+
+
 def test_empty_table(spark):
     assert secrets.find_secrets(spark.createDataFrame([], "doc_id long, text string")).count() == 0
