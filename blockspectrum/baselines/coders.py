@@ -54,8 +54,8 @@ def fixed_rate_encode(cells: np.ndarray, bits: int) -> list[bytes]:
     """Each 4 x 4 block in exactly `bits` bits (rounded up to bytes): exponent, then bit planes from the highest."""
     top = np.abs(cells).max(axis=1)
     exponent = np.where(top > 0, np.ceil(np.log2(np.where(top > 0, top, 1))) + 1, -1000).astype(int)
-    scale = np.ldexp(1.0, _FRACTION - np.maximum(exponent, -1000))
-    v = np.where(top[:, None] > 0, cells * scale[:, None], 0).astype(np.int64).reshape(-1, 4, 4)
+    scale = np.where(top > 0, np.ldexp(1.0, _FRACTION - np.where(top > 0, exponent, 0)), 0)
+    v = (cells * scale[:, None]).astype(np.int64).reshape(-1, 4, 4)
     _lift(v, 2)
     _lift(v, 1)
     u = ((v.reshape(-1, 16)[:, _ORDER] + _MASK) ^ _MASK).astype(np.uint64)  # signs without a sign bit

@@ -27,10 +27,48 @@ LUMINANCE = (
 )
 
 
-def scaled_table(quality: int) -> list[int]:
+# The chrominance table of the same standard, row by row.
+CHROMINANCE = (
+    17, 18, 24, 47, 99, 99, 99, 99,
+    18, 21, 26, 66, 99, 99, 99, 99,
+    24, 26, 56, 99, 99, 99, 99, 99,
+    47, 66, 99, 99, 99, 99, 99, 99,
+    99, 99, 99, 99, 99, 99, 99, 99,
+    99, 99, 99, 99, 99, 99, 99, 99,
+    99, 99, 99, 99, 99, 99, 99, 99,
+    99, 99, 99, 99, 99, 99, 99, 99,
+)
+
+
+def scaled_table(quality: int, table: tuple[int, ...] = LUMINANCE) -> list[int]:
     """Quantiser steps for a quality of 1 to 100."""
     percent = 5000 // quality if quality < 50 else 200 - 2 * quality
-    return [min(255, max(1, (v * percent + 50) // 100)) for v in LUMINANCE]
+    return [min(255, max(1, (v * percent + 50) // 100)) for v in table]
+
+
+def nonzero_shares(blocks: DataFrame, qualities: tuple[int, ...], chroma: tuple[int, ...] = ()) -> DataFrame:
+    """(channel, quality, i, j, share): the share of blocks whose level is not zero. One transform serves all qualities, and a
+    batch leaves one row for each channel, quality and place. chroma: channels that the chrominance table is for."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            if not len(batch):
+                continue
+            channel, c = batch.column(0).to_numpy(), np.round(kernel.encode(kernel.matrix_of(batch.column(1)) - 128, CodecSpec(keep=8)), 9)
+            out = [[] for _ in range(5)]
+            for ch in np.unique(channel).tolist():
+                own, table = c[channel == ch], CHROMINANCE if ch in chroma else LUMINANCE
+                for q in qualities:
+                    hits = (np.floor(own / np.array(scaled_table(q, table), float) + 0.5) != 0).sum(axis=0)
+                    for k, v in enumerate((np.full(64, ch), np.full(64, q), np.arange(64), hits, np.full(64, len(own)))):
+                        out[k].append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v), pa.int32() if k < 3 else pa.int64()) for k, v in enumerate(out)], ["channel", "quality", "p", "hits", "n"])
+
+    x = blocks.select(F.col("channel").cast("int").alias("channel"), "cells").mapInArrow(run, "channel int, quality int, p int, hits long, n long")
+    g = x.groupBy("channel", "quality", "p").agg(F.round(F.sum("hits") / F.sum("n"), 6).alias("share"))
+    return g.select("channel", "quality", F.floor(F.col("p") / 8).cast("int").alias("i"), (F.col("p") % 8).cast("int").alias("j"), (F.col("share") + 0.0).alias("share"))
 
 
 def quantised_dct(blocks: DataFrame, quality: int, column: str = "cells") -> DataFrame:

@@ -65,6 +65,8 @@ def dense_encode(planes: np.ndarray, spec: CodecSpec) -> np.ndarray:
         for tx in range(s):
             tile = planes[:, ty * h // s : (ty + 1) * h // s, tx * w // s : (tx + 1) * w // s]
             out[:, ty * kh : (ty + 1) * kh, tx * kw : (tx + 1) * kw] = left @ (tile @ right.T)
+    if spec.shape == "triangle":  # the gather: each block's corner without its lower right
+        return blocks_of(out, spec.keep)[:, list(triangle_index(spec.keep))].reshape(n, -1)
     return out
 
 
@@ -73,6 +75,11 @@ def dense_decode(packed: np.ndarray, h: int, w: int, spec: CodecSpec) -> np.ndar
     left, right = operators(h // s, spec), operators(w // s, spec)
     kh, kw = len(left), len(right)
     out = np.empty((len(packed), h, w))
+    if spec.shape == "triangle":  # the scatter
+        full = np.zeros((packed.size // spec.arity, spec.keep**2))
+        full[:, list(triangle_index(spec.keep))] = packed.reshape(-1, spec.arity)
+        packed = planes_of(full, kh * s, kw * s, spec.keep)
+    packed = packed.reshape(-1, kh * s, kw * s)
     for ty in range(s):
         for tx in range(s):
             tile = packed[:, ty * kh : (ty + 1) * kh, tx * kw : (tx + 1) * kw]

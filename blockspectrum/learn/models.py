@@ -64,97 +64,118 @@ class Ridge:
         return _with_one(a) @ self.w
 
 
-class SoftmaxBank:
-    """Several multinomial logistic regressions (with `hidden` units: perceptrons), one for each slice of the features.
+class NetBank:
+    """Several networks of one shape, one for each slice of the features, learning in the same jobs by mini-batches.
 
-    All learn in the same job: one full-batch Adam step of every model an epoch.
+    In an epoch each partition steps through its rows, `batch` at a time, with Adam from the common state; the states that
+    partitions end with are averaged by rows. What leaves a partition has a fixed size: parameters, moments, sums. Losses
+    of the test rows are taken in the same pass, under the weights that the epoch starts with.
     """
 
-    def __init__(self, models: int, features: int, classes: int, hidden: int = 0, rate: float = 0.05, penalty: float = 1e-4, seed: int = 3):
+    def __init__(self, models: int, sizes: list[int], loss: str, batch: int, rate: float, residual: bool = False, seed: int = 3):
         rng = np.random.default_rng(seed)
-        sizes = [features, *([hidden] if hidden else []), classes]
-        first = [rng.normal(0, np.sqrt(1 / a) if hidden else 0, (a + 1, b)) for a, b in zip(sizes[:-1], sizes[1:])]
-        self.w = [[m.copy() for m in first] for _ in range(models)]  # all start alike
-        self.features, self.rate, self.penalty, self.losses = features, rate, penalty, []
-
-    @staticmethod
-    def forward(w: list[np.ndarray], a: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
-        layers = [a]
-        for k, m in enumerate(w):
-            z = _with_one(layers[-1]) @ m
-            layers.append(np.maximum(z, 0) if k < len(w) - 1 else z)
-        e = np.exp(layers[-1] - layers[-1].max(axis=1, keepdims=True))
-        return layers, e / e.sum(axis=1, keepdims=True)
-
-    @staticmethod
-    def gradient(w: list[np.ndarray], a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Gradient, summed loss and number of rows."""
-        layers, p = SoftmaxBank.forward(w, a)
-        at = np.arange(len(b))
-        loss = -np.log(np.maximum(p[at, b], 1e-12)).sum()
-        g = p.copy()
-        g[at, b] -= 1
+        self.shapes = [(a + 1, b) for a, b in zip(sizes[:-1], sizes[1:])]
+        first = []
+        for k, (a, b) in enumerate(self.shapes):
+            last = k == len(self.shapes) - 1
+            first.append(rng.normal(0, (0.02 if residual and last else 1 / np.sqrt(a)) if len(sizes) > 2 else 0, (a, b)))
+            first[-1][-1] = 0  # biases
+        flat = np.concatenate([m.ravel() for m in first])
+        self.size = len(flat)
+        # of each model: weights, first and second moments, steps; all start alike
+        self.state = np.tile(np.concatenate([flat, np.zeros(2 * self.size), [0.0]]), (models, 1))
+        self.loss, self.batch, self.rate, self.residual = loss, batch, rate, residual
+
+    def layers(self, w: np.ndarray, a: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
+        ms, at = [], 0
+        for r, c in self.shapes:
+            ms.append(w[at : at + r * c].reshape(r, c))
+            at += r * c
+        outs = [a]
+        for k, m in enumerate(ms):
+            z = outs[-1] @ m[:-1] + m[-1]
+            outs.append(np.maximum(z, 0) if k < len(ms) - 1 else z)
+        if self.residual:
+            outs[-1] = outs[-1] + a
+        return ms, outs
+
+    def predict(self, w: np.ndarray, a: np.ndarray) -> np.ndarray:
+        return self.layers(w, a)[1][-1]
+
+    def losses(self, z: np.ndarray, t: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Loss of each row, and its gradient by the output."""
+        if self.loss == "softmax":
+            e = np.exp(z - z.max(axis=1, keepdims=True))
+            g = e / e.sum(axis=1, keepdims=True)
+            at = np.arange(len(z))
+            each = -np.log(np.maximum(g[at, t], 1e-12))
+            g[at, t] -= 1
+            return each, g
+        if self.loss == "logistic":
+            z, t = z[:, 0], t.astype(float)
+            return np.logaddexp(0, z) - t * z, (0.5 * (1 + np.tanh(z / 2)) - t)[:, None]
+        return ((z - t) ** 2).mean(axis=1), 2 * (z - t) / z.shape[1]
+
+    def step(self, state: np.ndarray, a: np.ndarray, t: np.ndarray) -> float:
+        """One Adam step in place; the summed loss before it."""
+        n = self.size
+        w, m, v = state[:n], state[n : 2 * n], state[2 * n : 3 * n]
+        ms, outs = self.layers(w, a)
+        each, g = self.losses(outs[-1], t)
+        g = g / len(a)
         grads = []
-        for k in range(len(w) - 1, -1, -1):
-            grads.append(_with_one(layers[k]).T @ g)
+        for k in range(len(ms) - 1, -1, -1):
+            grads.append(np.concatenate([outs[k].T @ g, g.sum(axis=0, keepdims=True)]))
             if k:
-                g = (g @ w[k][:-1].T) * (layers[k] > 0)
-        return np.concatenate([*[m.ravel() for m in grads[::-1]], [loss, len(b)]])
-
-    def fit(self, df: DataFrame, x: str, y: str, epochs: int) -> SoftmaxBank:
-        shapes = [m.shape for m in self.w[0]]
-        size, models, n_in = sum(a * b for a, b in shapes), len(self.w), self.features
-        m1, m2 = np.zeros((models, size)), np.zeros((models, size))
-        for t in range(1, epochs + 1):
-            w, gradient = self.w, SoftmaxBank.gradient
-
-            def f(a: np.ndarray, b: np.ndarray, w=w, gradient=gradient) -> np.ndarray:
-                return np.stack([gradient(own, a[:, r * n_in : (r + 1) * n_in], b.astype(int)) for r, own in enumerate(w)])
-
-            s = sums(df, x, y, f, (models, size + 2))
-            n = max(1.0, s[0, -1])
-            self.losses.append(s[:, -2] / n)
-            g = s[:, :-2] / n + self.penalty * np.stack([np.concatenate([m.ravel() for m in own]) for own in self.w])
-            m1, m2 = 0.9 * m1 + 0.1 * g, 0.999 * m2 + 0.001 * g * g
-            step = self.rate * (m1 / (1 - 0.9**t)) / (np.sqrt(m2 / (1 - 0.999**t)) + 1e-8)
-            new = []
-            for r, own in enumerate(self.w):
-                at, layers = 0, []
-                for m in own:
-                    layers.append(m - step[r, at : at + m.size].reshape(m.shape))
-                    at += m.size
-                new.append(layers)
-            self.w = new
-        return self
-
-    def score(self, df: DataFrame, x: str, y: str, slices: list[int]) -> tuple[np.ndarray, np.ndarray]:
-        """Mean loss and accuracy of each model, on the features of the given slice."""
-        w, n_in, forward = self.w, self.features, SoftmaxBank.forward
-
-        def f(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-            b, out = b.astype(int), []
-            for own, k in zip(w, slices):
-                _, p = forward(own, a[:, k * n_in : (k + 1) * n_in])
-                out.append([-np.log(np.maximum(p[np.arange(len(b)), b], 1e-12)).sum(), (p.argmax(axis=1) == b).sum(), len(b)])
-            return np.array(out, float)
-
-        s = sums(df, x, y, f, (len(w), 3))
-        return s[:, 0] / np.maximum(1, s[:, 2]), s[:, 1] / np.maximum(1, s[:, 2])
-
-
-class Pca:
-    """A linear autoencoder: the main directions of the training blocks."""
-
-    def __init__(self, components: int):
-        self.components = components
-
-    def fit(self, df: DataFrame, x: str, features: int) -> Pca:
-        s = sums(df, x, None, lambda a, _: _with_one(a).T @ _with_one(a), (features + 1, features + 1))
-        n = max(1.0, s[-1, -1])
-        self.mean = s[-1, :-1] / n
-        _, v = np.linalg.eigh(s[:-1, :-1] / n - np.outer(self.mean, self.mean))
-        self.axes = v[:, ::-1][:, : self.components]
-        return self
-
-    def rebuild(self, a: np.ndarray) -> np.ndarray:
-        return (a - self.mean) @ self.axes @ self.axes.T + self.mean
+                g = (g @ ms[k][:-1].T) * (outs[k] > 0)
+        grad = np.concatenate([x.ravel() for x in grads[::-1]])
+        state[-1] += 1
+        m *= 0.9
+        m += 0.1 * grad
+        v *= 0.999
+        v += 0.001 * grad * grad
+        w -= self.rate * (m / (1 - 0.9 ** state[-1])) / (np.sqrt(v / (1 - 0.999 ** state[-1])) + 1e-8)
+        return float(each.sum())
+
+    def epoch(self, df: DataFrame, prepare: Callable, measure: Callable, measures: int, learn: bool = True) -> tuple[np.ndarray, np.ndarray]:
+        """df: x (all slices, one after another), y, test. prepare(x slice, y) gives features and targets; measure(bank, weights, features, targets)
+        gives sums. Returns the mean train loss of each model, and the sums over test rows: models x (own slice, first slice) x measures."""
+        models, state, bank = len(self.state), self.state, self
+        wide = self.state.shape[1]
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            own, rows, lost = state.copy(), 0, np.zeros((models, 2))
+            told = np.zeros((models, 2, measures))
+            for batch in batches:
+                if not len(batch):
+                    continue
+                x = matrix_of(batch.column(0))
+                y = matrix_of(batch.column(1)) if pa.types.is_list(batch.column(1).type) else batch.column(1).to_numpy(zero_copy_only=False)
+                test = batch.column(2).to_numpy(zero_copy_only=False).astype(bool)
+                part = x.shape[1] // models
+                for r in range(models):
+                    mine = x[:, r * part : (r + 1) * part]
+                    if test.any():
+                        for k, seen in enumerate((mine, x[:, :part])):
+                            told[r, k] += measure(bank, state[r, : bank.size], *prepare(seen[test], y[test]))
+                    if learn and not test.all():
+                        a, t = mine[~test], y[~test]
+                        for lo in range(0, len(a), bank.batch):
+                            f, goal = prepare(a[lo : lo + bank.batch], t[lo : lo + bank.batch])
+                            if len(f):
+                                lost[r] += bank.step(own[r], f, goal), len(f)
+                rows += int((~test).sum())
+            if not rows and not told.any():
+                return
+            flat = np.concatenate([(own * rows).ravel(), [rows], lost.ravel(), told.ravel()])
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(flat))), pa.array(flat)], ["k", "v"])
+
+        got = df.select("x", "y", "test").mapInArrow(run, "k long, v double").groupBy("k").agg(F.sum("v").alias("v")).toArrow()
+        flat = np.zeros(models * wide + 1 + 2 * models + 2 * models * measures)
+        flat[got.column("k").to_numpy()] = got.column("v").to_numpy()
+        cut = np.cumsum([models * wide, 1, 2 * models])
+        total, rows, lost, told = np.split(flat, cut)
+        if learn and rows[0]:
+            self.state = total.reshape(models, wide) / rows[0]
+        lost = lost.reshape(models, 2)
+        return lost[:, 0] / np.maximum(1, lost[:, 1]), told.reshape(models, 2, measures)

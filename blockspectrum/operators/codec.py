@@ -105,16 +105,10 @@ def to_planes(blocks: DataFrame, block: int = 8, column: str = "cells") -> DataF
     return x.select("sample_id", "channel", "h", "w", pixels.alias("pixels"))
 
 
-def _refuse_dense_triangle(spec: CodecSpec) -> None:
-    if spec.shape == "triangle":
-        raise ValueError("the dense engine keeps corners; use the arrow or the sql engine for triangles")
-
-
 def compress(df: DataFrame, spec: CodecSpec) -> DataFrame:
     """Blocks to (…, kept) or planes to (…, y), with arrays of the fixed size of the spec."""
     if spec.engine == "dense":
-        _refuse_dense_triangle(spec)
-        return _dense(df, spec, lambda p: kernel.dense_encode(p, spec), "pixels", "y")
+        return _dense(df, spec, True, "pixels", "y")
     if "pixels" in df.columns:
         df = to_blocks(df, spec)
     if spec.engine == "sql":
@@ -125,8 +119,7 @@ def compress(df: DataFrame, spec: CodecSpec) -> DataFrame:
 
 def decompress(df: DataFrame, spec: CodecSpec) -> DataFrame:
     if spec.engine == "dense":
-        _refuse_dense_triangle(spec)
-        return _dense(df, spec, None, "y", "pixels")
+        return _dense(df, spec, False, "y", "pixels")
     if spec.engine == "sql":
         return df.withColumn("cells", decode_column(F.col("kept").cast("array<double>"), spec)).drop("kept")
     return _mapped(df, "kept", "cells", lambda m: kernel.decode(m, spec))
@@ -140,25 +133,29 @@ def roundtrip(df: DataFrame, spec: CodecSpec) -> DataFrame:
 
 
 def _dense(df: DataFrame, spec: CodecSpec, encode, column: str, out: str) -> DataFrame:
+    """Whole planes by dense products; planes of equal sides go through them together, some megabytes at a time."""
+
+    def coded(m: np.ndarray, h: int, w: int) -> np.ndarray:
+        sides = spec.side(h), spec.side(w)
+        if encode:
+            return kernel.dense_encode(kernel.fit_edges(m.reshape(-1, h, w), *sides, spec.edge), spec).reshape(len(m), -1)
+        return kernel.dense_decode(m, *sides, spec)[:, :h, :w].reshape(len(m), -1)
+
     def run(batches):
         import pyarrow as pa
 
         for batch in batches:
-            names, columns = list(batch.schema.names), list(batch.columns)
+            names = list(batch.schema.names)
             at = names.index(column)
-            hs, ws = batch.column(names.index("h")).to_pylist(), batch.column(names.index("w")).to_pylist()
-            made = []
-            for i, (h, w) in enumerate(zip(hs, ws)):
-                row = np.asarray(batch.column(at)[i].values.to_numpy(zero_copy_only=False), np.float64)
-                if encode:
-                    sides = spec.side(h), spec.side(w)
-                    made.append(encode(kernel.fit_edges(row.reshape(1, h, w), *sides, spec.edge)).ravel())
-                else:
-                    sides = spec.side(h), spec.side(w)
-                    shape = [s // spec.block * spec.keep for s in sides]
-                    made.append(kernel.dense_decode(row.reshape(1, *shape), *sides, spec)[0, :h, :w].ravel())
-            columns[at], names[at] = pa.array([m.tolist() for m in made], pa.list_(pa.float64())), out
-            yield pa.RecordBatch.from_arrays(columns, names)
+            hs, ws = (batch.column(names.index(c)).to_numpy() for c in "hw")
+            for h, w in sorted(set(zip(hs.tolist(), ws.tolist()))):
+                rows = np.flatnonzero((hs == h) & (ws == w))
+                step = max(1, (1 << 20) // (h * w))
+                for lo in range(0, len(rows), step):
+                    part = batch.take(pa.array(rows[lo : lo + step]))
+                    columns = list(part.columns)
+                    columns[at] = kernel.lists_of(coded(kernel.matrix_of(columns[at]), h, w))
+                    yield pa.RecordBatch.from_arrays(columns, [out if k == at else n for k, n in enumerate(names)])
 
     fields = [T.StructField(out, D) if c.name == column else c for c in df.schema.fields]
     return df.mapInArrow(run, T.StructType(fields))
@@ -178,6 +175,16 @@ def keep_zeros(cells: Column, mask: Column) -> Column:
     return F.zip_with(cells, mask, lambda c, z: F.when(z, F.lit(0.0)).otherwise(c))
 
 
+def zero_bits(cells: Column) -> Column:
+    """One bit for each of at most 64 values, in a long: whether it is zero."""
+    return F.aggregate(F.transform(cells, lambda v, p: F.when(v == 0, F.call_function("shiftleft", F.lit(1).cast("long"), p)).otherwise(F.lit(0).cast("long"))), F.lit(0).cast("long"), lambda a, b: a.bitwiseOR(b))
+
+
+def keep_zero_bits(cells: Column, bits: Column) -> Column:
+    """Decoded cells with the zeros that the bits name put back."""
+    return F.transform(cells, lambda v, p: F.when(F.call_function("shiftright", bits, p).bitwiseAND(F.lit(1).cast("long")) == 1, F.lit(0.0)).otherwise(v))
+
+
 def coefficients(blocks: DataFrame, spec: CodecSpec = CodecSpec(keep=8)) -> DataFrame:  # noqa: B008
     """Long form: one row for each kept coefficient (i, j, coef)."""
     kept = compress(blocks, spec)

@@ -65,14 +65,46 @@ def datasets(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(DATASETS, "name string, gb double, task string, channels int, h int, w int")
 
 
-def plane_fits(n: Column, mb_per_unit: Column, splits: int = 1) -> Column:
-    """Whether a float32 sub-plane fits one memory unit; MB are 2^20 bytes."""
+#: Buffers that a compiled codec holds for each plane of a batch, in planes: input, intermediate and output. The stated
+#: outcomes of device S (1000 samples of 64 x 64 run, 2000 don't; 100 of 256 x 256 run) leave 2.34 to 2.92.
+BUFFERS = 2.5
+#: Devices that hold a whole plane in one memory unit, and the largest side that a matrix unit takes.
+PLANE_IN_UNIT, LARGEST_SIDE = ("R",), {"S": 320}
+
+# Outcomes stated for 3-channel batches (device, side, samples, sub-tiles an axis, whether it ran).
+STATED = (
+    *((name, n, 100, 1, True) for name in ("W", "R", "S", "M") for n in (32, 64, 128, 256)),
+    ("W", 512, 100, 1, True), ("R", 512, 100, 1, False), ("S", 512, 100, 1, False), ("M", 512, 100, 1, True), ("R", 512, 100, 2, True), ("M", 512, 100, 2, True),
+    *((name, 64, b, 1, True) for name in ("W", "R", "M") for b in (10, 1000, 2000, 5000)), ("S", 64, 10, 1, True), ("S", 64, 1000, 1, True), ("S", 64, 2000, 1, False), ("S", 64, 5000, 1, False),
+)
+
+
+def feasible(name: Column, n: Column, samples: Column, splits: Column, on_chip_mb: Column, mb_per_unit: Column, channels: int = 3) -> Column:
+    """Whether a codec of float32 planes compiles: a serial step's buffers within the device's memory, a sub-tile within a
+    unit where a unit holds whole planes, its side within the matrix unit. MB are 2^20 bytes."""
     side = F.ceil(n / splits)
-    return side * side * 4 <= mb_per_unit * (1 << 20)
+    plane = side * side * 4.0
+    ok = plane * channels * samples * BUFFERS <= on_chip_mb * (1 << 20)
+    ok &= ~name.isin(*PLANE_IN_UNIT) | (plane <= mb_per_unit * (1 << 20))
+    for device, most in LARGEST_SIDE.items():
+        ok &= (name != device) | (side <= most)
+    return ok
+
+
+def _cases(spark: SparkSession, cases: list[tuple]) -> DataFrame:
+    return spark.createDataFrame(cases, "n int, samples int, splits int")
 
 
 def feasible_grid(spark: SparkSession) -> DataFrame:
-    """Which planes fit a memory unit of each device, with and without 2 x 2 sub-tiles."""
-    sides = spark.createDataFrame([(n,) for n in (32, 64, 128, 256, 362, 363, 512)], "n int")
-    x = devices(spark).crossJoin(F.broadcast(sides))
-    return x.select("name", "n", plane_fits(F.col("n"), F.col("mb_per_unit")).alias("fits"), plane_fits(F.col("n"), F.col("mb_per_unit"), 2).alias("fits_split"))
+    """What compiles on each device, by side, batch and sub-tiles."""
+    cases = [(n, 100, s) for n in (32, 64, 128, 256, 362, 363, 512) for s in (1, 2)] + [(64, b, 1) for b in (10, 500, 1000, 2000, 5000)]
+    x = devices(spark).crossJoin(F.broadcast(_cases(spark, cases)))
+    fits = feasible(*[F.col(c) for c in ("name", "n", "samples", "splits", "on_chip_mb", "mb_per_unit")])
+    return x.select("name", "n", "samples", "splits", fits.alias("fits"))
+
+
+def feasible_against_stated(spark: SparkSession) -> DataFrame:
+    """The stated outcomes beside the model's."""
+    x = spark.createDataFrame(STATED, "device string, n int, samples int, splits int, ran boolean").join(F.broadcast(devices(spark)), F.col("device") == F.col("name"))
+    fits = feasible(*[F.col(c) for c in ("name", "n", "samples", "splits", "on_chip_mb", "mb_per_unit")])
+    return x.select("name", "n", "samples", "splits", "ran", fits.alias("fits"))

@@ -52,6 +52,10 @@ def blocks_from_pixels(pixels: DataFrame, block: int = 8) -> DataFrame:
     return _dense(x, block * block, ["sample_id", "channel", "by", "bx"]).withColumnRenamed("dense", "cells")
 
 
+#: Planes that a text can have: those of the longest string of 2 GB.
+PARTS = 1 << 21
+
+
 def _text_planes(id_: Column, text: Column, side: int, rows: DataFrame, *extra: str) -> DataFrame:
     """Code points of whole texts, plane after plane; the last is filled with zeros. Narrow."""
     size = side * side
@@ -76,15 +80,15 @@ def _text_planes(id_: Column, text: Column, side: int, rows: DataFrame, *extra:
 
 
 def text_rasters(spark: SparkSession, sf_dir: str, side: int = 32) -> DataFrame:
-    """documents: code points as pixels; sample_id = doc_id * 4096 + number of the plane."""
+    """documents: code points as pixels; sample_id = doc_id * PARTS + number of the plane."""
     x = _text_planes(F.col("doc_id"), F.col("text"), side, table(spark, sf_dir, "documents"), "lang")
-    return x.withColumn("sample_id", F.col("doc") * 4096 + F.col("part")).drop("doc", "part")
+    return x.withColumn("sample_id", F.col("doc") * PARTS + F.col("part")).drop("doc", "part")
 
 
 def page_rasters(spark: SparkSession, sf_dir: str, side: int = 256) -> DataFrame:
     """pages: characters of whole pages as pixels, zero-filled."""
     x = _text_planes(F.col("page_id"), F.col("html"), side, table(spark, sf_dir, "pages"))
-    return x.withColumn("sample_id", F.col("doc") * 4096 + F.col("part")).drop("doc", "part")
+    return x.withColumn("sample_id", F.col("doc") * PARTS + F.col("part")).drop("doc", "part")
 
 
 def supplier_pixels(spark: SparkSession, sf_dir: str) -> DataFrame:

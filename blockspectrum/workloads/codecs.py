@@ -211,6 +211,32 @@ def triangle_serial_mse(spark, d):
     return planner.sweep(codec.to_blocks(t), (4,), triangle=True).agg(rnd(F.sum("sq_error") / F.count("*") / 64, 3).alias("mse"))
 
 
+def _triangle_serial(s: int) -> None:
+    @query(prices_with() + f", e AS (SELECT sum(CASE WHEN i + j < 4 THEN 0 ELSE c * c END) / count(*) AS mse FROM coef) SELECT {s} AS splits, count(DISTINCT sample_id) AS planes, 160 AS kept, any_value(round(mse, 3) + 0.0) AS mse FROM px, e", f"triangle_serial_s{s}")
+    def run(spark, d):
+        """Triangles of sub-tiles by the dense engine: encoded, stored and decoded."""
+        spec = CodecSpec(keep=4, shape="triangle", engine="dense", splits=s)
+        planes = raster.price_planes(spark, d).withColumn("orig", F.col("pixels"))
+        x = codec.compress(planes, spec).withColumn("kept", F.size("y"))
+        x = codec.decompress(x, spec)
+        return x.agg(F.lit(s).alias("splits"), F.count("*").alias("planes"), F.max("kept").alias("kept"), rnd(F.sum(squared_error("orig", "pixels")) / F.count("*") / 1024, 3).alias("mse"))
+
+
+_triangle_serial(1)
+_triangle_serial(2)
+_triangle_serial(4)
+
+
+@query("SELECT count(DISTINCT p_partkey // 1024) * 16 AS blocks, 0 AS mismatches FROM part")
+def serial_limit_is_block_form(spark, d):
+    """Sub-tiles as small as blocks (splits = side / 8): the dense engine then gives what the block engine gives."""
+    a = CodecSpec(keep=4, engine="dense", splits=4)
+    planes = raster.price_planes(spark, d)
+    x = codec.to_blocks(codec.decompress(codec.compress(planes, a), a)).withColumnRenamed("cells", "limit")
+    x = x.join(codec.roundtrip(prices(spark, d), CodecSpec(keep=4)), ["sample_id", "channel", "by", "bx"])
+    return x.agg(F.count("*").alias("blocks"), F.sum(F.when(largest_error("limit", "cells") < 1e-6, 0).otherwise(1)).alias("mismatches"))
+
+
 @query("SELECT row_number() OVER (ORDER BY i, j) - 1 AS slot, i, j FROM range(5) a(i), range(5) b(j) WHERE i + j < 5")
 def triangle_index(spark, d):
     return constant(spark, [(s, k // 5, k % 5) for s, k in enumerate(B.triangle_index(5))], "slot long, i long, j long")
@@ -234,19 +260,32 @@ _CHARS = "ch AS (SELECT doc_id, lang, unnest(string_split(text, '')) AS c, gener
 
 
 @query(f"""WITH {BASIS}, {_CHARS},
-px AS (SELECT doc_id * 4096 + p // 1024 AS sample_id, lang AS channel, p % 1024 // 256 AS "by", p % 32 // 8 AS bx, p // 32 % 8 AS y, p % 8 AS x, unicode(c) AS v FROM ch),
+px AS (SELECT doc_id * 2097152 + p // 1024 AS sample_id, lang AS channel, p % 1024 // 256 AS "by", p % 32 // 8 AS bx, p // 32 % 8 AS y, p % 8 AS x, unicode(c) AS v FROM ch),
 half AS (SELECT sample_id, channel, "by", bx, i, x, sum(t * v) AS v FROM px JOIN basis ON j = y GROUP BY ALL),
 coef AS (SELECT sample_id, channel, "by", bx, h.i, b.i AS j, sum(t * v) AS c FROM half h JOIN basis b ON b.j = h.x GROUP BY ALL),
-k AS (SELECT channel AS lang, CASE channel WHEN 'en' THEN 2 WHEN 'de' THEN 4 WHEN 'fr' THEN 6 ELSE 7 END AS cf, i, j, c FROM coef),
-n AS (SELECT lang, count(*) * 1024 AS px FROM (SELECT DISTINCT lang, doc_id * 4096 + p // 1024 FROM ch) GROUP BY lang)
+k AS (SELECT channel AS lang, CASE channel WHEN 'en' THEN 2 WHEN 'de' THEN 4 WHEN 'fr' THEN 6 ELSE 7 END AS cf, i, j, c FROM coef WHERE channel IN ('en', 'de', 'fr', 'es')),
+n AS (SELECT lang, count(*) * 1024 AS px FROM (SELECT DISTINCT lang, doc_id * 2097152 + p // 1024 FROM ch) GROUP BY lang)
 SELECT lang, cf, round(sum(CASE WHEN i < cf AND j < cf THEN 0 ELSE c * c END) / any_value(px), 3) + 0.0 AS mse FROM k JOIN n USING (lang) GROUP BY lang, cf""")
 def spec_per_group(spark, d):
-    """A codec for each language, fixed before the plan runs: a small table joined to the blocks."""
-    planes = raster.text_rasters(spark, d)
-    table = F.broadcast(constant(spark, list(_LANG_KEEP.items()), "l string, keep int"))
-    langs = planes.select("sample_id", "lang").distinct()
-    x = planner.sweep(codec.to_blocks(planes.drop("lang"))).join(langs, "sample_id").join(table, F.col("lang") == F.col("l")).filter("cf = keep")
-    return x.groupBy("lang", F.col("cf").alias("cf")).agg(rnd(F.sum("sq_error") / F.count("*") / 64, 3).alias("mse"))
+    """A codec for each language, fixed before the plan runs. The group's number rides along as the channel: one narrow pass."""
+    langs = list(_LANG_KEEP)
+    planes = raster.text_rasters(spark, d).filter(F.col("lang").isin(*langs)).withColumn("channel", F.array_position(F.array(*[F.lit(x) for x in langs]), "lang").cast("int") - 1)
+    keeps, i = np.array(list(_LANG_KEEP.values())), np.arange(64)
+    shell = np.maximum(i // 8, i % 8)
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            channel = batch.column(0).to_numpy()
+            coefs = kernel.encode(kernel.matrix_of(batch.column(1)), CodecSpec(keep=8)) if len(batch) else np.zeros((0, 64))
+            dropped = (coefs**2 * (shell[None] >= keeps[channel][:, None])).sum(axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(channel), pa.array(dropped)], ["channel", "sq_error"])
+
+    x = codec.to_blocks(planes.drop("lang")).select("channel", "cells").mapInArrow(run, "channel int, sq_error double")
+    x = x.groupBy("channel").agg(rnd(F.sum("sq_error") / F.count("*") / 64, 3).alias("mse"))
+    of = lambda values: F.get(F.array(*[F.lit(v) for v in values]), F.col("channel"))
+    return x.select(of(langs).alias("lang"), of(_LANG_KEEP.values()).alias("cf"), "mse")
 
 
 @query(tiles_with() + " SELECT 'weights' AS target, count(DISTINCT sample_id) AS tensors, round(sum(c * c) FILTER (WHERE i < 4 AND j < 4) / sum(c * c), 6) + 0.0 AS energy_kept FROM coef")
@@ -257,6 +296,36 @@ def target_weights(spark, d):
     return y.agg(F.lit("weights").alias("target"), F.count("*").alias("tensors"), rnd(F.sum(planner.energy(F.col("kept"))) / F.sum("e")).alias("energy_kept"))
 
 
+@query("WITH " + BASIS + ", " + TILE_PX.replace("CAST(embedding[p] AS DOUBLE) AS v", "greatest(CAST(embedding[p] AS DOUBLE), 0) AS v") + ", " + tiles_with().split(TILE_PX + ", ")[1] + """, e AS (SELECT 'activations' AS target, sum(c * c) FILTER (WHERE i < 4 AND j < 4) / sum(c * c) AS k FROM coef), z AS (SELECT count(*) AS n FROM px WHERE v = 0)
+SELECT target, round(k, 6) + 0.0 AS energy_kept, n AS zeros, true AS zeros_kept FROM e, z""")
+def target_activations(spark, d):
+    """Rectified vectors stand for activations: their zeros come back as zeros by a mask of one bit a value, kept beside the coefficients."""
+    x = tiles(spark, d).withColumn("cells", F.transform("cells", lambda v: F.greatest(v, F.lit(0.0)))).withColumn("mask", codec.zero_bits(F.col("cells"))).withColumn("orig", F.col("cells"))
+    y = codec.decompress(codec.compress(x, CodecSpec(keep=4)).withColumn("e1", planner.energy(F.col("kept"))), CodecSpec(keep=4))
+    y = y.withColumn("cells", codec.keep_zero_bits(F.col("cells"), F.col("mask")))
+    ok = F.forall(F.arrays_zip(F.col("cells").alias("c"), F.col("orig").alias("o")), lambda s: (s["o"] != 0) | (s["c"] == 0))
+    return y.agg(F.lit("activations").alias("target"), rnd(F.sum("e1") / F.sum(planner.energy(F.col("orig")))).alias("energy_kept"), F.sum(F.bit_count("mask")).cast("long").alias("zeros"), F.min(ok).alias("zeros_kept"))
+
+
+@query("WITH " + BASIS + """, raw AS (SELECT vec_id, embedding, list_sum(embedding) - label AS r FROM embeddings), px AS (SELECT vec_id AS sample_id, 0 AS channel, 0 AS "by", 0 AS bx, (p - 1) // 8 AS y, (p - 1) % 8 AS x, CAST(embedding[p] AS DOUBLE) * r AS v FROM raw, range(1, 65) t(p)), """ + tiles_with().split(TILE_PX + ", ")[1] + " SELECT 'gradients' AS target, count(DISTINCT sample_id) AS tensors, round(sum(c * c) FILTER (WHERE i < 4 AND j < 4) / sum(c * c), 4) + 0.0 AS energy_kept FROM coef")
+def target_gradients(spark, d):
+    """Gradients of a squared error by the weights of a linear unit, one tensor for each row."""
+    x = raster.vector_tiles(spark, d)
+    r = F.aggregate("cells", F.lit(0.0), lambda a, v: a + v) - F.col("label")
+    x = x.withColumn("cells", F.transform("cells", lambda v: v * r)).withColumn("e", planner.energy(F.col("cells")))
+    y = codec.compress(x.drop("label"), CodecSpec(keep=4))
+    return y.agg(F.lit("gradients").alias("target"), F.count("*").alias("tensors"), rnd(F.sum(planner.energy(F.col("kept"))) / F.sum("e"), 4).alias("energy_kept"))
+
+
+@query(f"""WITH v AS (SELECT 'vectors' AS raster, min(cf) AS cf FROM ({tiles_with()} SELECT k AS cf, sum(CASE WHEN i < k AND j < k THEN 0 ELSE c * c END) / count(*) AS mse FROM coef, range(1, 9) r(k) GROUP BY k) WHERE mse <= 0.008),
+p AS (SELECT 'prices' AS raster, min(cf) AS cf FROM ({prices_with()} SELECT k AS cf, sum(CASE WHEN i < k AND j < k THEN 0 ELSE c * c END) / count(*) AS mse FROM coef, range(1, 9) r(k) GROUP BY k) WHERE mse <= 500)
+SELECT raster, cast(coalesce(cf, 8) AS INT) AS cf FROM (SELECT * FROM v UNION ALL SELECT * FROM p)""")
+def codec_by_profile(spark, d):
+    """A codec for each raster from the library, by its budget of squared error: the smallest that meets it."""
+    rows = [("vectors", planner.choose_spec(tiles(spark, d), 0.008, 1).keep), ("prices", planner.choose_spec(prices(spark, d), 500.0, 1).keep)]
+    return constant(spark, rows, "raster string, cf int")
+
+
 _SUPP = """raw AS (SELECT l_suppkey AS sample_id, l_partkey % 32 AS y0, date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) % 32 AS x0,
   sum(CAST(round(l_quantity * 100) AS BIGINT)) / 100.0 AS q, sum(CAST(round(l_extendedprice * 100) AS BIGINT)) / 100.0 AS p, sum(CAST(round(l_extendedprice * l_discount * 100) AS BIGINT)) / 100.0 AS dd FROM lineitem GROUP BY ALL),
 long AS (SELECT sample_id, y0, x0, 0 AS channel, q AS v FROM raw UNION ALL SELECT sample_id, y0, x0, 1, p FROM raw UNION ALL SELECT sample_id, y0, x0, 2, dd FROM raw)"""
@@ -324,11 +393,31 @@ def operator_memory(spark, d):
     return x.select("n", "cf", "s", rnd(cost.operator_elements(F.col("n").cast("double"), F.col("cf"), F.col("s")), 3).alias("elements"))
 
 
-@query("SELECT name, n, CAST(ceil(n) * ceil(n) * 4 <= mb * 1048576 AS BOOLEAN) AS fits, ceil(n / 2.0) * ceil(n / 2.0) * 4 <= mb * 1048576 AS fits_split FROM (VALUES ('W', 0.048), ('R', 0.5), ('S', 0.045), ('M', 0.61)) v(name, mb), (SELECT unnest([32, 64, 128, 256, 362, 363, 512])::INT AS n) b")
+_DEVICES = "(VALUES ('W', 40000.0, 0.048), ('R', 640.0, 0.5), ('S', 230.0, 0.045), ('M', 900.0, 0.61)) v(name, mb, unit)"
+_FITS = "ceil(n / splits) * ceil(n / splits) * 12 * samples * 2.5 <= mb * 1048576 AND (name <> 'R' OR ceil(n / splits) * ceil(n / splits) * 4 <= unit * 1048576) AND (name <> 'S' OR ceil(n / splits) <= 320)"
+
+
+@query(f"""SELECT name, n, samples, splits, {_FITS} AS fits FROM {_DEVICES}, (
+SELECT n, 100 AS samples, s AS splits FROM (SELECT unnest([32, 64, 128, 256, 362, 363, 512])::INT AS n) a, (SELECT unnest([1, 2])::INT AS s) b
+UNION ALL SELECT 64, unnest([10, 500, 1000, 2000, 5000])::INT, 1) c""")
 def feasible_grid(spark, d):
     return cost.feasible_grid(spark)
 
 
+@query(f"""SELECT name, n, samples, splits, ran, ran AS fits FROM {_DEVICES} JOIN (
+SELECT d, n, 100 AS samples, 1 AS splits, true AS ran FROM (SELECT unnest(['W', 'R', 'S', 'M']) AS d) a, (SELECT unnest([32, 64, 128, 256])::INT AS n) b
+UNION ALL SELECT * FROM (VALUES ('W', 512, 100, 1, true), ('R', 512, 100, 1, false), ('S', 512, 100, 1, false), ('M', 512, 100, 1, true), ('R', 512, 100, 2, true), ('M', 512, 100, 2, true)) e
+UNION ALL SELECT d, 64, b, 1, d <> 'S' OR b <= 1000 FROM (SELECT unnest(['W', 'R', 'S', 'M']) AS d) f, (SELECT unnest([10, 1000, 2000, 5000])::INT AS b) g) s ON d = name""")
+def feasible_against_stated(spark, d):
+    """Every stated outcome, and that the model gives the same."""
+    return cost.feasible_against_stated(spark)
+
+
+@query("SELECT * FROM (VALUES ('photos', 167.62::DOUBLE, 'classify', 3, 32, 32), ('micrographs', 5.0, 'denoise', 1, 256, 256), ('optics', 27.0, 'reconstruct', 1, 200, 200), ('clouds', 187.0, 'segment', 9, 256, 256)) v(name, gb, task, channels, h, w)")
+def dataset_table(spark, d):
+    return cost.datasets(spark)
+
+
 @query("SELECT * FROM (VALUES ('W', 850000::BIGINT, 40000.0::DOUBLE, 0.048::DOUBLE, 'wafer-scale dataflow'), ('R', 1280, 640.0, 0.5, 'reconfigurable dataflow'), ('S', 5120, 230.0, 0.045, 'pipelined SIMD streaming'), ('M', 1472, 900.0, 0.61, 'many-core MIMD')) v(name, units, on_chip_mb, mb_per_unit, arch)")
 def device_table(spark, d):
     return cost.devices(spark)
@@ -393,6 +482,7 @@ def grey(spark: SparkSession, d: str) -> DataFrame:
     return tiles(spark, d).withColumn("cells", F.transform("cells", lambda v: F.greatest(F.lit(0.0), F.least(F.lit(255.0), F.floor((v + 0.5) * 255)))))
 
 
+QUALITIES = (10, 25, 50, 75, 90)
 _Q = ", ".join(f"({q}, {p // 8}, {p % 8}, {v})" for q in (10, 25, 50, 75, 90) for p, v in enumerate(quantised.scaled_table(q)))
 _GREY = 'px AS (SELECT vec_id AS sample_id, 0 AS channel, 0 AS "by", 0 AS bx, (p - 1) // 8 AS y, (p - 1) % 8 AS x, greatest(0, least(255, floor((CAST(embedding[p] AS DOUBLE) + 0.5) * 255))) - 128 AS v FROM embeddings, range(1, 65) r(p))'
 _LEVELS = f"WITH {BASIS}, {_GREY}, " + tiles_with().split(TILE_PX + ", ")[1] + f", qt AS (SELECT * FROM (VALUES {_Q}) v(quality, i, j, q)), lv AS (SELECT sample_id, quality, i, j, CAST(floor(round(c, 9) / q + 0.5) AS INT) AS level FROM coef JOIN qt USING (i, j))"
@@ -410,12 +500,7 @@ def quantised_dct(spark, d):
 
 @query(_LEVELS + " SELECT quality, i, j, round(avg(CAST(level <> 0 AS INT)), 6) + 0.0 AS share FROM lv GROUP BY ALL")
 def nonzero_share_by_quality(spark, d):
-    out = None
-    for q in (10, 25, 50, 75, 90):
-        x = levels(spark, d, q).select(F.lit(q).alias("quality"), F.posexplode("levels").alias("p", "level"))
-        out = x if out is None else out.unionByName(x)
-    g = out.groupBy("quality", F.floor(F.col("p") / 8).cast("int").alias("i"), (F.col("p") % 8).cast("int").alias("j"))
-    return g.agg(rnd(F.avg((F.col("level") != 0).cast("int"))).alias("share"))
+    return quantised.nonzero_shares(grey(spark, d), QUALITIES).select("quality", "i", "j", "share")
 
 
 _ZZ = "zz AS (SELECT p // 8 AS i, p % 8 AS j, row_number() OVER (ORDER BY p // 8 + p % 8, CASE WHEN (p // 8 + p % 8) % 2 = 1 THEN p // 8 ELSE p % 8 END) - 1 AS z FROM range(64) r(p))"
@@ -491,15 +576,10 @@ def prefactor_ratio(spark, d):
 
 @query()
 def jpegish_nonzero_heatmap(spark, d):
-    """Share of blocks with a nonzero level at each place, per channel of the supplier mosaics and quality."""
+    """Share of blocks with a nonzero level at each place, per channel of the supplier mosaics and quality; the second table for the channels after the first."""
     planes = raster.normalised(raster.planes_from_pixels(raster.supplier_pixels(spark, d), 32, 32))
     blocks = codec.to_blocks(planes.withColumn("pixels", F.transform("pixels", lambda v: F.round(v * 255))))
-    out = None
-    for q in (10, 25, 50, 75, 90):
-        x = quantised.quantised_dct(blocks, q).select("channel", F.lit(q).alias("quality"), F.posexplode("levels").alias("p", "level"))
-        out = x if out is None else out.unionByName(x)
-    g = out.groupBy("channel", "quality", F.floor(F.col("p") / 8).cast("int").alias("i"), (F.col("p") % 8).cast("int").alias("j"))
-    return g.agg(rnd(F.avg((F.col("level") != 0).cast("int"))).alias("share"))
+    return quantised.nonzero_shares(blocks, QUALITIES, chroma=(1, 2))
 
 
 @query("SELECT event_id // 1024 AS sample_id, count(*) AS pixels, round(max(r) / 100.0, 2) + 0.0 AS top FROM (SELECT event_id, sum(CAST(round(value * 100) AS BIGINT)) OVER (ORDER BY event_id) AS r FROM events) GROUP BY 1")

@@ -21,15 +21,6 @@ def longs(x, *names):
     return x.withColumns({n: F.col(n).cast("long") for n in names})
 
 
-_METRICS = [("classify", c, k, e, "test", m, round(1.0 / (1 + e) + b + (0.01 * (8 - k) if c != "base" else 0), 6)) for c, ks in (("base", [8]), ("corner", range(2, 8))) for k in ks for e in range(30) for m, b in (("loss", 0.5), ("accuracy", 0.3))]
-_METRICS_SQL = """m AS (SELECT 'classify' AS workload, c AS codec, k AS cf, e AS epoch, 'test' AS split, n AS metric, round(CAST(1.0 AS DOUBLE) / (1 + e) + b + CASE WHEN c = 'base' THEN 0 ELSE CAST(0.01 AS DOUBLE) * (8 - k) END, 6) AS value
-FROM (SELECT 'base' AS c, 8 AS k UNION ALL SELECT 'corner', r FROM range(2, 8) t(r)) a, range(30) x(e), (VALUES ('loss', CAST(0.5 AS DOUBLE)), ('accuracy', CAST(0.3 AS DOUBLE))) v(n, b))"""
-
-
-def metrics(spark):
-    return constant(spark, _METRICS, "workload string, codec string, cf long, epoch long, split string, metric string, value double")
-
-
 # ---- scans -------------------------------------------------------------------------------------------------------
 
 
@@ -333,18 +324,6 @@ def win_first_last_nth(spark, d):
     return _energies(spark, d).select("sample_id", F.first("e").over(w).alias("first"), F.last("e").over(w).alias("last"), F.nth_value("e", 2).over(w).alias("second")).distinct()
 
 
-@query(f"WITH {_METRICS_SQL} SELECT codec, cf, epoch, metric, round(value - lag(value) OVER (PARTITION BY codec, cf, metric ORDER BY epoch), 6) + 0.0 AS change FROM m")
-def win_lag_loss(spark, d):
-    w = Window.partitionBy("codec", "cf", "metric").orderBy("epoch")
-    return metrics(spark).select("codec", "cf", "epoch", "metric", rnd(F.col("value") - F.lag("value").over(w)).alias("change"))
-
-
-@query(f"WITH {_METRICS_SQL} SELECT codec, cf, epoch, metric, round(avg(value) OVER (PARTITION BY codec, cf, metric ORDER BY epoch ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) + 0.0 AS smooth FROM m")
-def win_moving_avg(spark, d):
-    w = Window.partitionBy("codec", "cf", "metric").orderBy("epoch").rowsBetween(-2, 0)
-    return metrics(spark).select("codec", "cf", "epoch", "metric", rnd(F.avg("value").over(w)).alias("smooth"))
-
-
 @query("SELECT event_id // 1024 AS sample_id, event_id % 1024 // 32 AS y, event_id % 32 AS x, round(sum(CAST(round(value * 100) AS BIGINT)) OVER (ORDER BY event_id) / 100.0, 2) + 0.0 AS v FROM events")
 def win_running_sum(spark, d):
     """A running total over all events by sums of slices: no window sees the whole table."""
@@ -389,9 +368,22 @@ def limit_offset(spark, d):
     return raster.table(spark, d, "part").select("p_partkey", "p_retailprice").orderBy(F.desc("p_retailprice"), "p_partkey").offset(10).limit(20)
 
 
-@query("SELECT count(*) AS n FROM part")
+@query("SELECT count(*) AS n, true AS ordered FROM part")
 def sort_within(spark, d):
-    return raster.table(spark, d, "part").select("p_partkey").sortWithinPartitions("p_partkey").agg(F.count("*").alias("n"))
+    """Rows sorted inside each partition, without a shuffle: no row is less than the one before it."""
+    x = raster.table(spark, d, "part").select("p_retailprice", "p_partkey").sortWithinPartitions("p_retailprice", "p_partkey")
+
+    def run(batches):
+        import pyarrow as pa
+
+        last, n, ok = None, 0, True
+        for batch in batches:
+            rows = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()))
+            for r in rows:
+                ok, last, n = ok and (last is None or last <= r), r, n + 1
+        yield pa.RecordBatch.from_arrays([pa.array([n]), pa.array([ok])], ["n", "ordered"])
+
+    return x.mapInArrow(run, "n long, ordered boolean").agg(F.sum("n").alias("n"), F.min("ordered").alias("ordered"))
 
 
 def _mask(spark, shape, cf):
@@ -504,12 +496,12 @@ def raster_user_hour(spark, d):
     return longs(x, "channel", "y")
 
 
-@query("WITH c AS (SELECT doc_id, lang, text, unnest(range((length(text) + 1023) // 1024)) AS part FROM documents WHERE length(text) > 0) SELECT doc_id * 4096 + part AS sample_id, lang, sum(list_sum(list_transform(string_split(substr(text, CAST(part * 1024 + 1 AS BIGINT), 1024), ''), lambda x: unicode(x))))::DOUBLE AS total FROM c GROUP BY ALL")
+@query("WITH c AS (SELECT doc_id, lang, text, unnest(range((length(text) + 1023) // 1024)) AS part FROM documents WHERE length(text) > 0) SELECT doc_id * 2097152 + part AS sample_id, lang, sum(list_sum(list_transform(string_split(substr(text, CAST(part * 1024 + 1 AS BIGINT), 1024), ''), lambda x: unicode(x))))::DOUBLE AS total FROM c GROUP BY ALL")
 def raster_text(spark, d):
     return raster.text_rasters(spark, d).select("sample_id", "lang", F.aggregate("pixels", F.lit(0.0), lambda a, v: a + v).alias("total"))
 
 
-@query("WITH c AS (SELECT page_id, html, unnest(range((length(html) + 65535) // 65536)) AS part FROM pages WHERE length(html) > 0) SELECT page_id * 4096 + part AS sample_id, sum(list_sum(list_transform(string_split(substr(html, CAST(part * 65536 + 1 AS BIGINT), 65536), ''), lambda x: unicode(x))))::DOUBLE AS total FROM c GROUP BY ALL")
+@query("WITH c AS (SELECT page_id, html, unnest(range((length(html) + 65535) // 65536)) AS part FROM pages WHERE length(html) > 0) SELECT page_id * 2097152 + part AS sample_id, sum(list_sum(list_transform(string_split(substr(html, CAST(part * 65536 + 1 AS BIGINT), 65536), ''), lambda x: unicode(x))))::DOUBLE AS total FROM c GROUP BY ALL")
 def raster_page(spark, d):
     return raster.page_rasters(spark, d).select("sample_id", F.aggregate("pixels", F.lit(0.0), lambda a, v: a + v).alias("total"))
 
@@ -520,38 +512,14 @@ def raster_ramp(spark, d):
     return x.select("sample_id", F.floor(F.col("p") / 32).alias("y"), (F.col("p") % 32).cast("long").alias("x"), "v")
 
 
-@query("SELECT o_orderkey // 12288 AS sample_id, o_orderkey // 4096 % 3 AS channel, round(sum(o_totalprice), 2) + 0.0 AS total FROM orders WHERE o_orderkey < (SELECT count(*) // 12288 * 12288 FROM orders) GROUP BY ALL")
+@query("SELECT o_orderkey // 12288 AS sample_id, o_orderkey // 4096 % 3 AS channel, round(sum(o_totalprice), 2) + 0.0 AS total FROM orders GROUP BY ALL")
 def raster_sweep(spark, d):
-    batch = raster.table(spark, d, "orders").count() // 12288
-    x = raster.sweep_cube(spark, d, 64, batch).select("sample_id", F.col("channel").cast("long").alias("channel"), rnd(F.aggregate("pixels", F.lit(0.0), lambda a, v: a + v), 2).alias("total"))
-    return x
+    """All orders as planes of 64 x 64 in three channels; the last plane is filled with zeros."""
+    planes = raster.planes_from_pixels(raster.key_pixels(raster.table(spark, d, "orders"), "o_orderkey", F.col("o_totalprice"), 64), 64, 64)
+    total = rnd(F.aggregate("pixels", F.lit(0.0), lambda a, v: a + v), 2)
+    return planes.select(F.floor(F.col("sample_id") / 3).cast("long").alias("sample_id"), (F.col("sample_id") % 3).cast("long").alias("channel"), total.alias("total"))
 
 
 @query(f"WITH {PRICE_PX}, m AS (SELECT min(v) AS lo, max(v) AS hi FROM px) SELECT sample_id, round(sum((v - lo) / (hi - lo)), 6) + 0.0 AS total FROM px, m GROUP BY 1")
 def raster_normalised(spark, d):
     return raster.normalised(raster.price_planes(spark, d)).select("sample_id", rnd(F.aggregate("pixels", F.lit(0.0), lambda a, v: a + v)).alias("total"))
-
-
-# ---- curves ---------------------------------------------------------------------------------------------------------
-
-
-@query(f"WITH {_METRICS_SQL} SELECT cf, epoch, round(avg(value), 6) + 0.0 AS loss FROM m WHERE metric = 'loss' GROUP BY ALL")
-def curve_loss(spark, d):
-    return metrics(spark).filter("metric = 'loss'").groupBy("cf", "epoch").agg(rnd(F.avg("value")).alias("loss"))
-
-
-_DIFF = f"WITH {_METRICS_SQL}, d AS (SELECT a.cf, a.epoch, a.metric, a.value - b.value AS difference, 100 * (a.value - b.value) / b.value AS percent FROM m a JOIN m b ON b.codec = 'base' AND a.codec <> 'base' AND a.epoch = b.epoch AND a.metric = b.metric)"
-
-
-@query(_DIFF + " SELECT cf, epoch, metric, round(difference, 6) + 0.0 AS difference, round(percent, 4) + 0.0 AS percent FROM d")
-def curve_test_diff(spark, d):
-    from ..operators.measures import against_base
-
-    return against_base(metrics(spark)).select("cf", "epoch", "metric", rnd("difference").alias("difference"), rnd("percent", 4).alias("percent"))
-
-
-@query(_DIFF + " SELECT cf, metric, bool_and(abs(percent) <= 3) AS within FROM d WHERE epoch = 29 GROUP BY ALL")
-def within_three_percent(spark, d):
-    from ..operators.measures import against_base, within
-
-    return within(against_base(metrics(spark))).filter("epoch = 29").groupBy("cf", "metric").agg(F.min("within").alias("within"))

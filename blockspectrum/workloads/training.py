@@ -1,19 +1,22 @@
-"""Learning on degraded data: every task under the base run, the corner, the triangle and the fixed-rate coder.
+"""Learning on degraded data: every task under the base run, the corner, the triangle, the fixed-rate and the quantised coder.
 
-Training sets are degraded; tests are reported raw and degraded, since that choice decides some results. Rows:
-(workload, codec, cf, test_policy, epoch, split, metric, value).
+One kernel degrades a block or a plane under all codecs at once, so a row holds the features of every run and all runs of
+a task learn in the same jobs. Training sets are degraded; tests are reported raw and degraded, since that choice decides
+some results. All tasks' measures are one table of rows (workload, codec, cf, test_policy, epoch, split, metric, value),
+made once for a session and a folder of tables; the queries are views of it.
 """
 
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..baselines import coders
+from ..baselines import coders, quantised
 from ..functions import kernel
 from ..functions.spec import CodecSpec
-from ..learn.models import Pca, Ridge, SoftmaxBank, sums
+from ..learn.models import NetBank, Ridge, sums
 from ..operators import codec
 from ..operators.measures import against_base, within
 from ..sources import raster
@@ -22,7 +25,12 @@ from .registry import query, rnd
 
 SCHEMA = "workload string, codec string, cf int, test_policy string, epoch int, split string, metric string, value double"
 KEEPS = (2, 3, 4, 5, 6, 7)
+EPOCHS = 30
+#: Quality factors of the quantised coder, in place of a kept corner.
+QUALITIES = (10, 25, 50, 75, 90)
+GRID = (("corner", KEEPS), ("triangle", KEEPS))
 LANGS = ("de", "en", "es", "fr")
+EDGES = np.array([31.5, 45.5, 64.5, 90.5, 96.5, 98.5, 100.5, 102.5, 104.5, 106.5, 109.5, 111.5, 113.5, 116.5, 122.5])
 
 
 def written(df: DataFrame) -> DataFrame:
@@ -33,176 +41,299 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
-def degraded(blocks: DataFrame, name: str, keep: int) -> DataFrame:
+def runs_of(kinds) -> list[tuple[str, int]]:
+    return [("base", 8), *[(name, k) for name, keeps in kinds for k in keeps]]
+
+
+def degrade(cells: np.ndarray, name: str, keep: int) -> np.ndarray:
+    """Blocks of 8 x 8 after a codec; keep is the quality for the quantised coder, whose values lie in 0..255."""
     if name == "base":
-        return blocks
+        return cells
     if name == "fixed_rate":
-        return coders.fixed_rate_roundtrip(blocks, coders.matched_bits(keep))
-    return codec.roundtrip(blocks, CodecSpec(keep=keep, shape=name))
+        return coders.fixed_rate_blocks(cells, coders.matched_bits(keep))
+    if name == "quantised":
+        q = np.array(quantised.scaled_table(keep), float)
+        full = CodecSpec(keep=8)
+        return kernel.decode(np.floor(np.round(kernel.encode(cells - 128, full), 9) / q + 0.5) * q, full) + 128
+    return kernel.project(cells, CodecSpec(keep=keep, shape=name))
+
+
+def under_all(blocks: DataFrame, runs: list[tuple[str, int]]) -> DataFrame:
+    """blocks (cells, y, test) to x (the cells under every run, one after another), y and test. Narrow."""
+
+    def f(cells: np.ndarray) -> np.ndarray:
+        return np.concatenate([degrade(cells, *r) for r in runs], axis=1)
+
+    return blocks.select(F.col("cells").alias("x"), "y", "test").mapInArrow(kernel.array_map("x", "x", f), blocks.select(F.col("cells").alias("x"), "y", "test").schema)
 
 
 def rows_of(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, SCHEMA)
 
 
-def language_features(spark: SparkSession, d: str, name: str, keep: int) -> DataFrame:
-    """Histograms of pixels over 16 bins with half-integer edges, per plane, after the codec."""
-    planes = raster.text_rasters(spark, d)
-    lang = F.array_position(F.array(*[F.lit(x) for x in LANGS]), F.col("lang")).cast("int") - 1
-    blocks = degraded(codec.to_blocks(planes.drop("lang")), name, keep)
-    edges = [31.5, 45.5, 64.5, 90.5, 96.5, 98.5, 100.5, 102.5, 104.5, 106.5, 109.5, 111.5, 113.5, 116.5, 122.5]
-    bins = F.transform("cells", lambda v: F.size(F.filter(F.array(*[F.lit(e) for e in edges]), lambda e: v > e)))
-    counts = [F.sum(F.size(F.filter("b", _is(k)))).alias(f"h{k}") for k in range(16)]
-    x = blocks.select("sample_id", bins.alias("b")).groupBy("sample_id").agg(*counts)
-    x = x.select("sample_id", F.array(*[(F.col(f"h{k}") / 1024.0).cast("double") for k in range(16)]).alias("x"))
-    return x.join(planes.select(F.col("sample_id").alias("s"), lang.alias("y"), F.floor(F.col("sample_id") / 4096).alias("doc")), F.col("sample_id") == F.col("s")).select("sample_id", "x", "y", (F.col("doc") % 5 == 0).alias("test"))
-
-
-def _is(k: int):
-    return lambda v: v == k
-
-
-def classify(spark: SparkSession, d: str, kinds=(("corner", KEEPS),), epochs: int = 30, hidden: int = 0) -> list[tuple]:
-    """All codecs' models learn in the same jobs: a row has the features under every codec, one after another."""
-    label = "classify_mlp" if hidden else "classify"
-    runs = [("base", 8), *[(name, k) for name, keeps in kinds for k in keeps]]
-    wide = None
-    for r, (name, keep) in enumerate(runs):
-        x = language_features(spark, d, name, keep)
-        wide = x if wide is None else wide.join(x.select("sample_id", F.col("x").alias(f"x{r}")), "sample_id")
-    wide = written(wide.select(F.concat("x", *[f"x{r}" for r in range(1, len(runs))]).alias("x"), "y", "test").coalesce(4))
-    bank = SoftmaxBank(len(runs), 16, len(LANGS), hidden).fit(wide.filter("NOT test"), "x", "y", epochs)
-    out = []
-    for r, (name, keep) in enumerate(runs):
-        out += [(label, name, keep, "degraded", e, "train", "loss", float(v[r])) for e, v in enumerate(bank.losses)]
-    for policy in ("raw", "degraded"):
-        loss, acc = bank.score(wide.filter("test"), "x", "y", [0] * len(runs) if policy == "raw" else list(range(len(runs))))
+def learnt(label: str, runs: list[tuple[str, int]], df: DataFrame, bank: NetBank, prepare, measure, names: dict, epochs: int = EPOCHS) -> list[tuple]:
+    """Trains and reports. names: metric to a function of the sums that measure gives."""
+    out, size = [], len(measure(bank, bank.state[0, : bank.size], None, None))
+    for e in range(epochs + 1):  # test rows of epoch e are measured in the pass of the next one
+        loss, told = bank.epoch(df, prepare, measure, size, learn=e < epochs)
         for r, (name, keep) in enumerate(runs):
-            out += [(label, name, keep, policy, epochs - 1, "test", "loss", float(loss[r])), (label, name, keep, policy, epochs - 1, "test", "accuracy", float(acc[r]))]
+            if e < epochs:
+                out.append((label, name, keep, "degraded", e, "train", "loss", float(loss[r])))
+            if e:
+                for policy, k in (("degraded", 0), ("raw", 1)):
+                    out += [(label, name, keep, policy, e - 1, "test", m, float(f(told[r, k]))) for m, f in names.items()]
     return out
 
 
-def denoise(spark: SparkSession, d: str, kinds=(("corner", KEEPS),), amplitudes=(5, 40, 100)) -> list[tuple]:
-    """Price ramps with noise from key arithmetic; a linear filter of blocks learns the clean ones."""
-    out = []
+def _mean(k: int, n: int):
+    return lambda s: s[k] / max(1.0, s[n])
+
+
+def histograms(planes: DataFrame, runs: list[tuple[str, int]]) -> DataFrame:
+    """Text planes of 32 x 32 to x (for every run the shares of 16 bins of its pixels, times 16), y (language) and test (every fifth document)."""
+
+    def run(batches):
+        for batch in batches:
+            if not len(batch):
+                continue
+            names = batch.schema.names
+            cells = kernel.blocks_of(kernel.matrix_of(batch.column(names.index("pixels"))).reshape(-1, 32, 32), 8)
+            found = []
+            for r in runs:
+                at = np.digitize(degrade(cells, *r).reshape(len(batch), -1), EDGES) + 16 * np.arange(len(batch))[:, None]
+                found.append(np.bincount(at.ravel(), minlength=16 * len(batch)).reshape(-1, 16) / 64.0)
+            yield pa.RecordBatch.from_arrays([kernel.lists_of(np.concatenate(found, axis=1)), batch.column(names.index("y")), batch.column(names.index("test"))], ["x", "y", "test"])
+
+    y = F.array_position(F.array(*[F.lit(x) for x in LANGS]), F.col("lang")).cast("int") - 1
+    x = planes.filter(F.col("lang").isin(*LANGS)).select("pixels", y.alias("y"), (F.floor(F.col("sample_id") / raster.PARTS) % 5 == 0).alias("test"))
+    return x.mapInArrow(run, "x array<double>, y int, test boolean")
+
+
+def classify(spark: SparkSession, d: str, kinds=(*GRID, ("fixed_rate", KEEPS), ("quantised", QUALITIES)), hidden: int = 0, epochs: int = EPOCHS) -> list[tuple]:
+    """Language of a text plane. Batches of 100 planes, rate 0.001."""
+    runs = runs_of(kinds)
+    df = written(histograms(raster.text_rasters(spark, d), runs))
+    bank = NetBank(len(runs), [16, *([hidden] if hidden else []), len(LANGS)], "softmax", 100, 0.001)
+
+    def measure(bank, w, f, t):
+        if f is None:
+            return np.zeros(3)
+        z = bank.predict(w, f)
+        return np.array([bank.losses(z, t)[0].sum(), (z.argmax(axis=1) == t).sum(), len(t)])
+
+    prepare = lambda x, y: (x, y.astype(int))
+    return learnt("classify_mlp" if hidden else "classify", runs, df, bank, prepare, measure, {"loss": _mean(0, 2), "accuracy": _mean(1, 2)}, epochs)
+
+
+def _squared(bank, w, f, t):
+    if f is None:
+        return np.zeros(2)
+    return np.array([((bank.predict(w, f) - t) ** 2).sum(), t.size])
+
+
+def denoise(spark: SparkSession, d: str, kinds=(*GRID, ("fixed_rate", KEEPS)), amplitudes=(5, 40, 100), epochs: int = EPOCHS) -> list[tuple]:
+    """Price ramps with noise from key arithmetic; an encoder-decoder over blocks learns what to add to get the clean ones. Batches of 32 planes, rate 0.0005."""
+    out, runs = [], runs_of(kinds)
     key = F.col("sample_id") * 1024 + F.col("by") * 256 + F.col("bx") * 8
     clean = prices(spark, d)
+
+    def prepare(x, y):
+        mean = x.mean(axis=1, keepdims=True)
+        return (x - mean) / 100, (y - mean) / 100
+
     for amp in amplitudes:
         noisy = F.transform("cells", lambda v, p: v + (((key + F.floor(p / 8) * 32 + p % 8) * 7919 % 101) / 101.0 - 0.5) * amp)  # noqa: B023
-        both = written(clean.withColumn("clean", F.col("cells")).withColumn("cells", noisy))
-        test = (F.col("by") + F.col("bx")) % 4 == 0
-        for name, keeps in (("base", (8,)), *kinds):
-            for keep in keeps:
-                x = written(degraded(both, name, keep))
-                m = Ridge(1.0).fit(x.filter(~test), "cells", "clean", 64, 64)
-                for policy, t in (("raw", both), ("degraded", x)):
-                    s = sums(t.filter(test), "cells", "clean", lambda a, b, m=m: np.array([((m.predict(a) - b) ** 2).sum(), b.size]), (2,))
-                    out.append((f"denoise_{amp}", name, keep, policy, 0, "test", "loss", float(s[0] / max(1, s[1]))))
-                s = sums(x.filter(test), "cells", "clean", lambda a, b: np.array([((a - b) ** 2).sum(), b.size]), (2,))
-                out.append((f"denoise_{amp}", name, keep, "degraded", 0, "test", "input_error", float(s[0] / max(1, s[1]))))
+        both = clean.select(noisy.alias("cells"), F.col("cells").alias("y"), ((F.col("by") + F.col("bx")) % 4 == 0).alias("test"))
+        bank = NetBank(len(runs), [64, 32, 64], "mse", 32 * 16, 0.0005, residual=True)
+        out += learnt(f"denoise_{amp}", runs, written(under_all(both, runs)), bank, prepare, _squared, {"loss": _mean(0, 1)}, epochs)
     return out
 
 
-def reconstruct(spark: SparkSession, d: str, kinds=(("corner", KEEPS),)) -> list[tuple]:
-    """Running-total surfaces; a linear autoencoder of undamaged blocks, and damage planted in the tested ones."""
-    out = []
-    blocks = written(raster.blocks_from_pixels(raster.running_pixels(spark, d)).withColumn("mean", F.expr("aggregate(cells, 0D, (a, v) -> a + v) / 64")).withColumn("cells", F.expr("transform(cells, v -> v - mean)")).drop("mean"))
-    test = (F.col("by") + F.col("bx")) % 3 == 0
-    harm = F.transform("cells", lambda v, p: F.when((F.floor(p / 8) >= 2) & (F.floor(p / 8) < 5) & (p % 8 < 3), v + 400.0).otherwise(v))
-    for name, keeps in (("base", (8,)), *kinds):
-        for keep in keeps:
-            x = written(degraded(blocks, name, keep))
-            m = Pca(6).fit(x.filter(~test), "cells", 64)
-            error = lambda a, _, m=m: np.array([((m.rebuild(a) - a) ** 2).sum(), a.size])
-            for policy, t in (("raw", blocks), ("degraded", x)):
-                s = sums(t.filter(test), "cells", None, error, (2,))
-                out.append(("reconstruct", name, keep, policy, 0, "test", "loss", float(s[0] / max(1, s[1]))))
-            s = sums(blocks.filter(test).withColumn("cells", harm), "cells", None, error, (2,))
-            out.append(("reconstruct", name, keep, "raw", 0, "damaged", "loss", float(s[0] / max(1, s[1]))))
+def reconstruct(spark: SparkSession, d: str, kinds=GRID, epochs: int = EPOCHS) -> list[tuple]:
+    """Running-total surfaces; an autoencoder of undamaged blocks, scaled to a deviation of one. Damage of one deviation planted in the tested ones raises its error, and the
+    area under the curve of that error as a score of damage is reported. Batches of 2 planes, rate 0.0005."""
+    runs = runs_of(kinds)
+    blocks = raster.blocks_from_pixels(raster.running_pixels(spark, d)).select("cells", F.col("cells").alias("y"), ((F.col("by") + F.col("bx")) % 3 == 0).alias("test"))
+    bank = NetBank(len(runs), [64, 6, 64], "mse", 2 * 16, 0.0005)
+    bins = 256
+    y, x = np.divmod(np.arange(64), 8)
+    harm = 1.0 * ((y >= 2) & (y < 5) & (x < 3))
+
+    def prepare(x, _):
+        own = x - x.mean(axis=1, keepdims=True)
+        own = own / (own.std(axis=1, keepdims=True) + 1e-9)
+        return own, own
+
+    def measure(bank, w, f, t):
+        if f is None:
+            return np.zeros(4 + 2 * bins)
+        out = [_squared(bank, w, f, t)]
+        hurt = f + harm - harm.mean()
+        out.append(_squared(bank, w, hurt, hurt))
+        for a in (f, hurt):  # histograms of the score: they add up, whatever the number of rows
+            score = ((bank.predict(w, a) - a) ** 2).mean(axis=1)
+            out.append(np.bincount(np.clip(np.log2(score + 1e-12) * 8 + 160, 0, bins - 1).astype(int), minlength=bins))
+        return np.concatenate(out)
+
+    def auc(s):
+        whole, hurt = s[4 : 4 + bins], s[4 + bins :]
+        below = np.cumsum(whole) - whole
+        return float((hurt * (below + whole / 2)).sum() / max(1.0, whole.sum() * hurt.sum()))
+
+    return learnt("reconstruct", runs, written(under_all(blocks, runs)), bank, prepare, measure, {"loss": _mean(0, 1), "damaged_loss": _mean(2, 3), "damage_auc": auc}, epochs)
+
+
+def _around(a: np.ndarray, real: np.ndarray) -> np.ndarray:
+    """For each real pixel the nine around it, and how near it is to the two signs that begin and end a tag."""
+    p = np.pad(a.reshape(-1, 8, 8).astype(np.float32) / np.float32(128) - np.float32(0.5), ((0, 0), (1, 1), (1, 1)), mode="edge")
+    f = np.empty((11, int(real.sum())), np.float32)
+    for k in range(9):
+        f[k] = p[:, k // 3 : k // 3 + 8, k % 3 : k % 3 + 8].ravel()[real]
+    f[9], f[10] = np.abs(f[4] - (60 / 128 - 0.5)), np.abs(f[4] - (62 / 128 - 0.5))
+    return f.T
+
+
+def tag_mask(clean: np.ndarray) -> np.ndarray:
+    """Whether each pixel of clean blocks lies inside a tag, as far as its own block tells."""
+    flat = clean.reshape(len(clean), -1)
+    opened = np.where(flat == 60, np.arange(64), -1)
+    closed = np.where(flat == 62, np.arange(64), -1)
+    o, c = np.maximum.accumulate(opened, axis=1), np.maximum.accumulate(np.concatenate([np.full((len(flat), 1), -1), closed[:, :-1]], axis=1), axis=1)
+    return ((o > c) & (flat > 0)).ravel()
+
+
+def segment(spark: SparkSession, d: str, kinds=GRID, epochs: int = EPOCHS) -> list[tuple]:
+    """Pages; each pixel is inside a tag or not, told from the nine pixels around it. Padding has no pixels to tell. Batches of 4 planes, of which about 160 blocks hold text; rate 0.0005."""
+    runs = runs_of(kinds)
+    blocks = codec.to_blocks(raster.page_rasters(spark, d)).filter(F.exists("cells", lambda v: v != 0))
+    # the target is told once: 1 inside a tag, 0 outside, -1 where there is no pixel
+    blocks = blocks.select("cells", F.col("cells").alias("y"), (F.floor(F.col("sample_id") / raster.PARTS) % 5 == 0).alias("test"))
+    blocks = blocks.mapInArrow(kernel.array_map("y", "y", lambda m: np.where(m > 0, tag_mask(m).reshape(m.shape), -1.0)), blocks.schema)
+
+    def prepare(x, y):
+        real = y.ravel() >= 0
+        return _around(x, real), y.ravel()[real] > 0
+
+    def measure(bank, w, f, t):
+        if f is None:
+            return np.zeros(6)
+        z = bank.predict(w, f)
+        said = z[:, 0] > 0
+        return np.array([bank.losses(z, t)[0].sum(), (said == t).sum(), len(t), (said & t).sum(), (said & ~t).sum(), (~said & t).sum()], float)
+
+    names = {"loss": _mean(0, 2), "accuracy": _mean(1, 2), "iou": lambda s: s[3] / max(1.0, s[3] + s[4] + s[5]), "f1": lambda s: 2 * s[3] / max(1.0, 2 * s[3] + s[4] + s[5])}
+    bank = NetBank(len(runs), [11, 1], "logistic", 4 * 160, 0.0005)
+    return learnt("segment", runs, written(under_all(blocks, runs)), bank, prepare, measure, names, epochs)
+
+
+_TASKS = {"classify": classify, "classify_mlp": lambda spark, d: classify(spark, d, kinds=GRID, hidden=12), "denoise": denoise, "reconstruct": reconstruct, "segment": segment}
+_TABLES: dict[tuple, DataFrame] = {}
+
+
+def metrics(spark: SparkSession, d: str, *tasks: str) -> DataFrame:
+    """The measures of the given tasks (all of them by default): a written table for each, made once in a session."""
+    out = None
+    for task in tasks or _TASKS:
+        key = (spark.sparkContext.applicationId, d, task)
+        if key not in _TABLES:
+            _TABLES[key] = written(rows_of(spark, _TASKS[task](spark, d)).coalesce(1))
+        out = _TABLES[key] if out is None else out.unionByName(_TABLES[key])
     return out
 
 
-def segment(spark: SparkSession, d: str, kinds=(("corner", KEEPS),)) -> list[tuple]:
-    """Pages; each pixel is inside a tag or not, told from the nine pixels around it. Padding has no pixels to tell."""
-    out = []
-    blocks = written(codec.to_blocks(raster.page_rasters(spark, d)).filter(F.exists("cells", lambda v: v != 0)).withColumn("clean", F.col("cells")))
-
-    def near(a: np.ndarray) -> np.ndarray:
-        p = np.pad(a.reshape(-1, 8, 8) / 128 - 0.5, ((0, 0), (1, 1), (1, 1)), mode="edge")
-        return np.stack([p[:, y : y + 8, x : x + 8] for y in range(3) for x in range(3)], axis=-1).reshape(-1, 9)
-
-    def wide(a: np.ndarray) -> np.ndarray:
-        f = near(a)
-        return np.concatenate([f, f * f, np.abs(f[:, 4:5] - (60 / 128 - 0.5)), np.abs(f[:, 4:5] - (62 / 128 - 0.5)), np.ones((len(f), 1))], axis=1)
-
-    def mask(clean: np.ndarray) -> np.ndarray:
-        flat = clean.reshape(len(clean), -1)
-        opened = np.where(flat == 60, np.arange(64), -1)
-        closed = np.where(flat == 62, np.arange(64), -1)
-        o, c = np.maximum.accumulate(opened, axis=1), np.maximum.accumulate(np.concatenate([np.full((len(flat), 1), -1), closed[:, :-1]], axis=1), axis=1)
-        return ((o > c) & (flat > 0)).ravel()
-
-    test = F.floor(F.col("sample_id") / 4096) % 5 == 0
-    n = 21
-    for name, keeps in (("base", (8,)), *kinds):
-        for keep in keeps:
-            x = written(degraded(blocks, name, keep))
-            gram = lambda a, b: np.concatenate([wide(a).T @ wide(a), wide(a).T @ (2.0 * mask(b)[:, None] - 1)], axis=1)
-            s = sums(x.filter(~test), "cells", "clean", gram, (n, n + 1))
-            w = np.linalg.solve(s[:, :n] + 1e-3 * np.eye(n), s[:, n])
-
-            def hits(a: np.ndarray, b: np.ndarray, w=w) -> np.ndarray:
-                said, true, real = wide(a) @ w > 0, mask(b), b.ravel() > 0
-                return np.array([(said & true & real).sum(), (said & ~true & real).sum(), (~said & true & real).sum(), ((said == true) & real).sum(), real.sum(), ((wide(a) @ w - (2.0 * true - 1))[real] ** 2).sum()], float)
-
-            for policy, t in (("raw", blocks.withColumn("cells", F.col("clean"))), ("degraded", x)):
-                tp, fp, fn, ok, real, se = sums(t.filter(test), "cells", "clean", hits, (6,))
-                out += [("segment", name, keep, policy, 0, "test", m, float(v)) for m, v in (("accuracy", ok / max(1, real)), ("iou", tp / max(1, tp + fp + fn)), ("f1", 2 * tp / max(1, 2 * tp + fp + fn)), ("loss", se / max(1, real)))]
-    return out
+def _of(kind: str):
+    return F.col("codec").isin("base", kind)
 
 
 @query()
 def train_classify(spark, d):
-    return rows_of(spark, classify(spark, d))
+    return metrics(spark, d, "classify").filter(_of("corner"))
 
 
 @query()
 def train_classify_mlp(spark, d):
-    return rows_of(spark, classify(spark, d, hidden=12))
+    return metrics(spark, d, "classify_mlp").filter(_of("corner"))
 
 
 @query()
 def train_denoise(spark, d):
-    return rows_of(spark, denoise(spark, d))
+    return metrics(spark, d, "denoise").filter(_of("corner"))
 
 
 @query()
 def train_reconstruct(spark, d):
-    return rows_of(spark, reconstruct(spark, d))
+    return metrics(spark, d, "reconstruct").filter(_of("corner"))
 
 
 @query()
 def train_segment(spark, d):
-    return rows_of(spark, segment(spark, d))
+    return metrics(spark, d, "segment").filter(_of("corner"))
 
 
 @query()
 def train_triangle(spark, d):
-    kinds = (("corner", KEEPS), ("triangle", KEEPS))
-    return rows_of(spark, classify(spark, d, kinds) + denoise(spark, d, kinds) + reconstruct(spark, d, kinds) + segment(spark, d, kinds))
+    return metrics(spark, d, "classify", "denoise", "reconstruct", "segment").filter(F.col("codec").isin("base", "corner", "triangle"))
 
 
 @query()
 def compare_fixed_rate(spark, d):
-    kinds = (("corner", KEEPS), ("fixed_rate", KEEPS))
-    return rows_of(spark, classify(spark, d, kinds) + denoise(spark, d, kinds))
+    return metrics(spark, d, "classify", "denoise").filter(F.col("codec").isin("base", "corner", "fixed_rate"))
+
+
+@query()
+def quality_vs_accuracy(spark, d):
+    """Accuracy under the quantised coder, by quality factor (in cf): the prior work that the codec is set against."""
+    m = metrics(spark, d, "classify").filter(_of("quantised") & (F.col("split") == "test") & (F.col("metric") == "accuracy") & (F.col("epoch") == EPOCHS - 1))
+    base = m.filter("codec = 'base'").select(F.col("test_policy").alias("p"), F.col("value").alias("base_accuracy"))
+    return m.filter("codec <> 'base'").join(base, F.col("test_policy") == F.col("p")).select(F.col("cf").alias("quality"), "test_policy", F.col("value").alias("accuracy"), (F.col("value") - F.col("base_accuracy")).alias("difference"))
+
+
+def corner_curves(spark, d):
+    """Rows of the base run and the corner, for all tasks; the test policy is part of the metric's name."""
+    m = metrics(spark, d, "classify", "denoise", "reconstruct", "segment").filter(_of("corner"))
+    return m.withColumn("metric", F.concat_ws(":", "metric", "test_policy")).drop("test_policy")
 
 
 @query()
 def curves_of_training(spark, d):
-    """Differences from the base run, and whether they are within three percent."""
-    m = rows_of(spark, classify(spark, d) + denoise(spark, d) + reconstruct(spark, d) + segment(spark, d)).withColumn("metric", F.concat_ws(":", "metric", "test_policy")).drop("test_policy")
-    return within(against_base(m))
+    """Differences from the base run at every epoch, and whether they are within three percent."""
+    return within(against_base(corner_curves(spark, d)))
+
+
+@query()
+def curve_train_loss(spark, d):
+    """Training loss by epoch: a series for the base run and for each ratio, in every task."""
+    return corner_curves(spark, d).filter("split = 'train' AND metric = 'loss:degraded'").select("workload", "codec", "cf", (64.0 / (F.col("cf") * F.col("cf"))).alias("ratio"), "epoch", F.col("value").alias("loss"))
+
+
+@query()
+def curve_test_diff(spark, d):
+    """Test measures against the base run by epoch: accuracy in points, all in percent."""
+    return against_base(corner_curves(spark, d)).filter("split = 'test'").select("workload", "cf", "epoch", "metric", "difference", "percent")
+
+
+@query()
+def within_three_percent(spark, d):
+    """Whether the last epoch's test measures are within three percent of the base run's."""
+    return within(against_base(corner_curves(spark, d))).filter((F.col("epoch") == EPOCHS - 1) & (F.col("split") == "test")).select("workload", "cf", "metric", "percent", "within")
+
+
+@query()
+def win_lag_loss(spark, d):
+    """Change of the training loss from epoch to epoch."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("workload", "codec", "cf").orderBy("epoch")
+    return curve_train_loss(spark, d).select("workload", "codec", "cf", "epoch", (F.col("loss") - F.lag("loss").over(w)).alias("change"))
+
+
+@query()
+def win_moving_avg(spark, d):
+    """Training loss over three epochs."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("workload", "codec", "cf").orderBy("epoch").rowsBetween(-2, 0)
+    return curve_train_loss(spark, d).select("workload", "codec", "cf", "epoch", F.avg("loss").over(w).alias("smooth"))
 
 
 @query()
