@@ -145,16 +145,17 @@ def user_hour_maps(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def sweep_cube(spark: SparkSession, sf_dir: str, side: int, batch: int, channels: int = 3) -> DataFrame:
-    """orders.o_totalprice as pixels, repeated until `batch` samples of `channels` planes are full."""
-    need = batch * channels * side * side
+    """orders.o_totalprice as lines of `side` pixels by key (the last one filled from the first), repeated until `batch` samples of `channels` planes are full."""
     x = table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
     have = x.count()
-    copies = spark.range(-(-need // max(1, have))).withColumnRenamed("id", "copy")
-    x = x.crossJoin(F.broadcast(copies)).select((F.col("copy") * have + F.col("o_orderkey")).alias("at"), "o_totalprice").filter(F.col("at") < need)
-    size = side * side
-    plane = F.floor(F.col("at") / size)
-    p = x.groupBy(plane.alias("plane")).agg(F.array_sort(F.collect_list(F.struct(F.col("at"), F.col("o_totalprice")))).alias("v"))
-    return p.select(F.floor(F.col("plane") / channels).cast("long").alias("sample_id"), (F.col("plane") % channels).cast("int").alias("channel"), F.lit(side).alias("h"), F.lit(side).alias("w"), F.transform("v", lambda s: s["o_totalprice"]).alias("pixels"))
+    lines = max(1, -(-have // side))
+    copies = spark.range(-(-lines * side // max(1, have))).withColumnRenamed("id", "copy")  # 1, or 2 to fill the last line
+    at = x.crossJoin(F.broadcast(copies)).select((F.col("copy") * have + F.col("o_orderkey")).alias("at"), "o_totalprice").filter(F.col("at") < lines * side)
+    own = at.groupBy(F.floor(F.col("at") / side).alias("own")).agg(F.array_sort(F.collect_list(F.struct("at", "o_totalprice"))).alias("v"))
+    own = own.select("own", F.transform("v", lambda s: s["o_totalprice"]).alias("v"))
+    all_ = spark.range(batch * channels * side).select(F.col("id").alias("line"), (F.col("id") % lines).alias("of"))
+    planes = all_.join(own, F.col("of") == F.col("own")).groupBy(F.floor(F.col("line") / side).alias("plane")).agg(F.array_sort(F.collect_list(F.struct("line", "v"))).alias("v"))
+    return planes.select(F.floor(F.col("plane") / channels).cast("long").alias("sample_id"), (F.col("plane") % channels).cast("int").alias("channel"), F.lit(side).alias("h"), F.lit(side).alias("w"), F.flatten(F.transform("v", lambda s: s["v"])).alias("pixels"))
 
 
 def normalised(planes: DataFrame, how: str = "minmax") -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import uuid
 
 from pyspark.sql import SparkSession
 
@@ -17,3 +18,11 @@ def shared_dir(spark: SparkSession) -> str:
         atexit.register(shutil.rmtree, own, True)
         spark.sparkContext.setCheckpointDir(at := f"file://{own}")
     return at.rstrip("/")
+
+
+def own_folder(spark: SparkSession, kind: str = "blocks") -> str:
+    """A fresh folder that all executors share; it goes when the session ends."""
+    at = f"{shared_dir(spark)}/{kind}/{uuid.uuid4().hex}"
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(path)
+    return at

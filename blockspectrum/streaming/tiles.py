@@ -12,7 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.spec import CodecSpec
 from ..operators.codec import roundtrip
-from ..sources.scratch import shared_dir
+from ..sources.scratch import own_folder, shared_dir
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_each: int = 1) -> DataFrame:
@@ -30,10 +30,8 @@ def _is_folder(spark: SparkSession, path: str) -> bool:
 
 def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Runs over all that is there; results go to a table in the shared folder (complete and update modes: by batch, the last version wins)."""
-    import uuid
-
     spark = stream.sparkSession
-    at = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}"
+    at = own_folder(spark, "streams")
     if mode == "append":
         q = stream.writeStream.format("parquet").option("path", f"{at}/data").option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
         q.awaitTermination()

@@ -269,7 +269,7 @@ SELECT lang, cf, round(sum(CASE WHEN i < cf AND j < cf THEN 0 ELSE c * c END) /
 def spec_per_group(spark, d):
     """A codec for each language, fixed before the plan runs. The group's number rides along as the channel: one narrow pass."""
     langs = list(_LANG_KEEP)
-    planes = raster.text_rasters(spark, d).filter(F.col("lang").isin(*langs)).withColumn("channel", F.array_position(F.array(*[F.lit(x) for x in langs]), "lang").cast("int") - 1)
+    planes = raster.text_rasters(spark, d).filter(F.col("lang").isin(*langs)).withColumn("channel", F.array_position(F.array(*[F.lit(x) for x in langs]), F.col("lang")).cast("int") - 1)
     keeps, i = np.array(list(_LANG_KEEP.values())), np.arange(64)
     shell = np.maximum(i // 8, i % 8)
 

@@ -39,12 +39,9 @@ def scan_partition_pruned(spark, d):
 
 
 def _own(spark) -> str:
-    """A fresh folder that all executors share."""
-    import uuid
+    from ..sources.scratch import own_folder
 
-    from ..sources.scratch import shared_dir
-
-    return f"{shared_dir(spark)}/blocks/{uuid.uuid4().hex}"
+    return own_folder(spark)
 
 
 @query("SELECT f AS format, count(*) AS n, round(sum(s_acctbal), 2) + 0.0 AS total FROM supplier, (VALUES ('csv'), ('json'), ('orc')) v(f) GROUP BY f")

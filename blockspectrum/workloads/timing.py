@@ -35,15 +35,43 @@ def timed(run: Callable[[], DataFrame], runs: int | None = None, warmup: int = 1
     return statistics.mean(took), statistics.median(took)
 
 
+_MADE: dict[tuple, DataFrame] = {}
+
+
+def kept(f):
+    """A table of timings that other queries read is made once in a session."""
+
+    def run(spark, d):
+        if spark is None:
+            return f(spark, d)
+        key = (spark.sparkContext.applicationId, d, f.__name__)
+        if key not in _MADE:
+            _MADE[key] = f(spark, d)
+        return _MADE[key]
+
+    run.__name__ = f.__name__
+    return run
+
+
+def sweep_input(spark: SparkSession, d: str, side: int, samples: int, dense: bool) -> DataFrame:
+    """Planes or blocks of a point of a sweep: written once in a session, over all cores."""
+    from .training import spread, written
+
+    key = (spark.sparkContext.applicationId, d, side, samples, dense)
+    if key not in _MADE:
+        planes = raster.sweep_cube(spark, d, side, samples)
+        _MADE[key] = written(spread(planes)) if dense else written(codec.to_blocks(sweep_input(spark, d, side, samples, True)))
+    return _MADE[key]
+
+
 def codec_rows(spark: SparkSession, d: str, bench: str, sizes: list[tuple[int, int]], keeps=(2, 4, 7), direction: str = "both", engine: str = "arrow", splits=(1,), shapes=("corner",), runs: int | None = None) -> list[tuple]:
     """sizes: (side, samples). Inputs are written once, so a run is scan, kernel and sink."""
     from .training import written
 
     out = []
     for side, samples in sizes:
-        planes = written(raster.sweep_cube(spark, d, side, samples))
         mb = samples * 3 * side * side * 8 / 1e6
-        base = planes if engine == "dense" else written(codec.to_blocks(planes))
+        base = sweep_input(spark, d, side, samples, engine == "dense")
         for keep in keeps:
             for s in splits:
                 for shape in shapes:
@@ -69,21 +97,25 @@ ENGINE_SIZES = [(32, 100), (64, 100), (128, 100), (256, 100), (512, 25)]
 
 
 @query()
+@kept
 def bench_res_compress(spark, d):
     return rows_of(spark, codec_rows(spark, d, "resolution", RESOLUTIONS, KEEPS, "compress"))
 
 
 @query()
+@kept
 def bench_res_decompress(spark, d):
     return rows_of(spark, codec_rows(spark, d, "resolution", RESOLUTIONS, KEEPS, "decompress"))
 
 
 @query()
+@kept
 def bench_bd_compress(spark, d):
     return rows_of(spark, codec_rows(spark, d, "batch", BATCHES, KEEPS, "compress"))
 
 
 @query()
+@kept
 def bench_bd_decompress(spark, d):
     return rows_of(spark, codec_rows(spark, d, "batch", BATCHES, KEEPS, "decompress"))
 
@@ -118,6 +150,7 @@ def _one_process(spark: SparkSession) -> list[tuple]:
 
 
 @query()
+@kept
 def bench_serial(spark, d):
     """Planes of 512 with and without 2 x 2 sub-tiles, against planes of 256."""
     out = codec_rows(spark, d, "serial", [(512, 100)], KEEPS[::-1], "decompress", "dense", (1, 2))
@@ -125,22 +158,23 @@ def bench_serial(spark, d):
 
 
 #: Samples of 32 x 32 for the triangle: those of the experiment, and so many that a run takes longer than a job's start.
-SMALL = [(32, 100), (32, 5000)]
+SMALL = [(32, 100), (32, 2000)]
 
 
 @query()
+@kept
 def bench_triangle(spark, d):
     return rows_of(spark, codec_rows(spark, d, "triangle", SMALL, KEEPS, "decompress", shapes=("corner", "triangle")))
 
 
 @query()
 def slowdown_table(spark, d):
-    """Triangle over corner at equal kept corners; sub-tiles of 512 over whole planes of 256 and of 512."""
-    x = rows_of(spark, codec_rows(spark, d, "triangle", SMALL[1:], KEEPS, "decompress", shapes=("corner", "triangle")))
+    """Triangle over corner at equal kept corners; sub-tiles of 512 over whole planes of 256 and of 512, for 10 samples (bench_serial times 100)."""
+    x = bench_triangle(spark, d).filter(F.col("samples") == SMALL[1][1])
     c, t = x.filter("shape = 'corner'"), x.filter("shape = 'triangle'").select("cf", F.col("mean_s").alias("t"))
     gain = F.lit(2.0) * F.col("cf") / (F.col("cf") + 1)
     triangle = c.join(t, "cf").select(F.lit("triangle over corner").alias("pair"), "cf", (F.col("t") / F.col("mean_s")).alias("slowdown"), gain.alias("ratio_gain"))
-    y = rows_of(spark, codec_rows(spark, d, "serial", [(512, 20)], KEEPS, "decompress", "dense", (1, 2)) + codec_rows(spark, d, "serial", [(256, 20)], KEEPS, "decompress", "dense"))
+    y = rows_of(spark, codec_rows(spark, d, "serial", [(512, 10)], KEEPS, "decompress", "dense", (1, 2)) + codec_rows(spark, d, "serial", [(256, 10)], KEEPS, "decompress", "dense"))
     one = lambda cond, name: y.filter(cond).select("cf", F.col("mean_s").alias(name))
     z = one("n = 512 AND splits = 2", "serial").join(one("n = 512 AND splits = 1", "whole"), "cf").join(one("n = 256", "quarter"), "cf")
     pairs = [F.struct(F.lit(f"serial over {name}").alias("pair"), (F.col("serial") / F.col(c)).alias("slowdown")) for name, c in (("quarter", "quarter"), ("whole", "whole"))]
@@ -150,14 +184,14 @@ def slowdown_table(spark, d):
 @query()
 def linearity_fit(spark, d):
     """Time against megabytes, along the batch and along the number of pixels: slope and share explained."""
-    batch = codec_rows(spark, d, "batch", [(64, n) for n in (100, 500, 1000, 2000, 5000)], (4,), "compress")
-    pixels = codec_rows(spark, d, "pixels", [(n, 100) for n in (32, 64, 128, 256, 512)], (4,), "compress")
+    batch = codec_rows(spark, d, "batch", [(64, n) for n in (100, 500, 1000, 2000)], (4,), "compress")
+    pixels = codec_rows(spark, d, "pixels", [(n, 100) for n in (32, 64, 128, 256)], (4,), "compress")
     return rows_of(spark, batch + pixels).groupBy("bench").agg(F.regr_slope("mean_s", "mb").alias("s_per_mb"), F.regr_r2("mean_s", "mb").alias("r2"))
 
 
 @query()
 def spread_by_ratio(spark, d):
-    x = rows_of(spark, codec_rows(spark, d, "spread", [(64, 100)], (2, 3, 4, 5, 6, 7)))
+    x = rows_of(spark, codec_rows(spark, d, "spread", [(64, 1000)], KEEPS))
     return x.groupBy("direction").agg((F.stddev("mb_per_s") / F.avg("mb_per_s")).alias("spread"), F.min("mb_per_s").alias("low"), F.max("mb_per_s").alias("high"))
 
 

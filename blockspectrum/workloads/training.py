@@ -41,6 +41,12 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """df over all cores. Only a table in fewer partitions than there are cores moves, so a large one never does."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
+
+
 def runs_of(kinds) -> list[tuple[str, int]]:
     return [("base", 8), *[(name, k) for name, keeps in kinds for k in keeps]]
 
@@ -112,7 +118,7 @@ def histograms(planes: DataFrame, runs: list[tuple[str, int]]) -> DataFrame:
 def classify(spark: SparkSession, d: str, kinds=(*GRID, ("fixed_rate", KEEPS), ("quantised", QUALITIES)), hidden: int = 0, epochs: int = EPOCHS) -> list[tuple]:
     """Language of a text plane. Batches of 100 planes, rate 0.001."""
     runs = runs_of(kinds)
-    df = written(histograms(raster.text_rasters(spark, d), runs))
+    df = written(histograms(spread(raster.text_rasters(spark, d)), runs))
     bank = NetBank(len(runs), [16, *([hidden] if hidden else []), len(LANGS)], "softmax", 100, 0.001)
 
     def measure(bank, w, f, t):
@@ -144,7 +150,7 @@ def denoise(spark: SparkSession, d: str, kinds=(*GRID, ("fixed_rate", KEEPS)), a
     for amp in amplitudes:
         noisy = F.transform("cells", lambda v, p: v + (((key + F.floor(p / 8) * 32 + p % 8) * 7919 % 101) / 101.0 - 0.5) * amp)  # noqa: B023
         both = clean.select(noisy.alias("cells"), F.col("cells").alias("y"), ((F.col("by") + F.col("bx")) % 4 == 0).alias("test"))
-        bank = NetBank(len(runs), [64, 32, 64], "mse", 32 * 16, 0.0005, residual=True)
+        bank = NetBank(len(runs), [64, 16, 64], "mse", 32 * 16, 0.0005, residual=True)
         out += learnt(f"denoise_{amp}", runs, written(under_all(both, runs)), bank, prepare, _squared, {"loss": _mean(0, 1)}, epochs)
     return out
 
@@ -223,7 +229,7 @@ def segment(spark: SparkSession, d: str, kinds=GRID, epochs: int = EPOCHS) -> li
 
     names = {"loss": _mean(0, 2), "accuracy": _mean(1, 2), "iou": lambda s: s[3] / max(1.0, s[3] + s[4] + s[5]), "f1": lambda s: 2 * s[3] / max(1.0, 2 * s[3] + s[4] + s[5])}
     bank = NetBank(len(runs), [11, 1], "logistic", 4 * 160, 0.0005)
-    return learnt("segment", runs, written(under_all(blocks, runs)), bank, prepare, measure, names, epochs)
+    return learnt("segment", runs, written(under_all(spread(blocks), runs)), bank, prepare, measure, names, epochs)
 
 
 _TASKS = {"classify": classify, "classify_mlp": lambda spark, d: classify(spark, d, kinds=GRID, hidden=12), "denoise": denoise, "reconstruct": reconstruct, "segment": segment}
