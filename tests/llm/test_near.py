@@ -122,3 +122,61 @@ def test_components_do_not_end_unsettled_in_silence(spark):
     chain = spark.createDataFrame([(i, i + 1) for i in range(100)], "u long, v long")
     with pytest.raises(RuntimeError, match="3 rounds"):
         connected(chain, most_rounds=3)
+
+
+def test_hubs_and_hot_keys_give_the_same(spark, monkeypatch):
+    from blockspectrum.llm import common, components
+
+    rnd = random.Random(5)
+    pairs = [(0, i) for i in range(1, 60)] + [(rnd.randrange(100, 160), rnd.randrange(100, 160)) for _ in range(40)] + [(i, i + 1) for i in range(200, 230)]
+    edges = spark.createDataFrame(pairs, "u long, v long")
+    order = lambda d: sorted(map(tuple, d.collect()))
+    assert order(components.connected(edges, hot_rows=3)) == order(components.connected(edges))
+    rows = spark.createDataFrame([(i % 7 if i % 2 else 3, i) for i in range(200)], "key long, n long")
+    per = rows.groupBy("key").count().withColumnRenamed("count", "c").selectExpr("key", "c", "key * 10 AS ten")
+    want = order(rows.join(per.drop("c"), "key"))
+    assert order(common.spread_join(rows, per, "key", "c", 200, least=5)) == want == order(common.spread_join(rows, per, "key", "c", 200))
+
+
+def test_cut_shards_find_the_same_classes(spark, monkeypatch):
+    rnd = random.Random(6)
+    word = lambda: "".join(rnd.choice("abcdefghij") for _ in range(5))
+    base = [word() for _ in range(300)]
+    rows = []
+    for i in range(120):  # one large class of near copies, and texts of their own
+        w = list(base)
+        w[rnd.randrange(300)] = word()
+        rows.append((i, " ".join(w)))
+    rows += [(200 + i, " ".join(word() for _ in range(80))) for i in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = sorted(map(tuple, near.near_join(docs).select("doc_id", "class_id", "links", "class_size").collect()))
+    monkeypatch.setattr(near, "SHARD_ROWS", 20)
+    got = sorted(map(tuple, near.near_join(docs).select("doc_id", "class_id", "links", "class_size").collect()))
+    assert got == want and max(r[3] for r in got) == 120
+
+
+def test_recall_of_queries_against_all_rows(spark):
+    """Ids divisible by 50 against all rows of sf0.1: the share of near texts (exact similarity of 0.8) that share the query's class."""
+    import re
+    from collections import Counter, defaultdict
+
+    path = "/root/testdata/sf0.1/documents.parquet"
+    rows = {r.doc_id: r.text or "" for r in spark.read.parquet(path).select("doc_id", "text").collect()}
+    bags, holds = {}, defaultdict(list)
+    for d, t in rows.items():
+        w = re.findall(r"[^\x20\x09-\x0D]+", t)
+        bags[d] = {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+    queries = [d for d in rows if d % 50 == 0]
+    wanted = set().union(*[bags[d] for d in queries])
+    for d, b in bags.items():
+        for s in b & wanted:
+            holds[s].append(d)
+    klass = {r.doc_id: r.class_id for r in near.near_join(spark.read.parquet(path)).select("doc_id", "class_id").collect()}
+    pairs = found = 0
+    for q in queries:
+        shared = Counter(d for s in bags[q] for d in holds[s])
+        for d, n in shared.items():
+            if d != q and 5 * n >= 4 * (len(bags[q]) + len(bags[d]) - n):
+                pairs, found = pairs + 1, found + (klass[d] == klass[q])
+    print("pairs", pairs, "found", found)
+    assert pairs > 20 and found >= 0.99 * pairs

@@ -51,3 +51,25 @@ def test_features_are_sets_of_words_and_beginnings():
     sets = [set(flat[a:b]) for a, b in zip(at[:-1], at[1:])]
     assert sets[0] == sets[3] and not sets[1] and len(sets[0]) == 2  # the word and its first five bytes
     assert len(sets[0] & sets[2]) >= 1
+
+
+def test_held_out_accuracy_on_a_given_table(spark):
+    from pyspark.sql import functions as F
+
+    at = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{at}/documents.parquet"), spark.read.parquet(f"{at}/labels.parquet")
+    scores = toxicity.score(docs, toxicity.train(docs, labels))
+    got = scores.join(labels.groupBy("doc_id").agg(F.max("toxic").alias("toxic")), "doc_id").filter((toxicity.remainder(F.col("doc_id")) == 1) & F.col("toxic").isNotNull()).select("score", "toxic").toPandas()
+    pos, neg = got.score[got.toxic == 1].to_numpy(), got.score[got.toxic == 0].to_numpy()
+    auc = np.mean([(p > neg).mean() + (p == neg).mean() / 2 for p in pos])
+    hits = (got.score >= 0.7) & (got.toxic == 1)
+    precision, recall = hits.sum() / max(1, (got.score >= 0.7).sum()), hits.sum() / len(pos)
+    print("auc", auc, "precision", precision, "recall", recall)
+    assert auc > 0.93 and precision > 0.75 and recall > 0.75
+
+
+def test_thinned_bags_are_bounded_and_alike():
+    bag = np.arange(0, 30_000, 3, dtype=np.int32)
+    thin = toxicity.thinned(bag, 100)
+    assert len(thin) == 100 and (np.diff(thin) > 0).all() and set(thin) <= set(bag) and (toxicity.thinned(bag[::-1].copy(), 100) == thin).all()
+    assert toxicity.thinned(bag[:50], 100) is not None and len(toxicity.thinned(bag[:50], 100)) == 50
