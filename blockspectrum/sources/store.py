@@ -122,27 +122,51 @@ class BlockSpectrumSource(DataSource):
         return _Writer(self.options)
 
 
+class _Written(WriterCommitMessage):
+    def __init__(self, path: str):
+        self.path = path
+
+
 class _Writer(DataSourceWriter):
-    """Writes packed blocks (keep = block) as shells, one file a task."""
+    """Writes packed blocks (keep = block) as shells, one file a task, some thousand rows at a time. A file gets its name when
+    the whole job commits: until then, and for good if a task is run anew or the job fails, readers don't see it."""
+
+    ROWS = 8192
 
     def __init__(self, options: dict):
         self.path, self.block = options["path"].removeprefix("file://"), int(options.get("block", 8))
 
     def write(self, rows) -> WriterCommitMessage:
+        import itertools
         import os
         import uuid
 
         import pyarrow as pa
         import pyarrow.parquet as pq
 
-        out = {k: [] for k in (*KEYS, *[f"shell{k}" for k in range(self.block)])}
-        for r in rows:
-            for k in KEYS:
-                out[k].append(r[k])
-            for k in range(self.block):
-                out[f"shell{k}"].append([r["kept"][p] for p in shell_index(k + 1, self.block)])
+        shells = [f"shell{k}" for k in range(self.block)]
+        schema = pa.schema([("sample_id", pa.int64()), ("channel", pa.int32()), ("by", pa.int32()), ("bx", pa.int32()), *[(s, pa.list_(pa.float64())) for s in shells]])
+        places = [shell_index(k + 1, self.block) for k in range(self.block)]
+        rows, at, sink = iter(rows), f"{self.path}/part-{uuid.uuid4().hex}.writing", None
         os.makedirs(self.path, exist_ok=True)
-        if out["sample_id"]:
-            kinds = {"sample_id": pa.int64(), "channel": pa.int32(), "by": pa.int32(), "bx": pa.int32()}
-            pq.write_table(pa.table({k: pa.array(v, kinds.get(k, pa.list_(pa.float64()))) for k, v in out.items()}), f"{self.path}/part-{uuid.uuid4().hex}.parquet")
-        return WriterCommitMessage()
+        while some := list(itertools.islice(rows, self.ROWS)):
+            columns = [[r[k] for r in some] for k in KEYS] + [[[r["kept"][p] for p in place] for r in some] for place in places]
+            sink = sink or pq.ParquetWriter(at, schema)
+            sink.write_table(pa.table([pa.array(c, f.type) for c, f in zip(columns, schema)], schema=schema))
+        if sink:
+            sink.close()
+        return _Written(at if sink else "")
+
+    def commit(self, messages) -> None:
+        import os
+
+        for m in messages:
+            if m and m.path:
+                os.replace(m.path, m.path.removesuffix(".writing") + ".parquet")
+
+    def abort(self, messages) -> None:
+        import os
+
+        for m in messages:
+            if m and m.path and os.path.exists(m.path):
+                os.remove(m.path)

@@ -149,3 +149,24 @@ def test_coding_is_narrow(spark):
     plan = x._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan and plan.count("MapInArrow") == 2
     assert "label" not in codec.compress(raster.vector_tiles(spark, SF).drop("label"), CodecSpec()).select("kept")._jdf.queryExecution().executedPlan().toString()
+
+
+def test_container_files_appear_on_commit(spark, tmp_path):
+    import os
+
+    from blockspectrum.sources import store
+
+    spark.dataSource.register(store.BlockSpectrumSource)
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    rows = [(i, 0, 0, 0, [float(i + k) for k in range(64)]) for i in range(50)]
+    df = spark.createDataFrame(rows, "sample_id long, channel int, by int, bx int, kept array<double>").repartition(3)
+    at = str(tmp_path / "box")
+    df.write.format("blockspectrum").option("path", at).mode("append").save()
+    assert all(f.endswith(".parquet") for f in os.listdir(at))
+    got = spark.read.format("blockspectrum").option("path", at).option("keep", 8).load().collect()
+    assert sorted((r.sample_id, r.kept) for r in got) == [(i, k) for i, *_, k in rows]
+    writer = store._Writer({"path": at})
+    message = writer.write([{"sample_id": 99, "channel": 0, "by": 0, "bx": 0, "kept": [0.0] * 64}])
+    assert len([f for f in os.listdir(at) if f.endswith(".writing")]) == 1
+    writer.abort([message, None])
+    assert not [f for f in os.listdir(at) if f.endswith(".writing")]
