@@ -31,7 +31,7 @@ def op3_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix.report(suffix.without_repeats(_table(spark, sf_dir, "documents")))
+    return suffix.report(suffix.without_repeats(_table(spark, sf_dir, "documents"), gram=suffix.SEEK_GRAM, seek=suffix.SEEK))
 
 
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -89,3 +89,26 @@ def test_documents_table_against_brute_force(spark):
 
 def test_empty_table(spark):
     assert suffix.without_repeats(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_shared_strings_shorter_than_removed_ones(spark):
+    rnd = random.Random(6)
+    word = lambda: "".join(rnd.choice("abcdé") for _ in range(rnd.randint(1, 6)))
+    text = lambda n: " ".join(word() for _ in range(n))
+    long, short = text(40), text(18)
+    rows = [(i, text(rnd.randint(0, 60)) + rnd.choice(["", long, short, long[30:], short + " " + long]) + text(rnd.randint(0, 30))) for i in range(80)]
+    rows += [(100, "x" * 500), (101, "ab" * 300), (102, None), (103, ""), (104, short), (105, short), (106, long), (107, long + "!"), (108, short + short), (109, "q" * 70), (110, "z" * 95)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = suffix.report(suffix.without_repeats(docs, length=96, gram=32, seek=64)).collect()
+    assert sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got) == brute(rows, 96)
+    assert sorted((str(r.doc_id), r.n_shared) for r in got) == [(d, gone) for d, _, gone, *_ in brute(rows, 64)]
+
+
+def test_query_of_a_table_against_brute_force(spark):
+    t = pq.read_table("/root/testdata/sf0.001/documents.parquet", columns=["doc_id", "text"]).to_pylist()
+    rows = [(r["doc_id"], r["text"]) for r in t]
+    from blockspectrum.llm.queries import op4_suffix_dedup
+
+    got = op4_suffix_dedup(spark, "/root/testdata/sf0.001").collect()
+    assert sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got) == brute(rows, 400)
+    assert sorted((str(r.doc_id), r.n_shared) for r in got) == [(d, gone) for d, _, gone, *_ in brute(rows, 256)]
