@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -45,6 +45,20 @@ def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.parquet(f"{at}/data")
 
 
+def replayed_late(windows: Callable[[DataFrame], DataFrame], spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Versions of window rows by run, when events arrive, the stream stops, and the same events arrive again for a stream restarted from its state."""
+    at, events = own_folder(spark, "streams"), spark.read.parquet(f"{sf_dir}/events.parquet")
+
+    def save(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch", F.lit(number)).write.mode("append").parquet(f"{at}/data")
+
+    for _ in range(2):
+        events.write.mode("append").parquet(f"{at}/in")
+        stream = windows(spark.readStream.schema(events.schema).parquet(f"{at}/in").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour"))
+        stream.writeStream.outputMode("update").foreachBatch(save).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{at}/data")
+
+
 def cents(c: Column) -> Column:
     return F.round(c * 100).cast("long")
 

@@ -14,7 +14,7 @@ from ..operators import codec
 from ..operators.measures import fidelity, largest_error, squared_error
 from ..plans import cost, planner
 from ..sources import raster
-from .registry import BASIS, PRICE_PX, TILE_PX, decoded, prices_with, query, rnd, tiles_with
+from .registry import BASIS, COEF, PRICE_PX, TILE_PX, decoded, prices_with, query, rnd, tiles_with
 
 
 def tiles(spark: SparkSession, d: str) -> DataFrame:
@@ -347,7 +347,12 @@ def zero_preserving(spark, d):
     return y.groupBy("channel").agg(F.sum(zeros).alias("zeros"), F.min(ok).alias("kept_zero"))
 
 
-@query()
+# The basis in closed form: its rows are (1, 1, 1, 1) / 2, (5, 1, -1, -5) / sqrt 52, (-1, 1, 1, -1) / 2 and (-1, 5, -5, 1) / sqrt 52.
+_LIFT = """lift AS (SELECT i, j, CASE WHEN i % 2 = 0 THEN r[j + 1] / 2.0 ELSE r[j + 1] / sqrt(52.0) END AS t FROM (VALUES (0, [1, 1, 1, 1]), (1, [5, 1, -1, -5]), (2, [-1, 1, 1, -1]), (3, [-1, 5, -5, 1])) v(i, r), range(4) k(j)),
+lc AS (SELECT sample_id, y // 4 AS by4, x // 4 AS bx4, a.i, b.i AS j, sum(a.t * b.t * v) AS c FROM px JOIN lift a ON a.j = y % 4 JOIN lift b ON b.j = x % 4 GROUP BY ALL)"""
+
+
+@query(f"WITH {TILE_PX}, {_LIFT} SELECT cf, round(sum(CASE WHEN i >= cf OR j >= cf THEN c * c ELSE 0 END) / count(*), 9) + 0.0 AS mse FROM lc, range(1, 5) k(cf) GROUP BY cf")
 def lift_transform(spark, d):
     """4 x 4 blocks under another basis: error by kept coefficients."""
     quarter = tiles(spark, d).withColumnRenamed("cells", "pixels").withColumns({"h": F.lit(8), "w": F.lit(8)}).drop("by", "bx")
@@ -355,7 +360,7 @@ def lift_transform(spark, d):
     for k in range(1, 5):
         spec = CodecSpec(block=4, keep=k, basis="lift4")
         b = codec.to_blocks(quarter, spec).withColumn("orig", F.col("cells"))
-        x = codec.roundtrip(b, spec).agg(F.lit(k).alias("cf"), (F.sum(squared_error("orig", "cells")) / F.count("*") / 16).alias("mse"))
+        x = codec.roundtrip(b, spec).agg(F.lit(k).alias("cf"), rnd(F.sum(squared_error("orig", "cells")) / F.count("*") / 16, 9).alias("mse"))
         out = x if out is None else out.unionByName(x)
     return out
 
@@ -574,7 +579,15 @@ def prefactor_ratio(spark, d):
     return constant(spark, rows, "n int, ratio double")
 
 
-@query()
+_QCOLOUR = ", ".join(f"({c}, {q}, {p // 8}, {p % 8}, {v})" for c in range(3) for q in QUALITIES for p, v in enumerate(quantised.scaled_table(q, quantised.CHROMINANCE if c else quantised.LUMINANCE)))
+_MOSAIC = f"""WITH {BASIS}, {_SUPP}, cube AS (SELECT sample_id, p // 32 AS y0, p % 32 AS x0, c AS channel FROM (SELECT DISTINCT sample_id FROM raw), range(1024) r(p), range(3) k(c)),
+whole AS (SELECT sample_id, y0, x0, channel, coalesce(v, 0.0) AS v FROM cube LEFT JOIN long USING (sample_id, y0, x0, channel)),
+ends AS (SELECT channel, min(v) AS lo, max(v) AS hi FROM whole GROUP BY channel),
+px AS (SELECT sample_id, channel, y0 // 8 AS "by", x0 // 8 AS bx, y0 % 8 AS y, x0 % 8 AS x, round((v - lo) / CASE WHEN hi > lo THEN hi - lo ELSE 1 END * 255) - 128 AS v FROM whole JOIN ends USING (channel)), {COEF},
+qt AS (SELECT * FROM (VALUES {_QCOLOUR}) v(channel, quality, i, j, q))"""
+
+
+@query(f"{_MOSAIC} SELECT channel, quality, i, j, round(avg(CAST(floor(round(c, 9) / q + 0.5) <> 0 AS INT)), 6) + 0.0 AS share FROM coef JOIN qt USING (channel, i, j) GROUP BY ALL")
 def jpegish_nonzero_heatmap(spark, d):
     """Share of blocks with a nonzero level at each place, per channel of the supplier mosaics and quality; the second table for the channels after the first."""
     planes = raster.normalised(raster.planes_from_pixels(raster.supplier_pixels(spark, d), 32, 32))

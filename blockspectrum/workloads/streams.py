@@ -49,10 +49,20 @@ def stream_dedup(spark, d):
 
 @query("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
 def stream_late_dropped(spark, d):
-    """Rows later than the watermark would be dropped by state; here none is, and the count says so."""
+    """Without state no row is late, and the count says so; `stream_late_rows` has state and late rows."""
     return S.run_to_table(S.event_stream(spark, d).select("event_type")).groupBy("event_type").agg(F.count("*").alias("n"))
 
 
+@query("""WITH w AS (SELECT event_type, time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '2024-01-01') + INTERVAL 1 DAY AS till, count(*) AS n FROM events GROUP BY ALL), m AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM events)
+SELECT event_type, CAST(sum(2 * n) AS BIGINT) AS arrived, CAST(sum(CASE WHEN till <= mark THEN n ELSE 2 * n END) AS BIGINT) AS counted, CAST(sum(CASE WHEN till <= mark THEN n ELSE 0 END) AS BIGINT) AS dropped FROM w, m GROUP BY 1""")
+def stream_late_rows(spark, d):
+    """All events arrive a second time after the watermark has passed most days: state drops those of closed days, and counts the others twice."""
+    late = S.replayed_late(S.tumbling, spark, d)
+    counted = _latest(late, "start", "event_type").groupBy("event_type").agg(F.sum("n").alias("counted"))
+    arrived = raster.table(spark, d, "events").groupBy("event_type").agg((F.count("*") * 2).alias("arrived"))
+    return arrived.join(counted, "event_type").select("event_type", "arrived", "counted", (F.col("arrived") - F.col("counted")).alias("dropped"))
+
+
 @query("WITH c AS (SELECT user_id, count(*) AS n FROM events GROUP BY 1) SELECT user_id, n // 64 AS tiles FROM c WHERE n >= 64")
 def stream_stateful_tiles(spark, d):
     x = S.run_to_table(S.assembled(S.event_stream(spark, d)))
