@@ -1,5 +1,7 @@
 """Learners of several models at once, and what they learn from, against plain ways."""
 
+import re
+
 import numpy as np
 
 from blockspectrum.baselines import coders
@@ -63,3 +65,22 @@ def test_pixels_around_are_those_of_a_padded_block():
     p = np.pad(a.reshape(-1, 8, 8), ((0, 0), (1, 1), (1, 1)), mode="edge").astype(np.float32) / np.float32(128) - np.float32(0.5)
     want = np.stack([p[:, k // 3 : k // 3 + 8, k % 3 : k % 3 + 8].reshape(3, 64).T.ravel()[real] for k in range(9)], axis=1)
     assert (training._around(a, real)[:, :9] == want).all()
+
+
+def test_tags_are_those_of_the_whole_page(spark):
+    texts = ["<p>a</p>", "x > y <b>", "a < b", "", ">", "<a\n<b>c>", "<" + "a" * 700 + ">" + "b" * 300, "é<ü>" * 200, "." * 65500 + "<" + "a" * 100 + ">.", "<i>" + "z" * ((1 << 20) + 9) + "</i" + "z" * 80 + ">"]
+    pages = spark.createDataFrame([(t, 0, False) for t in texts], "text string, y int, test boolean").coalesce(1)
+    got = training.tagged(pages, [("base", 8)]).toArrow()
+    inside = [[m.start() <= k < m.end() for m in re.finditer("<[^>]*>", t) for k in range(m.start(), m.end())] for t in texts]
+    assert [int(training.tag_mask(raster.code_planes(t, 64).ravel()).sum()) for t in texts] == [len(x) for x in inside]
+    want = []
+    for t in texts:
+        n = -(-len(t) // 65536) * 65536
+        cells, y = np.zeros(n), np.full(n, -1.0)
+        cells[: len(t)], y[: len(t)] = [ord(c) for c in t], 0
+        for m in re.finditer("<[^>]*>", t):
+            y[m.start() : m.end()] = 1
+        cells, y = (kernel.blocks_of(a.reshape(-1, 256, 256), 8) for a in (cells, y))
+        want += [(tuple(a), tuple(b)) for a, b in zip(cells.tolist(), y.tolist()) if any(a)]
+    x = kernel.unpacked(got.column("x").combine_chunks()).astype(float).tolist()
+    assert sorted(want) == sorted((tuple(a), tuple(b)) for a, b in zip(x, got.column("y").to_pylist()))
