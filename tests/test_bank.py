@@ -70,7 +70,7 @@ def test_pixels_around_are_those_of_a_padded_block():
 def test_tags_are_those_of_the_whole_page(spark):
     texts = ["<p>a</p>", "x > y <b>", "a < b", "", ">", "<a\n<b>c>", "<" + "a" * 700 + ">" + "b" * 300, "é<ü>" * 200, "." * 65500 + "<" + "a" * 100 + ">.", "<i>" + "z" * ((1 << 20) + 9) + "</i" + "z" * 80 + ">"]
     pages = spark.createDataFrame([(t, 0, False) for t in texts], "text string, y int, test boolean").coalesce(1)
-    got = training.tagged(pages, [("base", 8)]).toArrow()
+    got = training.tagged(pages).toArrow()
     inside = [[m.start() <= k < m.end() for m in re.finditer("<[^>]*>", t) for k in range(m.start(), m.end())] for t in texts]
     assert [int(training.tag_mask(raster.code_planes(t, 64).ravel()).sum()) for t in texts] == [len(x) for x in inside]
     want = []
@@ -83,4 +83,23 @@ def test_tags_are_those_of_the_whole_page(spark):
         cells, y = (kernel.blocks_of(a.reshape(-1, 256, 256), 8) for a in (cells, y))
         want += [(tuple(a), tuple(b)) for a, b in zip(cells.tolist(), y.tolist()) if any(a)]
     x = kernel.unpacked(got.column("x").combine_chunks()).astype(float).tolist()
-    assert sorted(want) == sorted((tuple(a), tuple(b)) for a, b in zip(x, got.column("y").to_pylist()))
+    y = kernel.unpacked(got.column("y").combine_chunks(), np.int8).astype(float).tolist()
+    assert sorted(want) == sorted((tuple(a), tuple(b)) for a, b in zip(x, y))
+
+
+def test_blocks_under_every_run_are_what_the_codecs_make():
+    cells = np.random.default_rng(5).integers(0, 120_000, (40, 64))
+    runs = training.runs_of((*training.GRID, ("fixed_rate", (3,)), ("quantised", (50,))))
+    for got, r in zip(training.under(runs)(cells.astype("<u4")), runs, strict=True):
+        assert np.allclose(got, training.degrade(cells.astype(float), *r), rtol=1e-12, atol=1e-8)
+
+
+def test_segmentation_keeps_about_what_its_pages_take(spark, monkeypatch, tmp_path):
+    def written(df, zipped="snappy"):
+        df.write.option("compression", zipped).parquet(str(tmp_path / "kept"))
+        return spark.read.schema(df.schema).parquet(str(tmp_path / "kept"))
+
+    monkeypatch.setattr(training, "written", written)
+    training.segment(spark, "/root/testdata/sf0.01", epochs=0)
+    chars = raster.table(spark, "/root/testdata/sf0.01", "pages").selectExpr("sum(length(html))").first()[0]
+    assert sum(f.stat().st_size for f in (tmp_path / "kept").glob("*.parquet")) < chars
