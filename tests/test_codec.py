@@ -170,3 +170,32 @@ def test_container_files_appear_on_commit(spark, tmp_path):
     assert len([f for f in os.listdir(at) if f.endswith(".writing")]) == 1
     writer.abort([message, None])
     assert not [f for f in os.listdir(at) if f.endswith(".writing")]
+
+
+def test_packed_planes_and_blocks_are_those_of_arrays(spark):
+    def told(df, column):
+        t = df.toArrow().combine_chunks()
+        keys = list(zip(*[t.column(c).to_pylist() for c in t.column_names if c != column]))
+        return dict(zip(keys, kernel.matrix_of(t.column(column).combine_chunks()).tolist(), strict=True))
+
+    d = "/root/testdata/sf0.001"
+    plain, packed = raster.text_rasters(spark, d), raster.text_rasters(spark, d, packed=True)
+    assert told(plain, "pixels") == told(packed, "pixels")
+    plain, packed = codec.to_blocks(plain.drop("lang")), codec.to_blocks(packed.drop("lang"))
+    assert packed.schema["cells"].dataType.simpleString() == "string" and told(plain, "cells") == told(packed, "cells")
+    spec = CodecSpec(keep=3)
+    want, got = told(codec.roundtrip(plain, spec), "cells"), codec.roundtrip(packed, spec)
+    assert got.schema["cells"].dataType.simpleString() == "binary" and told(got, "cells") == want
+    kept = codec.compress(packed, spec)
+    assert told(kept, "kept") == told(codec.compress(plain, spec), "kept")
+    again = told(codec.decompress(kept, spec), "cells")
+    assert again.keys() == want.keys() and all(abs(a - b) < 1e-6 for k in want for a, b in zip(again[k], want[k], strict=True))
+
+
+def test_code_points_kept_as_text_come_back():
+    m = np.random.default_rng(6).choice([0, 9, 60, 0x7F, 0x80, 0x7FF, 0x800, 0xFFFF, 0x10000, 0x10FFFF], (50, 64))
+    for x in (m, m[:, :3], m % 0x80, m[:0]):
+        got = kernel.texts_of(x)
+        got.validate(full=True)
+        assert got.to_pylist() == ["".join(map(chr, row)) for row in x.tolist()]
+        assert not len(x) or (kernel.unpacked(got) == x).all() and (kernel.unpacked(got[7:9]) == x[7:9]).all()
